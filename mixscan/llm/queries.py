@@ -7,7 +7,7 @@ from collections.abc import Callable
 from mixscan import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from mixscan.llm import exact_dedup, license_scan, packing, piece_codec, reshard
+from mixscan.llm import exact_dedup, license_scan, line_dedup, near_dedup, packing, piece_codec, reshard
 from mixscan.llm.common import table
 
 
@@ -27,6 +27,14 @@ def op7_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_groups(table(spark, sf_dir, "documents"))
 
 
+def op8_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dedup.group_digests(table(spark, sf_dir, "documents"))
+
+
+def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.line_digests(table(spark, sf_dir, "documents"))
+
+
 def op10_piece_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     return piece_codec.encoding_digests(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
 
