@@ -7,7 +7,7 @@ from collections.abc import Callable
 from mixscan import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from mixscan.llm import exact_dedup, license_scan, line_dedup, near_dedup, packing, piece_codec, reshard
+from mixscan.llm import exact_dedup, license_scan, line_dedup, near_dedup, packing, pii, piece_codec, quality, reshard
 from mixscan.llm.common import table
 
 
@@ -19,6 +19,14 @@ def op2_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return license_scan.scan_licenses(table(spark, sf_dir, "documents"))
 
 
+def op3_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.span_digests(table(spark, sf_dir, "documents"))
+
+
+def op4_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.rate(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op5_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
