@@ -83,14 +83,18 @@ def _real(kind: str, value: Column) -> Column:
     }[kind]
 
 
+def _checked(kind: str):
+    return lambda s: _real(kind, s["value"])
+
+
 def base_spans(text: Column) -> Column:
     """All base spans of a text, by kind and then start."""
     none = F.array().cast("array<struct<kind:string,start:long,end:long,value:string>>")
     parts = []
     for kind in KINDS:
-        found = F.filter(found_spans(text, JAVA[kind], kind), lambda s, kind=kind: _real(kind, s["value"]))
+        found = F.filter(found_spans(text, JAVA[kind], kind), _checked(kind))
         near = text.contains(HINTS[kind]) if HINTS[kind] else text.rlike("[0-9]")
-        parts.append(F.when(near & text.rlike("[0-9]") if kind != "email" else near, found).otherwise(none))
+        parts.append(F.when(near, found).otherwise(none))
     return F.concat(*parts)
 
 
