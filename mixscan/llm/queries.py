@@ -7,7 +7,7 @@ from collections.abc import Callable
 from mixscan import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from mixscan.llm import exact_dedup, license_scan, line_dedup, near_dedup, packing, pii, piece_codec, quality, reshard
+from mixscan.llm import exact_dedup, license_scan, line_dedup, near_dedup, packing, pii, piece_codec, quality, reshard, vector_links
 from mixscan.llm.common import table
 
 
@@ -31,6 +31,10 @@ def op5_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op6_vector_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return vector_links.linked_vectors(table(spark, sf_dir, "embeddings"))
+
+
 def op7_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_groups(table(spark, sf_dir, "documents"))
 
@@ -52,4 +56,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_license_scan": license_scan.ORACLE_SQL, "op7_exact_dedup": exact_dedup.ORACLE_SQL}
+    return {"op2_license_scan": license_scan.ORACLE_SQL, "op6_vector_links": vector_links.ORACLE_SQL, "op7_exact_dedup": exact_dedup.ORACLE_SQL}
