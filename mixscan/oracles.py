@@ -130,7 +130,7 @@ def reduced() -> str:
         if k < LAM:
             seen = " UNION ALL ".join(f"SELECT * FROM st{i}" for i in range(1, k + 1))
             ctes.append(f"b{k} AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY cid ORDER BY v DESC, size DESC) AS place FROM ({seen})) WHERE place = 1)")
-            ctes.append(f"r{k} AS (SELECT cid, v, row_number() OVER (ORDER BY (v IS NOT NULL), v DESC, size DESC, cid) AS place, count(*) OVER () AS n FROM act{k - 1} LEFT JOIN (SELECT cid, v, size FROM b{k}) USING (cid))")
+            ctes.append(f"r{k} AS (SELECT cid, b.v, row_number() OVER (ORDER BY (b.v IS NOT NULL), b.v DESC, b.size DESC, cid) AS place, count(*) OVER () AS n FROM act{k - 1} LEFT JOIN (SELECT cid, v, size FROM b{k}) b USING (cid))")
             ctes.append(f"act{k} AS (SELECT cid, v FROM r{k} WHERE place <= ({GAMMA_PERMILLE} * n + 999) // 1000 OR v IS NULL)")
     return ", ".join(ctes)
 

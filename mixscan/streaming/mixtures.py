@@ -15,7 +15,12 @@ EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string,
 
 
 def event_stream(spark: SparkSession, path: str, files_per_trigger: int = 1) -> DataFrame:
-    return spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", files_per_trigger).parquet(path)
+    """A folder of event files, or one file, as a stream."""
+    folder, _, name = path.rpartition("/")
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    one = where.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).getFileStatus(where).isFile()
+    reader = spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", files_per_trigger)
+    return reader.option("pathGlobFilter", name).parquet(folder) if one else reader.parquet(path)
 
 
 def watermarked(stream: DataFrame, late: str) -> DataFrame:
