@@ -5,12 +5,13 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import DoubleType, IntegerType, LongType, StructType
 
 _TOTAL = "aggregate(c, 0L, (s, n) -> s + n)"
 _XLOGX = "aggregate({0}, 0.0D, (s, n) -> s + if(n > 0, n * ln(n), 0.0D))"
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def mixture_of(types: pd.Series) -> float:
     """Simpson mixture of a group's types; for small groups."""
     n = types.value_counts()
@@ -18,7 +19,7 @@ def mixture_of(types: pd.Series) -> float:
     return 1.0 - float((n * (n - 1)).sum()) / (total * (total - 1)) if total > 1 else 1.0
 
 
-@udtf(returnType="cid: int, cx: bigint, cy: bigint")
+@udtf(returnType=StructType().add("cid", IntegerType()).add("cx", LongType()).add("cy", LongType()))
 class GridCenters:
     def eval(self, side: int):
         for i in range(side):
@@ -26,7 +27,7 @@ class GridCenters:
                 yield i * side + j, i * (10_000 // side), j * (10_000 // side)
 
 
-@udtf(returnType="size: bigint, r: double")
+@udtf(returnType=StructType().add("size", LongType()).add("r", DoubleType()))
 class ExactLevels:
     """Exact reference levels for sizes 2 to n of given type totals."""
 
@@ -37,7 +38,7 @@ class ExactLevels:
             yield size, exact_level(list(totals), size, permille)
 
 
-@udtf(returnType="size: bigint, theta: bigint, simpson: double")
+@udtf(returnType=StructType().add("size", LongType()).add("theta", LongType()).add("simpson", DoubleType()))
 class EnumeratePrefixes:
     """Simpson mixture of every prefix of a table of types in order; partition the table by centre and order it by distance."""
 

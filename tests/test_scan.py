@@ -42,7 +42,8 @@ def test_index_of_the_worked_example_prefers_the_large_mixed_candidate():
     for measure in ("simpson", "entropy"):
         levels = {n: calibrate.exact_level(list(EXAMPLE_TOTALS), n, 900, measure) for n in (3, 16)}
         index = {k: calibrate.plain_measure(list(v), measure) / levels[sum(v)] for k, v in EXAMPLE.items()}
-        assert index["C1"] > index["C2"] == pytest.approx(1) > index["C3"] > index["C4"] == index["C5"] == 0
+        assert index["C2"] == pytest.approx(1)
+        assert index["C1"] > index["C2"] > index["C3"] > index["C4"] == index["C5"] == 0
         assert index["C1"] == pytest.approx(1.1, abs=0.05)
 
 
