@@ -21,15 +21,15 @@ from pyspark.sql import functions as F
 from mixscan.llm.common import stage, unstage
 
 #: Members of a bucket that are compared in one block.
-BLOCK = 2048
+BLOCK = 1024
 #: Pairs of one leader that are confirmed together.
 CHUNK = 64
 #: Locators that may be broadcast, of some 40 bytes each.
 BROADCAST_ITEMS = 200_000
 #: A key with more than 1/HOT_PARTS of all rows is hot, so fewer than HOT_PARTS are.
 HOT_PARTS = 1000
-#: Partners per member in the first rounds; then all.
-PARTNERS = (4, 32, 256)
+#: Partners per member and band in the first rounds; then all.
+PARTNERS = (2, 16, 128)
 
 
 def join_counted(rows: DataFrame, side: DataFrame, key: str, total: int) -> DataFrame:
@@ -101,51 +101,75 @@ def _confirm(pairs: DataFrame, bodies: DataFrame, content: Callable, similar: Ca
 
 
 def _across(mixed: DataFrame, partners: int | None, limit: int) -> DataFrame:
-    """a, b, more: for members outside their bucket's main component, the nearest of other components; more: the list was cut."""
-    size = F.ceil(F.col("n") / F.lit(BLOCK)).cast("int")
-    block = F.pmod(F.xxhash64("item"), F.col("parts")).cast("int")
-    cut = mixed.withColumn("parts", size).withColumn("own", block)
+    """a, b, more: for members outside their bucket's main component, the nearest of other components; more: the list was cut.
+
+    A pair is looked at in the first band that it shares only.
+    """
+    parts = F.ceil(F.col("n") / F.lit(BLOCK)).cast("int")
+    cut = mixed.withColumn("parts", parts).withColumn("own", F.pmod(F.xxhash64("item"), F.col("parts")).cast("int"))
     every = F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("other")
-    data = cut.select("key", every, F.col("own").alias("db"), "item", "comp", "sketch", F.lit(1).alias("role")).select("key", F.col("other").alias("qb"), "db", "role", "item", "comp", "sketch")
-    asks = cut.filter("comp <> main").select("key", "own", every, "item", "comp", "sketch").select("key", F.col("own").alias("qb"), F.col("other").alias("db"), F.lit(0).alias("role"), "item", "comp", "sketch")
+    held = ["item", "comp", "keys", "sketch"]
+    data = cut.select("key", every, F.col("own").alias("db"), *held).select("key", F.col("other").alias("qb"), "db", F.lit(1).alias("role"), *held)
+    asks = cut.filter("comp <> main").select("key", F.col("own").alias("qb"), every, *held).select("key", "qb", F.col("other").alias("db"), F.lit(0).alias("role"), *held)
     group = ["key", "qb", "db"]
-    rows = asks.union(data).repartition(*group).sortWithinPartitions(*group, "role")
-
-    def matched(held: list) -> Iterator[tuple]:
-        role = np.array([h[0] for h in held])
-        item, comp = np.array([h[1] for h in held]), np.array([h[2] for h in held])
-        sketch = np.array([h[3] for h in held], np.int64)
-        asking, there = np.flatnonzero(role == 0), np.flatnonzero(role == 1)
-        for q in asking:
+    rows = asks.union(data).repartition(*group).sortWithinPartitions(*group)
+
+    def matched(g: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+        role, item, comp = (g.column(c).to_numpy() for c in ("role", "item", "comp"))
+        keys, sketch = (g.column(c).flatten().to_numpy().reshape(g.num_rows, -1) for c in ("keys", "sketch"))
+        there, key = np.flatnonzero(role == 1), g.column("key")[0].as_py()
+        a, b, cut = [], [], []
+        for q in np.flatnonzero(role == 0):
             far = np.bitwise_count(sketch[there] ^ sketch[q]).sum(1)
             near = np.flatnonzero((far <= limit) & (comp[there] != comp[q]))
+            same = keys[there[near]] == keys[q]
+            near = near[keys[q][same.argmax(axis=1)] == key]
             more = partners is not None and len(near) > partners
             if more:
                 near = near[np.argsort(far[near], kind="stable")[:partners]]
-            for j in near:
-                yield int(item[q]), int(item[there[j]]), more
+            a.append(np.full(len(near), item[q]))
+            b.append(item[there[near]])
+            cut.append(np.full(len(near), more))
+        if a and sum(map(len, a)):
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in (a, b, cut)], names=["a", "b", "more"])
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at, held = None, []
-
-        def flushed() -> Iterator[pa.RecordBatch]:
-            found = list(matched(held)) if held else []
-            for i in range(0, len(found), 50_000):
-                a, b, more = zip(*found[i : i + 50_000])
-                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(more, pa.bool_())], names=["a", "b", "more"])
-
-        for batch in batches:
-            for *here, role, item, comp, sketch in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if here != at:
-                    yield from flushed()
-                    at, held = here, []
-                held.append((role, item, comp, sketch))
-        yield from flushed()
+        for g in grouped(batches, group):
+            yield from matched(g)
 
     found = rows.mapInArrow(kernel, "a long, b long, more boolean")
     return found.groupBy(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).agg(F.max("more").alias("more"))
 
 
+def sliced(batch: pa.RecordBatch, by: list[str]) -> Iterator[pa.RecordBatch]:
+    """Parts of a batch in which the columns ``by`` do not change."""
+    if not batch.num_rows:
+        return
+    changed = np.zeros(batch.num_rows - 1, bool)
+    for c in by:
+        v = batch.column(c).to_numpy(zero_copy_only=False)
+        changed |= v[1:] != v[:-1]
+    cuts = [0, *(np.flatnonzero(changed) + 1), batch.num_rows]
+    for a, b in zip(cuts, cuts[1:]):
+        yield batch.slice(a, b - a)
+
+
+def grouped(batches: Iterator[pa.RecordBatch], by: list[str]) -> Iterator[pa.RecordBatch]:
+    """One batch per run of equal ``by``, across the incoming batches."""
+    held: list[pa.RecordBatch] = []
+    key = None
+    for batch in batches:
+        for part in sliced(batch, by):
+            own = tuple(part.column(c)[0].as_py() for c in by)
+            if own != key and held:
+                yield from pa.Table.from_batches(held).combine_chunks().to_batches()
+                held = []
+            key = own
+            held.append(part)
+    if held:
+        yield from pa.Table.from_batches(held).combine_chunks().to_batches()
+
+
 def linked(reps: DataFrame, fetch: Callable[[DataFrame, bool], DataFrame], content: Callable, similar: Callable, limit: int, tag: str) -> DataFrame:
     """node, comp of every item with a confirmed link.
 
@@ -170,7 +194,7 @@ def linked(reps: DataFrame, fetch: Callable[[DataFrame, bool], DataFrame], conte
         labelled = labelled.select("key", "item", "n", F.coalesce("comp", "item").alias("comp"))
         of = labelled.groupBy("key", "comp").agg(F.count("*").alias("m"))
         main = of.groupBy("key").agg(F.max(F.struct("m", "comp")).alias("top"), F.count("*").alias("k")).filter("k > 1")
-        mixed = labelled.join(main.select("key", F.col("top.comp").alias("main")), "key").join(sketches, "item")
+        mixed = labelled.join(main.select("key", F.col("top.comp").alias("main")), "key").join(reps.select("item", "keys", "sketch"), "item")
         partners = PARTNERS[step] if step < len(PARTNERS) else None
         found = stage(_across(mixed, partners, limit), f"{tag}-across")
         new = stage(found.join(tested, ["a", "b"], "left_anti").select("a", "b"), f"{tag}-pairs")

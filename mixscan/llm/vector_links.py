@@ -40,35 +40,6 @@ def _matrix(column: pa.ListArray) -> np.ndarray:
     return m / np.sqrt((m * m).sum(axis=1))[:, None]
 
 
-def _slices(batch: pa.RecordBatch, by: list[str]) -> Iterator[pa.RecordBatch]:
-    """Parts of a batch in which the columns ``by`` do not change."""
-    if not batch.num_rows:
-        return
-    changed = np.zeros(batch.num_rows - 1, bool)
-    for c in by:
-        v = batch.column(c).to_numpy(zero_copy_only=False)
-        changed |= v[1:] != v[:-1]
-    cuts = [0, *(np.flatnonzero(changed) + 1), batch.num_rows]
-    for a, b in zip(cuts, cuts[1:]):
-        yield batch.slice(a, b - a)
-
-
-def _grouped(batches: Iterator[pa.RecordBatch], by: list[str]) -> Iterator[pa.RecordBatch]:
-    """One batch per run of equal ``by``, across the incoming batches."""
-    held: list[pa.RecordBatch] = []
-    key = None
-    for batch in batches:
-        for part in _slices(batch, by):
-            own = tuple(part.column(c)[0].as_py() for c in by)
-            if own != key and held:
-                yield from pa.Table.from_batches(held).combine_chunks().to_batches()
-                held = []
-            key = own
-            held.append(part)
-    if held:
-        yield from pa.Table.from_batches(held).combine_chunks().to_batches()
-
-
 PAIRS = "item long, other long, sim double"
 
 
@@ -97,7 +68,7 @@ def coded(items: DataFrame, tables: range) -> DataFrame:
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         weight = 1 << np.arange(CODE_BITS, dtype=np.int64)
         for batch in batches:
-            for part in _slices(batch, ["dims"]):
+            for part in clusters.sliced(batch, ["dims"]):
                 m = _matrix(part.column("vec"))
                 for t in range(first, first + n):
                     planes = np.random.default_rng([7, t, m.shape[1]]).standard_normal((m.shape[1], CODE_BITS))
@@ -114,7 +85,7 @@ def first_lists(items: DataFrame, tables: range) -> DataFrame:
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             a, b, s = [], [], []
-            for run in _slices(batch, ["dims", "tab"]):
+            for run in clusters.sliced(batch, ["dims", "tab"]):
                 for at in range(0, run.num_rows, CHUNK_ROWS):
                     part = run.slice(at, CHUNK_ROWS)
                     m = _matrix(part.column("vec"))
@@ -139,7 +110,7 @@ def descended(lists: DataFrame, items: DataFrame) -> DataFrame:
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         a, b, s = [], [], []
-        for group in _grouped(batches, ["item"]):
+        for group in clusters.grouped(batches, ["item"]):
             if group.num_rows > 1:
                 m = _matrix(group.column("vec"))
                 for held, new in zip((a, b, s), _nearest(m @ m.T, group.column("other").to_numpy(), LIST)):
@@ -163,7 +134,7 @@ def scanned(members: DataFrame) -> DataFrame:
     rows = asks.union(data).repartition(*group).sortWithinPartitions(*group)
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for g in _grouped(batches, group):
+        for g in clusters.grouped(batches, group):
             role, item, n = (g.column(c).to_numpy() for c in ("role", "item", "n"))
             m = _matrix(g.column("vec"))
             q, d = role == 0, role == 1
@@ -181,7 +152,7 @@ def audited(items: DataFrame, degrees: DataFrame, sample: int = AUDIT) -> float:
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total: dict[int, int] = {}
         for batch in batches:
-            for part in _slices(batch, ["dims"]):
+            for part in clusters.sliced(batch, ["dims"]):
                 own = [q for q in questions if q[1] == part.column("dims")[0].as_py()]
                 if not own:
                     continue
