@@ -82,7 +82,7 @@ def test_flow_moves_the_fewest_bytes():
     net = reshard.FlowNetwork()
     for a, b, c, w in [("s", "a", 3, 1), ("s", "b", 2, 2), ("a", "t", 2, 3), ("a", "b", 2, 1), ("b", "t", 4, 1)]:
         net.arc(a, b, c, w)
-    assert net.solve("s", "t") == (5, 15)
+    assert net.solve("s", "t") == (5, 16)
 
 
 def test_license_scan(docs, none):
