@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from mixscan.operators.score import best_candidate, indexed, ranking, score_incremental
+from mixscan.operators.store import checkpointed
 
 
 def stage_bounds(cap: int, lam: int) -> list[tuple[int, int]]:
@@ -29,6 +30,7 @@ def score_reduced(seq: DataFrame, reference: DataFrame, cap: int, measure: str =
     """
     if "trial" not in seq.columns:
         seq = seq.withColumn("trial", F.lit(0))
+    seq, reference = checkpointed(seq), checkpointed(reference)
     active = seq.select("trial", "cid").distinct()
     tops, history = [], []
     best = None
@@ -36,7 +38,7 @@ def score_reduced(seq: DataFrame, reference: DataFrame, cap: int, measure: str =
     for i, (low, high) in enumerate(stages):
         here = seq.filter(F.col("pos") <= high).join(active.select("trial", "cid"), ["trial", "cid"], "left_semi")
         new = indexed(score_incremental(here, measure, max(min_size, low + 1)), reference)
-        tops.append(_best_per_sequence(new, direction))
+        tops.append(checkpointed(_best_per_sequence(new, direction)))
         if i + 1 == len(stages):
             break
         known = tops[-1] if best is None else best.unionByName(tops[-1])
@@ -46,7 +48,7 @@ def score_reduced(seq: DataFrame, reference: DataFrame, cap: int, measure: str =
         ranked = active.select("trial", "cid").join(best, ["trial", "cid"], "left").withColumn("place", F.row_number().over(place)).withColumn("n", F.count("*").over(Window.partitionBy("trial")))
         # gamma as per mille: rounding up is done in whole numbers
         keep = F.expr(f"({round(gamma * 1000)} * n + 999) div 1000")
-        active = ranked.filter((F.col("place") <= keep) | F.col("index").isNull()).select("trial", "cid", "index")
+        active = checkpointed(ranked.filter((F.col("place") <= keep) | F.col("index").isNull()).select("trial", "cid", "index"))
         history.append(active)
     every = tops[0]
     for t in tops[1:]:
