@@ -134,16 +134,20 @@ def disclosing(noted: DataFrame, places: DataFrame, docs: DataFrame, text_col: s
     pairs = once.groupBy("entity", "term", "h").agg(F.min("view").alias("low"), F.max("view").alias("high"))
     # different windows: at least as many as different hashes, and copies of one text add none
     joint = pairs.groupBy("entity", "term").agg(F.count("*").alias("c_et"), F.approx_count_distinct("low", 0.01).alias("views")).filter((F.col("c_et") >= support) & (F.col("views") >= support))
-    joint = stage(joint, "pii-joint")
     texts = noted.select("h").distinct().count()
     entities = noted.filter(F.size("base") > 0).select("h", F.explode("seen.entity").alias("entity")).distinct().groupBy("entity").agg(F.count("*").alias("c_e"))
+    # texts with the term near any entity are a part of c(t), so the share is this bound at most: common words fall out here
+    near = once.groupBy("term", "h").agg(F.lit(1).alias("one")).groupBy("term").agg(F.count("*").alias("c_near"))
+    bound = F.log(F.col("c_et") * F.lit(float(texts)) / (F.col("c_e") * F.col("c_near"))) / F.log(F.lit(float(texts)) / F.col("c_e"))
+    joint = joint.join(entities, "entity").join(near, "term").filter((F.col("c_e") < texts) & (bound >= GENERALISE))
+    joint = stage(joint.select("entity", "term", "c_et", "c_e"), "pii-joint")
     names = stage(joint.select("term").distinct(), "pii-terms")
     small = names.count() <= BROADCAST_ROWS
     text = text_of(text_col)
     words = docs.select(F.xxhash64(text).alias("h"), F.explode(F.array_distinct(F.regexp_extract_all(F.lower(text), F.lit(TERM), F.lit(0)))).alias("term"))
     counted = words.join(F.broadcast(names) if small else names, "term").distinct().groupBy("term").agg(F.count("*").alias("c_t"))
     share = F.log(F.col("c_et") * F.lit(float(texts)) / (F.col("c_e") * F.col("c_t"))) / F.log(F.lit(float(texts)) / F.col("c_e"))
-    return joint.join(entities, "entity").join(counted, "term").filter(F.col("c_e") < texts).select("entity", "term", share.alias("share")).filter(F.col("share") >= GENERALISE)
+    return joint.join(counted, "term").select("entity", "term", share.alias("share")).filter(F.col("share") >= GENERALISE)
 
 
 def added_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", support: int = SUPPORT) -> tuple[DataFrame, DataFrame]:
