@@ -43,6 +43,7 @@ TERM = r"\p{L}{4,}"
 TAGS = {"email": "[EMAIL]", "ip": "[IP]", "card": "[CARD]", "phone": "[PHONE]", "term": "[TERM]", "gone": ""}
 
 WINDOW = 64
+PARTS = 16
 SUPPORT = 3
 REMOVE, GENERALISE = 0.9, 0.7
 #: Pairs, terms or documents that may be broadcast (tens of bytes each); more are joined by a shuffle.
@@ -138,16 +139,27 @@ def disclosing(noted: DataFrame, places: DataFrame, docs: DataFrame, text_col: s
     entities = noted.filter(F.size("base") > 0).select("h", F.explode("seen.entity").alias("entity")).distinct().groupBy("entity").agg(F.count("*").alias("c_e"))
     # texts with the term near any entity are a part of c(t), so the share is this bound at most: common words fall out here
     near = once.groupBy("term", "h").agg(F.lit(1).alias("one")).groupBy("term").agg(F.count("*").alias("c_near"))
-    bound = F.log(F.col("c_et") * F.lit(float(texts)) / (F.col("c_e") * F.col("c_near"))) / F.log(F.lit(float(texts)) / F.col("c_e"))
-    joint = joint.join(entities, "entity").join(near, "term").filter((F.col("c_e") < texts) & (bound >= GENERALISE))
+    joint = joint.join(entities, "entity").join(near, "term").filter((F.col("c_e") < texts) & (_share(texts, F.col("c_near")) >= GENERALISE))
     joint = stage(joint.select("entity", "term", "c_et", "c_e"), "pii-joint")
+    # counts over one part in PARTS of the texts bound the share from above again; only what is left is counted over all texts
+    part = _texts_with(joint, docs.filter(F.pmod(F.xxhash64(text_of(text_col)), F.lit(PARTS)) == 0), text_col)
+    joint = stage(joint.join(part, "term", "left").filter(_share(texts, F.coalesce("c_t", F.lit(1))) >= GENERALISE).drop("c_t"), "pii-joint")
+    counted = _texts_with(joint, docs, text_col)
+    share = _share(texts, F.col("c_t"))
+    return joint.join(counted, "term").select("entity", "term", share.alias("share")).filter(F.col("share") >= GENERALISE)
+
+
+def _share(texts: int, c_t: Column) -> Column:
+    return F.log(F.col("c_et") * F.lit(float(texts)) / (F.col("c_e") * c_t)) / F.log(F.lit(float(texts)) / F.col("c_e"))
+
+
+def _texts_with(joint: DataFrame, docs: DataFrame, text_col: str) -> DataFrame:
+    """term, c_t: the different texts that hold each term of ``joint``."""
     names = stage(joint.select("term").distinct(), "pii-terms")
     small = names.count() <= BROADCAST_ROWS
     text = text_of(text_col)
     words = docs.select(F.xxhash64(text).alias("h"), F.explode(F.array_distinct(F.regexp_extract_all(F.lower(text), F.lit(TERM), F.lit(0)))).alias("term"))
-    counted = words.join(F.broadcast(names) if small else names, "term").distinct().groupBy("term").agg(F.count("*").alias("c_t"))
-    share = F.log(F.col("c_et") * F.lit(float(texts)) / (F.col("c_e") * F.col("c_t"))) / F.log(F.lit(float(texts)) / F.col("c_e"))
-    return joint.join(counted, "term").select("entity", "term", share.alias("share")).filter(F.col("share") >= GENERALISE)
+    return words.join(F.broadcast(names) if small else names, "term").distinct().groupBy("term").agg(F.count("*").alias("c_t"))
 
 
 def added_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", support: int = SUPPORT) -> tuple[DataFrame, DataFrame]:
