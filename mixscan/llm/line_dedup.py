@@ -21,9 +21,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from mixscan.llm import clusters, sketches
-from mixscan.llm.common import stage, text_of
+from mixscan.llm.common import stage, text_of, unstage
 
-BANDS, ROWS, BITS, SHINGLE = 16, 4, 256, 8
+BANDS, ROWS, BITS, SHINGLE = 12, 3, 128, 8
 PERCENT = 80
 #: A line with more shingles is signed alone.
 LONG = 4096
@@ -113,10 +113,14 @@ def line_shingles(line: str) -> np.ndarray:
 
 def dropped_lines(docs: DataFrame, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """k (id, -1 for null), h, gone array<int>: the numbers of the lines that go, of the documents that lose any."""
-    rows = stage(signed_lines(docs, id_col, text_col).withColumn("loc", F.struct(F.coalesce("id", F.lit(-1)).alias("k"), "h", "line")), "lines-signed")
-    total = rows.count()
-    copies = stage(rows.groupBy("item").agg(F.min("loc").alias("loc"), F.count("*").alias("n")), "lines-copies")
-    reps = stage(rows.select("item", "loc", "keys", "sketch").join(copies.select("item", "loc"), ["item", "loc"], "left_semi").dropDuplicates(["item"]), "lines-items")
+    signed = stage(signed_lines(docs, id_col, text_col), "lines-signed")
+    loc = F.struct(F.coalesce("id", F.lit(-1)).alias("k"), "h", "line").alias("loc")
+    first = signed.select("item", loc, F.struct("keys", "sketch").alias("sign"))
+    reps = first.groupBy("item").agg(F.min("loc").alias("loc"), F.min_by("sign", "loc").alias("sign"), F.count("*").alias("n"))
+    reps = stage(reps.select("item", "loc", "n", "sign.keys", "sign.sketch"), "lines-items")
+    rows = stage(signed.select("item", loc), "lines-places")
+    unstage(signed)
+    total, copies = rows.count(), reps.select("item", "loc", "n")
 
     def fetch(wanted: DataFrame, small: bool) -> DataFrame:
         asked = wanted.groupBy(F.col("loc.k").alias("k"), F.col("loc.h").alias("h")).agg(F.collect_list(F.struct("item", F.col("loc.line").alias("line"))).alias("asked"))
@@ -134,7 +138,7 @@ def dropped_lines(docs: DataFrame, percent: int = PERCENT, id_col: str = "doc_id
     least = named.filter("comp is not null").groupBy("comp").agg(F.min("loc").alias("least"))
     # items that occur once and link with nothing stay
     table = named.filter("n > 1 or comp is not null").join(least, "comp", "left").select("item", "n", F.coalesce("least", "loc").alias("least"))
-    met = clusters.join_counted(rows.select("item", "loc"), table, "item", total).filter("least is not null and loc <> least")
+    met = clusters.join_counted(rows, table, "item", total).filter("least is not null and loc <> least")
     return met.groupBy(F.col("loc.k").alias("k"), F.col("loc.h").alias("h")).agg(F.collect_set("loc.line").alias("gone"))
 
 
