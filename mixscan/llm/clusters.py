@@ -28,8 +28,8 @@ CHUNK = 64
 BROADCAST_ITEMS = 200_000
 #: A key with more than 1/HOT_PARTS of all rows is hot, so fewer than HOT_PARTS are.
 HOT_PARTS = 1000
-#: Partners per member and band in the first rounds; then all.
-PARTNERS = (2, 16, 128)
+#: Partners per member and band in the first round; then all that are left.
+PARTNERS = (3,)
 
 
 def join_counted(rows: DataFrame, side: DataFrame, key: str, total: int) -> DataFrame:
@@ -41,29 +41,47 @@ def join_counted(rows: DataFrame, side: DataFrame, key: str, total: int) -> Data
     return first.filter("_found").unionByName(rest).drop("_found", "n")
 
 
+def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """A task's edges joined by union-find: each node with the smallest of its tree, so at most one row a node."""
+    top: dict[int, int] = {}
+
+    def find(n: int) -> int:
+        top.setdefault(n, n)
+        while top[n] != n:
+            top[n] = top[top[n]]
+            n = top[n]
+        return n
+
+    for batch in batches:
+        for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+            a, b = find(a), find(b)
+            top[max(a, b)] = min(a, b)
+    rows = [(n, find(n)) for n in top if find(n) != n]
+    yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], pa.int64()) for i in (0, 1)], names=["u", "v"])
+
+
 def components(edges: DataFrame, tag: str) -> DataFrame:
-    """node, comp: the smallest node reachable over ``edges`` (a, b). Large-star and small-star steps until nothing moves."""
-    edges = stage(edges.filter("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), f"{tag}-edges")
-    before = _mark(edges)
+    """node, comp: the smallest node reachable over ``edges`` (a, b).
+
+    Each task first joins the edges it has. Then large-star and small-star steps run until all trees are stars: no
+    node that points at another is pointed at.
+    """
+    edges = stage(edges.select("a", "b").filter("a <> b").mapInArrow(_forest, "u long, v long"), f"{tag}-edges")
     while True:
+        tops = edges.select(F.col("v").alias("u")).distinct()
+        twice = edges.groupBy("u").agg(F.min("v").alias("low"), F.max("v").alias("high")).filter("low <> high").select("u")
+        if not edges.join(tops, "u", "left_semi").select("u").union(twice).limit(1).count():
+            break
         both = edges.union(edges.select("v", "u"))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.filter("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        # below: every u now has smaller neighbours only
+        # every u now has smaller neighbours only
         least = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).union(least).filter("u <> v").distinct()
-        old, edges = edges, stage(small, f"{tag}-edges")
-        now = _mark(edges)
+        small = large.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).union(least).filter("u <> v")
+        old, edges = edges, stage(small.distinct(), f"{tag}-edges")
         unstage(old)
-        if now == before:
-            break
-        before = now
     nodes = edges.select(F.col("u").alias("node"), F.col("v").alias("comp"))
-    return nodes.union(edges.select("v", "v").distinct()).distinct()
-
-
-def _mark(edges: DataFrame) -> tuple:
-    return tuple(edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v") % (1 << 31)), F.bit_xor(F.xxhash64("u", "v"))).first())
+    return nodes.union(edges.select("v", "v")).distinct()
 
 
 def sketch_limit(similarity: float, samples: int, bits: int) -> int:
@@ -201,8 +219,9 @@ def linked(reps: DataFrame, fetch: Callable[[DataFrame, bool], DataFrame], conte
         cut = found.filter("more").limit(1).count() > 0
         if new.count():
             more = stage(_confirm(new, bodies, content, similar), f"{tag}-links")
-            tested, edges = tested.union(new), edges.union(more)
-            comp, old = stage(components(edges, tag), f"{tag}-components"), comp
+            tested = tested.union(new)
+            joined = comp.select(F.col("node").alias("a"), F.col("comp").alias("b")).union(more.select("a", "b"))
+            comp, old = stage(components(joined, tag), f"{tag}-components"), comp
             unstage(old)
         if not cut:
             unstage(shared, wanted, bodies)
