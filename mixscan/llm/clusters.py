@@ -3,10 +3,9 @@
 Items are distinct contents with band keys and an odd sketch. Every bucket (items with an equal band key) first
 compares its members with one leader, so a bucket of any size costs a row per member. Confirmed links are joined
 into components. Buckets whose members are still in several components then compare across components, in blocks:
-members outside the bucket's largest component look for the partners nearest by sketch, some at first and all in
-the end, and each new pair is confirmed on full contents. The loop ends when no bucket holds an untested pair of
-different components within the sketch's limit, so no link that shares a bucket is lost and none is emitted per
-pair of a large group.
+members outside the bucket's largest component look for the few partners nearest by sketch. Members that have more
+than these are compared with all of them in a last round, in the tasks that find them. So no link that shares a
+bucket and is within the sketch's limit is lost, and none is emitted per pair of a large group.
 """
 
 from __future__ import annotations
@@ -28,8 +27,10 @@ CHUNK = 64
 BROADCAST_ITEMS = 200_000
 #: A key with more than 1/HOT_PARTS of all rows is hot, so fewer than HOT_PARTS are.
 HOT_PARTS = 1000
-#: Partners per member and band in the first round; then all that are left.
-PARTNERS = (3,)
+#: Partners per member and block in the first round; then all that are left.
+PARTNERS = 3
+#: Members of a block that is compared with all its partners, on full contents.
+SET_BLOCK = 256
 
 
 def join_counted(rows: DataFrame, side: DataFrame, key: str, total: int) -> DataFrame:
@@ -118,45 +119,109 @@ def _confirm(pairs: DataFrame, bodies: DataFrame, content: Callable, similar: Ca
     return rows.mapInArrow(kernel, "a long, b long").distinct()
 
 
-def _across(mixed: DataFrame, partners: int | None, limit: int) -> DataFrame:
-    """a, b, more: for members outside their bucket's main component, the nearest of other components; more: the list was cut.
+def _mixed(shared: DataFrame, comp: DataFrame, reps: DataFrame) -> DataFrame:
+    """The members of the buckets that span components, with their component and the bucket's largest one.
 
-    A pair is looked at in the first band that it shares only.
+    Buckets of two are left out: their one pair has been compared, as one of the two is the leader.
     """
-    parts = F.ceil(F.col("n") / F.lit(BLOCK)).cast("int")
-    cut = mixed.withColumn("parts", parts).withColumn("own", F.pmod(F.xxhash64("item"), F.col("parts")).cast("int"))
+    labelled = shared.filter("n > 2").join(comp.withColumnRenamed("node", "item"), "item", "left")
+    labelled = labelled.select("key", "item", "n", "leader", F.coalesce("comp", "item").alias("comp"))
+    of = labelled.groupBy("key", "comp").agg(F.count("*").alias("m"))
+    main = of.groupBy("key").agg(F.max(F.struct("m", "comp")).alias("top"), F.count("*").alias("k")).filter("k > 1")
+    return labelled.join(main.select("key", F.col("top.comp").alias("main")), "key").join(reps.select("item", "keys", "sketch"), "item")
+
+
+def _blocks(members: DataFrame, asks: Column, size: int, held: list[str]) -> DataFrame:
+    """Members against those that ask, in blocks (key, qb, db) of some ``size`` each; role 0 asks, role 1 answers."""
+    parts = F.ceil(F.col("n") / F.lit(size)).cast("int")
+    cut = members.withColumn("asks", asks).withColumn("parts", parts).withColumn("own", F.pmod(F.xxhash64("item"), F.col("parts")).cast("int"))
     every = F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("other")
-    held = ["item", "comp", "keys", "sketch"]
+    held = ["item", "comp", "leader", "asks", "keys", "sketch", *held]
     data = cut.select("key", every, F.col("own").alias("db"), *held).select("key", F.col("other").alias("qb"), "db", F.lit(1).alias("role"), *held)
-    asks = cut.filter("comp <> main").select("key", F.col("own").alias("qb"), every, *held).select("key", "qb", F.col("other").alias("db"), F.lit(0).alias("role"), *held)
-    group = ["key", "qb", "db"]
-    rows = asks.union(data).repartition(*group).sortWithinPartitions(*group)
-
-    def matched(g: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
-        role, item, comp = (g.column(c).to_numpy() for c in ("role", "item", "comp"))
-        keys, sketch = (g.column(c).flatten().to_numpy().reshape(g.num_rows, -1) for c in ("keys", "sketch"))
-        there, key = np.flatnonzero(role == 1), g.column("key")[0].as_py()
-        a, b, cut = [], [], []
-        for q in np.flatnonzero(role == 0):
-            far = np.bitwise_count(sketch[there] ^ sketch[q]).sum(1)
-            near = np.flatnonzero((far <= limit) & (comp[there] != comp[q]))
-            same = keys[there[near]] == keys[q]
-            near = near[keys[q][same.argmax(axis=1)] == key]
-            more = partners is not None and len(near) > partners
-            if more:
-                near = near[np.argsort(far[near], kind="stable")[:partners]]
-            a.append(np.full(len(near), item[q]))
-            b.append(item[there[near]])
-            cut.append(np.full(len(near), more))
-        if a and sum(map(len, a)):
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in (a, b, cut)], names=["a", "b", "more"])
+    asking = cut.filter("asks").select("key", F.col("own").alias("qb"), every, *held).select("key", "qb", F.col("other").alias("db"), F.lit(0).alias("role"), *held)
+    return asking.union(data).repartition("key", "qb", "db").sortWithinPartitions("key", "qb", "db")
+
+
+class _Block:
+    """A block's columns, and which of its pairs are worth a comparison."""
+
+    def __init__(self, g: pa.RecordBatch, limit: int):
+        self.item, self.comp, self.asks = (g.column(c).to_numpy(zero_copy_only=False) for c in ("item", "comp", "asks"))
+        self.keys, self.sketch = (g.column(c).flatten().to_numpy().reshape(g.num_rows, -1) for c in ("keys", "sketch"))
+        self.key, self.limit = g.column("key")[0].as_py(), limit
+        # pairs with the leader have been compared
+        role, led = g.column("role").to_numpy(), self.item == g.column("leader").to_numpy()
+        self.asking, self.there = np.flatnonzero((role == 0) & ~led), np.flatnonzero((role == 1) & ~led)
+
+    def near(self, one: int, others: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Rows of ``others`` in other components and within the limit, and their distances; in the first band that the pair shares only."""
+        far = np.bitwise_count(self.sketch[others] ^ self.sketch[one]).sum(1)
+        at = np.flatnonzero((far <= self.limit) & (self.comp[others] != self.comp[one]))
+        first = (self.keys[others[at]] == self.keys[one]).argmax(axis=1)
+        at = at[self.keys[one][first] == self.key]
+        return others[at], far[at]
+
+
+def _nearest(mixed: DataFrame, limit: int) -> DataFrame:
+    """a, b, key, more: for each member outside its bucket's main component the PARTNERS nearest of each block; more: there are others."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for g in grouped(batches, group):
-            yield from matched(g)
+        for g in grouped(batches, ["key", "qb", "db"]):
+            block = _Block(g, limit)
+            a, b, cut = [], [], []
+            for q in block.asking:
+                rows, far = block.near(q, block.there)
+                more = len(rows) > PARTNERS
+                if more:
+                    rows = rows[np.argsort(far, kind="stable")[:PARTNERS]]
+                a.append(np.full(len(rows), block.item[q]))
+                b.append(block.item[rows])
+                cut.append(np.full(len(rows), more))
+            if a and sum(map(len, a)):
+                a, b, cut = (np.concatenate(x) for x in (a, b, cut))
+                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(np.full(len(a), block.key)), pa.array(cut)], names=["a", "b", "key", "more"])
+
+    return _blocks(mixed, F.col("comp") != F.col("main"), BLOCK, []).mapInArrow(kernel, "a long, b long, key long, more boolean")
+
+
+def _rest(mixed: DataFrame, cut: DataFrame, bodies: DataFrame, content: Callable, similar: Callable, limit: int) -> DataFrame:
+    """a, b: links of the members whose partners were not all compared (``cut``: key, item), confirmed where they are found.
+
+    Contents travel with the members of a block, so pairs never become rows, and of the links found in a block only
+    those leave it that join what was apart. A task holds the contents of two times SET_BLOCK members.
+    """
 
-    found = rows.mapInArrow(kernel, "a long, b long, more boolean")
-    return found.groupBy(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).agg(F.max("more").alias("more"))
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for g in grouped(batches, ["key", "qb", "db"]):
+            block, body, held, top = _Block(g, limit), g.column("body"), {}, {}
+            a, b = [], []
+
+            def find(n: int) -> int:
+                while top.setdefault(n, n) != n:
+                    n = top[n]
+                return n
+
+            for d in block.there:
+                rows, _ = block.near(d, block.asking)
+                # where both ask, the pair is compared once
+                rows = rows[~block.asks[d] | (block.item[rows] < block.item[d])]
+                own = content(body[d].as_py()) if len(rows) else None
+                for q in rows:
+                    x, y = find(block.comp[q]), find(block.comp[d])
+                    if x == y:
+                        continue
+                    if q not in held:
+                        held[q] = content(body[q].as_py())
+                    if similar(held[q], own):
+                        top[max(x, y)] = min(x, y)
+                        a.append(block.item[q])
+                        b.append(block.item[d])
+            if a:
+                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+    asked = mixed.join(cut.withColumn("cut", F.lit(True)), ["key", "item"], "left")
+    left = asked.join(cut.select("key").distinct(), "key", "left_semi").join(bodies, "item")
+    return _blocks(left, F.col("cut").isNotNull(), SET_BLOCK, ["body"]).mapInArrow(kernel, "a long, b long")
 
 
 def sliced(batch: pa.RecordBatch, by: list[str]) -> Iterator[pa.RecordBatch]:
@@ -206,24 +271,23 @@ def linked(reps: DataFrame, fetch: Callable[[DataFrame, bool], DataFrame], conte
     tested = stage(near.filter(differing(F.col("sa"), F.col("sb")) <= limit).select("a", "b"), f"{tag}-pairs")
     edges = stage(_confirm(tested, bodies, content, similar), f"{tag}-links")
     comp = stage(components(edges, tag), f"{tag}-components")
-    step = 0
-    while True:
-        labelled = shared.select("key", "item", "n").join(comp.withColumnRenamed("node", "item"), "item", "left")
-        labelled = labelled.select("key", "item", "n", F.coalesce("comp", "item").alias("comp"))
-        of = labelled.groupBy("key", "comp").agg(F.count("*").alias("m"))
-        main = of.groupBy("key").agg(F.max(F.struct("m", "comp")).alias("top"), F.count("*").alias("k")).filter("k > 1")
-        mixed = labelled.join(main.select("key", F.col("top.comp").alias("main")), "key").join(reps.select("item", "keys", "sketch"), "item")
-        partners = PARTNERS[step] if step < len(PARTNERS) else None
-        found = stage(_across(mixed, partners, limit), f"{tag}-across")
-        new = stage(found.join(tested, ["a", "b"], "left_anti").select("a", "b"), f"{tag}-pairs")
-        cut = found.filter("more").limit(1).count() > 0
-        if new.count():
-            more = stage(_confirm(new, bodies, content, similar), f"{tag}-links")
-            tested = tested.union(new)
-            joined = comp.select(F.col("node").alias("a"), F.col("comp").alias("b")).union(more.select("a", "b"))
-            comp, old = stage(components(joined, tag), f"{tag}-components"), comp
-            unstage(old)
-        if not cut:
-            unstage(shared, wanted, bodies)
-            return comp
-        step += 1
+    found = stage(_nearest(_mixed(shared, comp, reps), limit), f"{tag}-across")
+    if not found.limit(1).count():
+        unstage(shared, wanted, bodies)
+        return comp
+    new = found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().join(tested, ["a", "b"], "left_anti")
+    comp = _joined(comp, stage(_confirm(new, bodies, content, similar), f"{tag}-links"), tag)
+    cut = stage(found.filter("more").select("key", F.col("a").alias("item")).distinct(), f"{tag}-cut")
+    if cut.limit(1).count():
+        comp = _joined(comp, stage(_rest(_mixed(shared, comp, reps), cut, bodies, content, similar, limit), f"{tag}-links"), tag)
+    unstage(shared, wanted, bodies)
+    return comp
+
+
+def _joined(comp: DataFrame, links: DataFrame, tag: str) -> DataFrame:
+    """``comp`` with more links; the old table goes."""
+    if not links.limit(1).count():
+        return comp
+    new = stage(components(comp.select(F.col("node").alias("a"), F.col("comp").alias("b")).union(links.select("a", "b")), tag), f"{tag}-components")
+    unstage(comp)
+    return new

@@ -1,8 +1,8 @@
 """Fuzzy line deduplication: MinHash over character shingles, banding, exact Jaccard, one line of each component stays.
 
 Lines are compared with A-Z lower-cased and outer white space gone, over 8-byte shingles of their UTF-8 form, at a
-Jaccard similarity of 0.8 or more. Sixteen bands of four samples miss a pair of similarity 0.8 with a probability
-of 2e-4, one of 0.85 with 7e-6. Of each component the line of the smallest (document id, text hash, line number)
+Jaccard similarity of 0.8 or more. Twelve bands of three samples miss a pair of similarity 0.8 with a probability
+of 2e-4, one of 0.85 with 1e-5. Of each component the line of the smallest (document id, text hash, line number)
 stays.
 
 Defined results: blank lines always stay; null and empty texts have no other lines and become empty; a line shorter

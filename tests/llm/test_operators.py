@@ -307,3 +307,26 @@ def test_components(spark):
         g.link(a, b)
     got = {r["node"]: r["comp"] for r in clusters.components(spark.createDataFrame(pairs, "a long, b long"), "test").collect()}
     assert got == {n: g.find(n) for p in pairs if p[0] != p[1] for n in p}
+
+
+def test_large_group_near_the_threshold(spark):
+    """Many near copies whose pairs lie about the threshold: links are found in the last round too, and none is lost."""
+    rng = random.Random(5)
+    base = [f"w{i}" for i in range(200)]
+    rows = []
+    for i in range(150):
+        cut = list(base)
+        for at in rng.sample(range(200), 4):
+            cut[at] = f"e{rng.randrange(3)}x{at // 8}"
+        rows.append((i, " ".join(cut)))
+    sets = [near_dedup.shingle_set(t, 4) for _, t in rows]
+    groups = Groups()
+    for i, a in enumerate(sets):
+        for j in range(i):
+            both = len(np.intersect1d(a, sets[j], assume_unique=True))
+            if 100 * both >= 80 * (len(a) + len(sets[j]) - both):
+                groups.link(i, j)
+    want = {i: groups.find(i) for i in range(len(rows))}
+    assert 1 < len(set(want.values())) < 150
+    got = near_dedup.group_digests(spark.createDataFrame(rows, "doc_id long, text string").repartition(3))
+    assert {r["doc_id"]: r["component_id"] for r in got.collect()} == want
