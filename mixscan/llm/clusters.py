@@ -148,6 +148,8 @@ class _Block:
     def __init__(self, g: pa.RecordBatch, limit: int):
         self.item, self.comp, self.asks = (g.column(c).to_numpy(zero_copy_only=False) for c in ("item", "comp", "asks"))
         self.keys, self.sketch = (g.column(c).flatten().to_numpy().reshape(g.num_rows, -1) for c in ("keys", "sketch"))
+        # of signed numbers, bitwise_count counts the absolute value's bits
+        self.sketch = self.sketch.view(np.uint64)
         self.key, self.limit = g.column("key")[0].as_py(), limit
         # pairs with the leader have been compared
         role, led = g.column("role").to_numpy(), self.item == g.column("leader").to_numpy()
