@@ -2,10 +2,12 @@
 
 Equal vectors are one item with a count. Random hyperplane codes, sorted and cut into chunks, give each item a first
 list of near neighbours; rounds of NN-descent then compare the neighbours (forward and reverse) of each item with one
-another. A list full of links is saturated: its item may have more. The links found make components, and components
-with a saturated member are enlarged by comparing their members block by block, which completes their lists as
+another. A list full of links is saturated: its item may have more. The links found make components. A link that no
+list holds joins two saturated items, so the saturated members of different components are compared as well, in
+pieces whose centres are near enough for a link (a bound, not a guess), and linked components become one. Components
+with a saturated member are then enlarged by comparing their members block by block, which completes their lists as
 counts and never writes pairs out. An audit compares a fixed sample of items with all others; below RECALL the
-search goes on with further codes.
+search goes on with further codes, and warns if they do not suffice.
 
 Defined results: null, zero and non-finite vectors and vectors with nulls have no links; vectors of different
 lengths never link; equal vectors link with each other; a null id is a component's id only if all its ids are null;
@@ -14,6 +16,7 @@ an empty table gives no rows; other columns, labels among them, are ignored.
 
 from __future__ import annotations
 
+import warnings
 from collections.abc import Iterator
 
 import numpy as np
@@ -144,6 +147,77 @@ def scanned(members: DataFrame) -> DataFrame:
     return rows.mapInArrow(kernel, "item long, others long").groupBy("item").agg(F.sum("others").alias("others"))
 
 
+def pieces(members: DataFrame) -> DataFrame:
+    """members: comp, item, dims, vec, piece. piece, comp, dims, centre, radius: the mean direction of a piece and its widest angle to it."""
+    rows = members.select("piece", "comp", "dims", "vec").repartition("piece").sortWithinPartitions("piece")
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for g in clusters.grouped(batches, ["piece"]):
+            m = _matrix(g.column("vec"))
+            mean = m.sum(axis=0)
+            size = np.sqrt(mean @ mean)
+            centre = mean / size if size > 1e-9 else m[0]
+            radius = float(np.arccos(np.clip(m @ centre, -1, 1)).max())
+            yield pa.RecordBatch.from_arrays([*(g.column(c).slice(0, 1) for c in ("piece", "comp", "dims")), pa.array([centre.tolist()], pa.list_(pa.float64())), pa.array([radius])], names=["piece", "comp", "dims", "centre", "radius"])
+
+    return rows.mapInArrow(kernel, "piece long, comp long, dims int, centre array<double>, radius double")
+
+
+def near_pieces(found: DataFrame) -> DataFrame:
+    """p, q: the pieces of different components that can hold a link, by their centres and radii."""
+    sizes = found.groupBy("dims").agg(F.ceil(F.count("*") / F.lit(BLOCK)).cast("int").alias("parts"))
+    cut = found.join(F.broadcast(sizes), "dims").withColumn("own", F.pmod(F.xxhash64("piece"), F.col("parts")).cast("int"))
+    held = ["piece", "comp", "centre", "radius"]
+    asks = cut.select("dims", F.col("own").alias("qb"), F.explode(F.sequence(F.col("own"), F.col("parts") - 1)).alias("db"), F.lit(0).alias("role"), *held)
+    data = cut.select("dims", F.explode(F.sequence(F.lit(0), F.col("own"))).alias("qb"), F.col("own").alias("db"), F.lit(1).alias("role"), *held)
+    group = ["dims", "qb", "db"]
+    rows = asks.union(data).repartition(*group).sortWithinPartitions(*group)
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for g in clusters.grouped(batches, group):
+            role, piece, comp, radius = (g.column(c).to_numpy() for c in ("role", "piece", "comp", "radius"))
+            m = _matrix(g.column("centre"))
+            q, d = np.flatnonzero(role == 0), np.flatnonzero(role == 1)
+            reach = radius[q][:, None] + radius[d][None, :] + np.arccos(COSINE) + 1e-6
+            near = (np.arccos(np.clip(m[q] @ m[d].T, -1, 1)) <= reach) & (comp[q][:, None] != comp[d][None, :])
+            if g.column("qb")[0].as_py() == g.column("db")[0].as_py():
+                near &= piece[q][:, None] < piece[d][None, :]
+            x, y = np.nonzero(near)
+            yield pa.RecordBatch.from_arrays([pa.array(piece[q[x]]), pa.array(piece[d[y]])], names=["p", "q"])
+
+    return rows.mapInArrow(kernel, "p long, q long")
+
+
+def bridges(comp: DataFrame, saturated: DataFrame, items: DataFrame) -> DataFrame:
+    """a, b: components between which saturated items link, one row for each two pieces that do."""
+    full = comp.join(saturated.select(F.col("item").alias("node")), "node", "left_semi")
+    parts = full.groupBy("comp").agg(F.ceil(F.count("*") / F.lit(BLOCK)).cast("int").alias("parts"))
+    cut = full.join(parts, "comp").select(F.col("node").alias("item"), "comp", F.xxhash64("comp", F.pmod(F.xxhash64("node"), F.col("parts"))).alias("piece"))
+    members = stage(cut.join(items.select("item", "dims", "vec"), "item"), "vectors-members")
+    pairs = stage(near_pieces(stage(pieces(members), "vectors-pieces")), "vectors-near")
+    asks = pairs.join(members, pairs["p"] == members["piece"]).select("p", "q", F.lit(0).alias("role"), "comp", "vec")
+    data = pairs.join(members, pairs["q"] == members["piece"]).select("p", "q", F.lit(1).alias("role"), "comp", "vec")
+    rows = asks.union(data).repartition("p", "q").sortWithinPartitions("p", "q")
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        a, b = [], []
+        for g in clusters.grouped(batches, ["p", "q"]):
+            role, own = g.column("role").to_numpy(), g.column("comp").to_numpy()
+            m = _matrix(g.column("vec"))
+            if (m[role == 0] @ m[role == 1].T >= COSINE).any():
+                a.append(own[role == 0][0])
+                b.append(own[role == 1][0])
+        yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+    return rows.mapInArrow(kernel, "a long, b long")
+
+
+def bridged(comp: DataFrame, saturated: DataFrame, items: DataFrame) -> DataFrame:
+    """``comp`` with the components that saturated items link made one."""
+    met = clusters.components(bridges(comp, saturated, items), "vectors-bridges").select(F.col("node").alias("comp"), F.col("comp").alias("top"))
+    return comp.join(met, "comp", "left").select("node", F.coalesce("top", "comp").alias("comp"))
+
+
 def audited(items: DataFrame, degrees: DataFrame, sample: int = AUDIT) -> float:
     """Share of the sample's true links (by comparison with all items) that ``degrees`` (item, others) has."""
     asked = items.orderBy(F.xxhash64("item", F.lit(3)), "item").limit(sample)
@@ -184,6 +258,8 @@ def search(items: DataFrame) -> tuple[DataFrame, DataFrame, float]:
                 break
         links = lists.filter(F.col("sim") >= COSINE)
         comp = stage(clusters.components(links.select(F.col("item").alias("a"), F.col("other").alias("b")), "vectors"), "vectors-components")
+        saturated = stage(saturated, "vectors-saturated")
+        comp = stage(bridged(comp, saturated, items), "vectors-components")
         full = saturated.join(comp, saturated["item"] == comp["node"]).select("comp").distinct()
         sizes = comp.groupBy("comp").agg(F.count("*").alias("size")).join(full, "comp")
         members = comp.join(sizes, "comp").join(items.select(F.col("item").alias("node"), "item", "n", "vec"), "node").drop("node")
@@ -195,6 +271,8 @@ def search(items: DataFrame) -> tuple[DataFrame, DataFrame, float]:
         if recall >= RECALL:
             break
         pairs = lists
+    else:
+        warnings.warn(f"op6_vector_links: audited recall {recall:.4f} stays under {RECALL}; links are missing", stacklevel=2)
     return degrees, comp, recall
 
 

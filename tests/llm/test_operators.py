@@ -330,3 +330,17 @@ def test_large_group_near_the_threshold(spark):
     assert 1 < len(set(want.values())) < 150
     got = near_dedup.group_digests(spark.createDataFrame(rows, "doc_id long, text string").repartition(3))
     assert {r["doc_id"]: r["component_id"] for r in got.collect()} == want
+
+
+def test_links_between_dense_groups(spark):
+    rng = np.random.default_rng(4)
+    a, side = np.linalg.qr(rng.standard_normal((32, 2)))[0].T
+    b = 0.935 * a + np.sqrt(1 - 0.935**2) * side
+    vectors = [c + 0.014 * rng.standard_normal(32) for c in (a, b) for _ in range(40)] + [*rng.standard_normal((100, 32))]
+    rows = [(i, [float(np.float32(x)) for x in v]) for i, v in enumerate(vectors)]
+    m = np.array([v for _, v in rows])
+    m /= np.sqrt((m * m).sum(axis=1))[:, None]
+    sims = m @ m.T
+    assert 0.9 < sims[:40, 40:80].min() and sims[:40, 40:80].max() < min(sims[:40, :40].min(), sims[40:80, 40:80].min())
+    want = Counter((i, int((sims[i] >= 0.9).sum()) - 1, 0 if i < 80 else i, i == 0 or i >= 80) for i in range(180))
+    assert Counter(map(tuple, vector_links.linked_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<float>")).collect())) == want
