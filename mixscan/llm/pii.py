@@ -6,7 +6,7 @@ holds is a protected entity. Terms (words of four letters or more) within WINDOW
 it: over the distinct texts of the corpus, with N texts, c(e) of them holding the entity, c(t) the term, and c(e, t)
 both within a window, the share of the entity's information that the term discloses is
 log(c(e, t) N / (c(e) c(t))) / log(N / c(e)), 1 if the term occurs with that entity only. A term seen with an entity
-in at least SUPPORT texts and SUPPORT different windows is removed where the share reaches REMOVE, generalised where
+in at least SUPPORT different texts is removed where the share reaches REMOVE, generalised where
 it reaches GENERALISE, in the documents that hold the entity. Terms are only counted over whole texts for pairs that
 pass the support, by a join with these pairs' terms.
 
@@ -120,21 +120,19 @@ def annotated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -
 
 
 def term_places(noted: DataFrame) -> DataFrame:
-    """row, h, entity, term, start, end, view (hash of the windows): the terms near entities, outside base spans."""
-    per = noted.filter(F.size("base") > 0).select("row", "h", "base", F.explode("seen").alias("s")).select("row", "h", "base", "s.entity", F.xxhash64("s.windows.body").alias("view"), F.explode("s.windows").alias("w"))
+    """row, h, entity, term, start, end: the terms near entities, outside base spans."""
+    per = noted.filter(F.size("base") > 0).select("row", "h", "base", F.explode("seen").alias("s")).select("row", "h", "base", "s.entity", F.explode("s.windows").alias("w"))
     whole = lambda x: ~((F.col("w.cut_front") & (x["start"] == 0)) | (F.col("w.cut_back") & (x["end"] == F.length("w.body"))))
     terms = F.filter(found_spans(F.col("w.body"), TERM, "term"), whole)
-    out = per.select("row", "h", "base", "entity", "view", F.col("w.at").alias("at"), F.explode(terms).alias("x"))
-    out = out.select("row", "h", "base", "entity", "view", F.lower("x.value").alias("term"), (F.col("at") + F.col("x.start")).alias("start"), (F.col("at") + F.col("x.end")).alias("end"))
+    out = per.select("row", "h", "base", "entity", F.col("w.at").alias("at"), F.explode(terms).alias("x"))
+    out = out.select("row", "h", "base", "entity", F.lower("x.value").alias("term"), (F.col("at") + F.col("x.start")).alias("start"), (F.col("at") + F.col("x.end")).alias("end"))
     return out.filter(~F.exists("base", lambda b: (b["start"] < F.col("end")) & (b["end"] > F.col("start")))).drop("base")
 
 
 def disclosing(noted: DataFrame, places: DataFrame, docs: DataFrame, text_col: str = "text", support: int = SUPPORT) -> DataFrame:
     """entity, term, share: the pairs that disclose at least GENERALISE."""
-    once = places.groupBy("entity", "term", "h", "view").agg(F.lit(1).alias("one"))
-    pairs = once.groupBy("entity", "term", "h").agg(F.min("view").alias("low"), F.max("view").alias("high"))
-    # different windows: at least as many as different hashes, and copies of one text add none
-    joint = pairs.groupBy("entity", "term").agg(F.count("*").alias("c_et"), F.approx_count_distinct("low", 0.01).alias("views")).filter((F.col("c_et") >= support) & (F.col("views") >= support))
+    once = places.groupBy("entity", "term", "h").agg(F.lit(1).alias("one"))
+    joint = once.groupBy("entity", "term").agg(F.count("*").alias("c_et")).filter(F.col("c_et") >= support)
     texts = noted.select("h").distinct().count()
     entities = noted.filter(F.size("base") > 0).select("h", F.explode("seen.entity").alias("entity")).distinct().groupBy("entity").agg(F.count("*").alias("c_e"))
     # texts with the term near any entity are a part of c(t), so the share is this bound at most: common words fall out here

@@ -344,3 +344,14 @@ def test_links_between_dense_groups(spark):
     assert 0.9 < sims[:40, 40:80].min() and sims[:40, 40:80].max() < min(sims[:40, :40].min(), sims[40:80, 40:80].min())
     want = Counter((i, int((sims[i] >= 0.9).sum()) - 1, 0 if i < 80 else i, i == 0 or i >= 80) for i in range(180))
     assert Counter(map(tuple, vector_links.linked_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<float>")).collect())) == want
+
+
+def test_terms_of_a_shared_passage(spark):
+    other = "river stone cloud tree light house bridge garden window paper"
+    block = f"{other} Esmeralda reads her post at esme@tower.example.org {other}"
+    rows = [(i, f"{i} first line\n{block}\nlast line {i}") for i in range(6)] + [(100 + i, f"{other} post reads line {i}") for i in range(60)]
+    spans = {r["doc_id"]: r["spans"].split(",") for r in pii.span_digests(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    for i, t in rows[:6]:
+        at = t.index("Esmeralda")
+        assert f"gone:{at}:{at + 9}" in spans[i]
+    assert all(spans[i] == [""] for i, _ in rows[6:])
