@@ -2,13 +2,13 @@
 
 Base spans come from four patterns, in the linear form that Java's engine needs (a match starts where a run of its
 characters starts or where the last match ended, so no start inside a failed run is tried again). What a base span
-holds is a protected entity. Terms (words of four letters or more) within WINDOW characters of an entity may reveal
-it: over the distinct texts of the corpus, with N texts, c(e) of them holding the entity, c(t) the term, and c(e, t)
-both within a window, the share of the entity's information that the term discloses is
-log(c(e, t) N / (c(e) c(t))) / log(N / c(e)), 1 if the term occurs with that entity only. A term seen with an entity
-in at least SUPPORT different texts is removed where the share reaches REMOVE, generalised where
-it reaches GENERALISE, in the documents that hold the entity. Terms are only counted over whole texts for pairs that
-pass the support, by a join with these pairs' terms.
+holds is a protected entity. Terms (words of four letters or more, outside e-mail addresses) of the texts that hold
+an entity may reveal it: over the distinct texts of the corpus, with N texts, c(e) of them holding the entity, c(t)
+the term, and c(e, t) both, the share of the entity's information that the term discloses is
+log(c(e, t) N / (c(e) c(t))) / log(N / c(e)), 1 if the term occurs with that entity only. A term that shares at least
+SUPPORT different texts with an entity is removed where the share reaches REMOVE, generalised where it reaches
+GENERALISE, wherever it stands in the texts that hold the entity. Terms are only counted over all texts for pairs
+that pass the support, by a join with these pairs' terms.
 
 Defined results: null and empty texts have no spans; equal texts count once in the statistics and get equal spans;
 repeated rows repeat; an empty table gives no rows; ties need no order, as sets decide; other columns pass through
@@ -20,6 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from mixscan.llm import clusters
 from mixscan.llm.common import stage, text_of
 
 # The kinds, in their order, and their patterns.
@@ -42,7 +43,6 @@ IP = rf"^{_PART}(?:\.{_PART}){{3}}$"
 TERM = r"\p{L}{4,}"
 TAGS = {"email": "[EMAIL]", "ip": "[IP]", "card": "[CARD]", "phone": "[PHONE]", "term": "[TERM]", "gone": ""}
 
-WINDOW = 64
 PARTS = 16
 SUPPORT = 3
 REMOVE, GENERALISE = 0.9, 0.7
@@ -104,47 +104,61 @@ def _entity(span: Column) -> Column:
     return F.concat(span["kind"], F.lit(":"), plain)
 
 
-def _windows(text: Column, span: Column) -> Column:
-    """The parts before and after a span: array<struct<at, body, cut_front, cut_back>>, one character more where cut."""
-    low = F.greatest(span["start"] - WINDOW, F.lit(0).cast("long"))
-    before = F.struct(low.alias("at"), F.substring(text, low.cast("int") + 1, (span["start"] - low).cast("int")).alias("body"), (low > 0).alias("cut_front"), F.lit(False).alias("cut_back"))
-    after = F.substring(text, span["end"].cast("int") + 1, F.lit(WINDOW))
-    return F.array(before, F.struct(span["end"].alias("at"), after.alias("body"), F.lit(False).alias("cut_front"), (F.length(after) == WINDOW).alias("cut_back")))
+def _masked(text: Column) -> Column:
+    """The text with blanks for its e-mail addresses, the only base spans that hold letters."""
+    between, values = F.split(text, JAVA["email"], -1), F.regexp_extract_all(text, F.lit(JAVA["email"]), F.lit(0))
+    blank = F.array_join(F.zip_with(between, values, lambda b, v: F.concat(b, F.coalesce(F.repeat(F.lit(" "), F.length(v)), F.lit("")))), "")
+    return F.when(text.contains(HINTS["email"]), blank).otherwise(text)
 
 
-def annotated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """id, h (hash of the text), row, base spans, and per span its entity and windows: everything that needs the text, in one scan."""
-    text = docs.select(F.col(id_col).cast("long").alias("id"), text_of(text_col).alias("t")).withColumn("h", F.xxhash64("t")).withColumn("base", base_spans(F.col("t")))
-    seen = F.transform("base", lambda s: F.struct(_entity(s).alias("entity"), _windows(F.col("t"), s).alias("windows")))
-    return text.select("id", "h", F.monotonically_increasing_id().alias("row"), F.transform("base", lambda s: F.struct(s["kind"].alias("kind"), s["start"].alias("start"), s["end"].alias("end"))).alias("base"), seen.alias("seen"))
+def _terms(masked: Column) -> Column:
+    """The different terms of a masked text."""
+    return F.array_distinct(F.transform(F.regexp_extract_all(masked, F.lit(TERM), F.lit(0)), F.lower))
+
 
+def term_spans(masked: Column, gone: Column, part: Column) -> Column:
+    """array<struct<kind, start, end>>: every occurrence of the terms in ``gone`` and ``part``, of which gone counts first."""
+    values, between = F.regexp_extract_all(masked, F.lit(TERM), F.lit(0)), F.split(masked, TERM, -1)
+    steps = F.zip_with(F.slice(between, 1, F.size(values)), values, lambda b, v: F.struct(F.length(b).cast("long").alias("skip"), F.length(v).cast("long").alias("size"), F.lower(v).alias("term")))
+    none = F.array().cast("array<struct<kind:string,start:long,end:long>>")
 
-def term_places(noted: DataFrame) -> DataFrame:
-    """row, h, entity, term, start, end: the terms near entities, outside base spans."""
-    per = noted.filter(F.size("base") > 0).select("row", "h", "base", F.explode("seen").alias("s")).select("row", "h", "base", "s.entity", F.explode("s.windows").alias("w"))
-    whole = lambda x: ~((F.col("w.cut_front") & (x["start"] == 0)) | (F.col("w.cut_back") & (x["end"] == F.length("w.body"))))
-    terms = F.filter(found_spans(F.col("w.body"), TERM, "term"), whole)
-    out = per.select("row", "h", "base", "entity", F.col("w.at").alias("at"), F.explode(terms).alias("x"))
-    out = out.select("row", "h", "base", "entity", F.lower("x.value").alias("term"), (F.col("at") + F.col("x.start")).alias("start"), (F.col("at") + F.col("x.end")).alias("end"))
-    return out.filter(~F.exists("base", lambda b: (b["start"] < F.col("end")) & (b["end"] > F.col("start")))).drop("base")
+    def take(acc: Column, x: Column) -> Column:
+        start = acc["at"] + x["skip"]
+        kind = F.when(F.array_contains(gone, x["term"]), "gone").when(F.array_contains(part, x["term"]), "term")
+        own = F.struct(kind.alias("kind"), start.alias("start"), (start + x["size"]).alias("end"))
+        return F.struct((start + x["size"]).alias("at"), F.when(kind.isNotNull(), F.concat(acc["out"], F.array(own))).otherwise(acc["out"]).alias("out"))
+
+    return F.aggregate(steps, F.struct(F.lit(0).cast("long").alias("at"), none.alias("out")), take, lambda acc: acc["out"])
+
+
+def annotated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """id, h (hash of the text), base spans, their entities, and the masked text where there are any: everything that needs the text, in one scan."""
+    text = docs.select(F.col(id_col).cast("long").alias("id"), text_of(text_col).alias("t")).withColumn("h", F.xxhash64("t")).withColumn("base", base_spans(F.col("t")))
+    plain = F.transform("base", lambda s: F.struct(s["kind"].alias("kind"), s["start"].alias("start"), s["end"].alias("end")))
+    return text.select("id", "h", plain.alias("base"), F.array_distinct(F.transform("base", _entity)).alias("entities"), F.when(F.size("base") > 0, _masked(F.col("t"))).alias("masked"))
 
 
-def disclosing(noted: DataFrame, places: DataFrame, docs: DataFrame, text_col: str = "text", support: int = SUPPORT) -> DataFrame:
-    """entity, term, share: the pairs that disclose at least GENERALISE."""
-    once = places.groupBy("entity", "term", "h").agg(F.lit(1).alias("one"))
-    joint = once.groupBy("entity", "term").agg(F.count("*").alias("c_et")).filter(F.col("c_et") >= support)
+def disclosing(noted: DataFrame, held: DataFrame, docs: DataFrame, text_col: str = "text", support: int = SUPPORT) -> DataFrame:
+    """entity, term, c_e, share: the pairs that disclose at least GENERALISE. held: h, entity."""
     texts = noted.select("h").distinct().count()
-    entities = noted.filter(F.size("base") > 0).select("h", F.explode("seen.entity").alias("entity")).distinct().groupBy("entity").agg(F.count("*").alias("c_e"))
-    # texts with the term near any entity are a part of c(t), so the share is this bound at most: common words fall out here
-    near = once.groupBy("term", "h").agg(F.lit(1).alias("one")).groupBy("term").agg(F.count("*").alias("c_near"))
-    joint = joint.join(entities, "entity").join(near, "term").filter((F.col("c_e") < texts) & (_share(texts, F.col("c_near")) >= GENERALISE))
+    # c(e, t) is c(e) at most, so rarer entities have no pair
+    entities = held.groupBy("entity").agg(F.count("*").alias("c_e")).filter((F.col("c_e") >= support) & (F.col("c_e") < texts))
+    kept = clusters.join_counted(held, entities.withColumn("n", F.col("c_e")), "entity", texts).filter("c_e is not null")
+    words = noted.filter("masked is not null").groupBy("h").agg(F.first("masked").alias("masked")).select("h", _terms(F.col("masked")).alias("terms"))
+    words = stage(words.join(kept.select("h").distinct(), "h", "left_semi"), "pii-words")
+    met = kept.groupBy("h").agg(F.collect_list(F.struct("entity", "c_e")).alias("own")).join(words, "h")
+    pairs = met.select(F.explode("own").alias("e"), "terms").select("e.entity", "e.c_e", F.explode("terms").alias("term"))
+    joint = pairs.groupBy("entity", "term", "c_e").agg(F.count("*").alias("c_et")).filter(F.col("c_et") >= support)
+    # texts with the term and any of these entities are a part of c(t), so the share is this bound at most: common words fall out here
+    near = words.select(F.explode("terms").alias("term")).groupBy("term").agg(F.count("*").alias("c_near"))
+    joint = joint.join(near, "term").filter(_share(texts, F.col("c_near")) >= GENERALISE)
     joint = stage(joint.select("entity", "term", "c_et", "c_e"), "pii-joint")
     # counts over one part in PARTS of the texts bound the share from above again; only what is left is counted over all texts
     part = _texts_with(joint, docs.filter(F.pmod(F.xxhash64(text_of(text_col)), F.lit(PARTS)) == 0), text_col)
     joint = stage(joint.join(part, "term", "left").filter(_share(texts, F.coalesce("c_t", F.lit(1))) >= GENERALISE).drop("c_t"), "pii-joint")
     counted = _texts_with(joint, docs, text_col)
     share = _share(texts, F.col("c_t"))
-    return joint.join(counted, "term").select("entity", "term", share.alias("share")).filter(F.col("share") >= GENERALISE)
+    return joint.join(counted, "term").select("entity", "term", "c_e", share.alias("share")).filter(F.col("share") >= GENERALISE)
 
 
 def _share(texts: int, c_t: Column) -> Column:
@@ -156,20 +170,23 @@ def _texts_with(joint: DataFrame, docs: DataFrame, text_col: str) -> DataFrame:
     names = stage(joint.select("term").distinct(), "pii-terms")
     small = names.count() <= BROADCAST_ROWS
     text = text_of(text_col)
-    words = docs.select(F.xxhash64(text).alias("h"), F.explode(F.array_distinct(F.regexp_extract_all(F.lower(text), F.lit(TERM), F.lit(0)))).alias("term"))
+    words = docs.select(F.xxhash64(text).alias("h"), F.explode(_terms(_masked(text))).alias("term"))
     return words.join(F.broadcast(names) if small else names, "term").distinct().groupBy("term").agg(F.count("*").alias("c_t"))
 
 
-def added_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", support: int = SUPPORT) -> tuple[DataFrame, DataFrame]:
-    """The staged scan, and row, more array<struct<kind, start, end>>: the method's spans (term: generalised, gone: removed)."""
+def disclosed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", support: int = SUPPORT) -> tuple[DataFrame, DataFrame, int]:
+    """The staged scan; h, gone, part, n: the terms to remove and to generalise in the n documents of a text; and the number of documents."""
     noted = stage(annotated(docs, id_col, text_col), "pii-noted")
-    places = term_places(noted)
-    pairs = stage(disclosing(noted, places, docs, text_col, support), "pii-pairs")
-    small = pairs.count() <= BROADCAST_ROWS
-    met = places.join(F.broadcast(pairs) if small else pairs, ["entity", "term"])
-    spans = met.groupBy("row", "start", "end").agg(F.max("share").alias("share"))
-    kind = F.when(F.col("share") >= REMOVE, "gone").otherwise("term")
-    return noted, spans.groupBy("row").agg(F.sort_array(F.collect_list(F.struct(kind.alias("kind"), "start", "end"))).alias("more"))
+    held = stage(noted.select("h", F.explode("entities").alias("entity")).distinct(), "pii-held")
+    pairs = stage(disclosing(noted, held, docs, text_col, support), "pii-pairs")
+    some = lambda wanted: F.collect_set(F.when(wanted, F.col("term")))
+    sets = pairs.groupBy("entity").agg(some(F.col("share") >= REMOVE).alias("gone"), some(F.col("share") < REMOVE).alias("part"), F.first("c_e").alias("n"))
+    total = noted.count()
+    met = clusters.join_counted(held, sets, "entity", total).filter("gone is not null")
+    flat = lambda c: F.array_distinct(F.flatten(F.collect_list(c))).alias(c)
+    wanted = met.groupBy("h").agg(flat("gone"), flat("part"))
+    copies = noted.filter("masked is not null").groupBy("h").agg(F.count("*").alias("n"))
+    return noted, stage(wanted.join(copies, "h"), "pii-wanted"), total
 
 
 def _joined(spans: Column) -> Column:
@@ -177,8 +194,9 @@ def _joined(spans: Column) -> Column:
 
 
 def span_digests(docs: DataFrame, support: int = SUPPORT) -> DataFrame:
-    noted, more = added_spans(docs, support=support)
-    met = noted.select("id", "row", "base").join(more, "row", "left")
+    noted, wanted, total = disclosed(docs, support=support)
+    met = clusters.join_counted(noted.select("id", "h", "base", "masked"), wanted, "h", total)
+    met = met.withColumn("more", F.when(F.col("gone").isNotNull(), term_spans(F.col("masked"), F.col("gone"), F.col("part"))))
     count = lambda kind: F.size(F.filter("base", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
     every = F.when(F.col("more").isNull(), F.col("base")).otherwise(F.concat("base", F.sort_array("more")))
     return met.select(F.col("id").alias("doc_id"), *(count(k) for k in KINDS), F.sha2(_joined(F.col("base")), 256).alias("base_sha256"), _joined(every).alias("spans"))
@@ -201,13 +219,14 @@ def rewritten(text: Column, spans: Column) -> Column:
 
 def sanitise(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", support: int = SUPPORT) -> DataFrame:
     """``docs`` with personal data and disclosing terms replaced in the text."""
-    noted, more = added_spans(docs, id_col, text_col, support)
-    extra = noted.select(F.coalesce("id", F.lit(-1)).alias("_k"), F.col("h").alias("_h"), "row").join(more, "row").groupBy("_k", "_h").agg(F.first("more").alias("_more"))
-    extra = stage(extra, "pii-extra")
-    keyed = docs.withColumn("_k", F.coalesce(F.col(id_col).cast("long"), F.lit(-1))).withColumn("_t", text_of(text_col)).withColumn("_h", F.xxhash64("_t"))
-    met = keyed.join(F.broadcast(extra) if extra.count() <= BROADCAST_ROWS else extra, ["_k", "_h"], "left")
+    _, wanted, total = disclosed(docs, id_col, text_col, support)
+    wanted = wanted.select(F.col("h").alias("_h"), F.col("gone").alias("_gone"), F.col("part").alias("_part"), "n")
+    kept = {c: f"_own_{i}" for i, c in enumerate(docs.columns)}
+    keyed = docs.select(*(F.col(c).alias(k) for c, k in kept.items())).withColumn("_t", text_of(kept[text_col])).withColumn("_h", F.xxhash64("_t"))
+    met = clusters.join_counted(keyed, wanted, "_h", total)
+    more = F.when(F.col("_gone").isNotNull(), term_spans(_masked(F.col("_t")), F.col("_gone"), F.col("_part")))
     plain = F.transform(base_spans(F.col("_t")), lambda s: F.struct(s["kind"].alias("kind"), s["start"].alias("start"), s["end"].alias("end")))
-    met = met.withColumn("_all", F.when(F.col("_more").isNull(), plain).otherwise(F.concat(plain, "_more")))
+    met = met.withColumn("_more", more).withColumn("_all", F.when(F.col("_more").isNull(), plain).otherwise(F.concat(plain, "_more")))
     free, text = rewritten(F.col("_t"), F.col("_all"))
-    met = met.withColumn("_free", free).withColumn(text_col, F.when(F.size("_free") == 0, F.col("_t")).otherwise(text))
-    return met.select(*docs.columns)
+    met = met.withColumn("_free", free).withColumn(kept[text_col], F.when(F.size("_free") == 0, F.col("_t")).otherwise(text))
+    return met.select(*(F.col(k).alias(c) for c, k in kept.items()))

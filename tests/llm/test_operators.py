@@ -355,3 +355,18 @@ def test_terms_of_a_shared_passage(spark):
         at = t.index("Esmeralda")
         assert f"gone:{at}:{at + 9}" in spans[i]
     assert all(spans[i] == [""] for i, _ in rows[6:])
+
+
+def test_terms_far_from_the_entity(spark):
+    rng = random.Random(6)
+    words = "river stone cloud tree light house bridge garden window paper".split()
+    fill = lambda k: " ".join(rng.choice(words) for _ in range(k))
+    rows = [(i, f"Esmeralda {fill(30)} Esmeralda wrote to esme@tower.example.org {fill(30)} Phoebus {fill(3)} ESMERALDA {i}") for i in range(5)] + [(100 + i, fill(60)) for i in range(60)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    spans = {r["doc_id"]: r["spans"].split(",") for r in pii.span_digests(df).collect()}
+    clean = {r["doc_id"]: r["text"] for r in pii.sanitise(df).collect()}
+    for i, t in rows[:5]:
+        want = [f"gone:{m.start()}:{m.end()}" for m in re.finditer("(?i)esmeralda|phoebus", t)]
+        assert len(want) == 4 and set(want) <= set(spans[i])
+        assert "esmeralda" not in clean[i].lower() and "Phoebus" not in clean[i] and "[EMAIL]" in clean[i]
+    assert all(spans[i] == [""] and clean[i] == t for i, t in rows[5:])
