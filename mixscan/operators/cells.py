@@ -76,6 +76,8 @@ def cell_null_maxima(cells: DataFrame, centers: DataFrame, types: list[str], wid
 
     ``levels`` gives the reference by position; None stands for raw scores.
     """
+    if measure not in ("simpson", "entropy"):
+        raise NotImplementedError(f"shuffled cells have no measure {measure}")
     rows = cells.groupBy("cell_x", "cell_y").pivot("type", types).agg(F.sum("n")).fillna(0).toPandas()
     sizes, totals = rows[types].sum(axis=1).to_numpy(np.int64), rows[types].sum(axis=0).to_numpy(np.int64)
     mx, my = rows["cell_x"].to_numpy() * width + width // 2, rows["cell_y"].to_numpy() * width + width // 2

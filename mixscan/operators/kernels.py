@@ -11,6 +11,7 @@ import math
 import numpy as np
 
 MOST_POINTS = 10_000_000
+MEASURES = ("simpson", "entropy", "richness")
 
 
 def distances(x: np.ndarray, y: np.ndarray, cx: int, cy: int, metric: str = "euclidean") -> np.ndarray:
@@ -41,6 +42,8 @@ class Scan:
     """Scores along sequences of types. ``r`` holds the reference level by size (index 0 for size 1), 1 for raw measures."""
 
     def __init__(self, n: int, k: int, measure: str, r: np.ndarray, totals: np.ndarray | None = None) -> None:
+        if totals is None and measure not in MEASURES:
+            raise NotImplementedError(f"the array tier has no measure {measure}")
         self.k, self.measure, self.r, self.totals = k, measure, r, totals
         self.n = np.arange(1, n + 1, dtype=np.float64)
         self.pairs = np.maximum(self.n * (self.n - 1), 1e-300)
@@ -114,6 +117,8 @@ class Scan:
 
 def best_of(scan: Scan, types: np.ndarray, direction: str, min_size: int, algorithm: str, lam: int, gamma: float) -> tuple[int, int, float, int]:
     """(row, size, score, candidates scored) of the best prefix over the rows of ``types``."""
+    if algorithm not in ("baseline", "exact", "reduced"):
+        raise NotImplementedError(f"the array tier has no {algorithm} detection")
     rows, cap = types.shape
     sign = 1.0 if direction == "high" else -1.0
     width = math.ceil(cap / lam) if algorithm == "reduced" else max(1, min(cap, (1 << 18) // max(1, rows)))

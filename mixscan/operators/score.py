@@ -48,6 +48,8 @@ def score_incremental(seq: DataFrame, measure: str = "simpson", min_size: int =
 
 
 def scored(seq: DataFrame, measure: str, algorithm: str, types: list[str] | None = None, min_size: int = 2) -> DataFrame:
+    if algorithm not in ("baseline", "exact", "reduced"):
+        raise NotImplementedError(f"the window tier has no {algorithm} detection")
     if algorithm == "baseline" or MEASURES[measure].step is None:
         return score_full(seq, types, measure).filter(F.col("size") >= min_size)
     return score_incremental(seq, measure, min_size).drop("theta")

@@ -201,3 +201,16 @@ def test_cost_model_matches_its_parts():
     assert c["baseline"] == 3 * c["exact"] and c["reduced"] < 0.25 * c["exact"]
     assert measures.choose_tier(1000, 25, 10) == "windows" and measures.choose_tier(10**12, 400, 1000) == "cells"
     assert math.isclose(c["exact"], 1005 * 400 * 5000)
+
+
+def test_tiers_refuse_what_they_do_not_compute():
+    scan = kernels.Scan(4, 2, "simpson", np.ones(4))
+    for algorithm in ("blocked", "cells"):
+        with pytest.raises(NotImplementedError):
+            kernels.best_of(scan, np.zeros((1, 4), np.int64), "high", 2, algorithm, 10, 0.5)
+        with pytest.raises(NotImplementedError):
+            score.scored(None, "simpson", algorithm)
+    with pytest.raises(NotImplementedError):
+        kernels.Scan(4, 2, "own", np.ones(4))
+    with pytest.raises(NotImplementedError):
+        cells.cell_null_maxima(None, None, [], 1, 1, None, [], measure="richness")
