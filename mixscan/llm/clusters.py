@@ -1,16 +1,19 @@
 """Linking items through signature buckets: candidates, confirmation and distributed union-find.
 
-Items are distinct contents with band keys and an odd sketch. Every bucket (items with an equal band key) first
-compares its members with one leader, so a bucket of any size costs a row per member. Confirmed links are joined
-into components. Buckets whose members are still in several components then compare across components, in blocks:
-members outside the bucket's largest component look for the few partners nearest by sketch. Members that have more
-than these are compared with all of them in a last round, in the tasks that find them. So no link that shares a
-bucket and is within the sketch's limit is lost, and none is emitted per pair of a large group.
+Items are distinct contents with band keys; a bucket holds the items with an equal key. First every member of a
+bucket is compared with the bucket's leader, which costs a row per member whatever the bucket's size, and the links
+found are joined into components. In buckets that then still span components, the members outside the largest one
+are compared with all the others in blocks that hold the contents and give the exact size of every intersection. A
+pair never becomes a row there, and of the links in a block only those leave it that join what was apart. So no link
+between two items of a bucket is lost, and a large group of copies costs about a row per member.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from copy import copy
+from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -19,26 +22,24 @@ from pyspark.sql import functions as F
 
 from mixscan.llm.common import stage, unstage
 
-#: Members of a bucket that are compared in one block.
+#: Members of a bucket that are compared by their sketches in one block.
 BLOCK = 1024
 #: Pairs of one leader that are confirmed together.
 CHUNK = 64
-#: Locators that may be broadcast, of some 40 bytes each.
+#: Locators or keys that may be broadcast, of some 40 bytes each.
 BROADCAST_ITEMS = 200_000
 #: A key with more than 1/HOT_PARTS of all rows is hot, so fewer than HOT_PARTS are.
 HOT_PARTS = 1000
-#: Partners per member and block in the first round; then all that are left.
-PARTNERS = 3
-#: Members of a block that is compared with all its partners, on full contents.
-SET_BLOCK = 256
+#: Members, and characters of theirs, that are compared by their contents in one block.
+SET_BLOCK, SET_BYTES = 512, 1 << 24
 
 
-def join_counted(rows: DataFrame, side: DataFrame, key: str, total: int) -> DataFrame:
-    """Left join on ``key``; side has ``n``, the rows of each key. Hot keys, fewer than HOT_PARTS, are broadcast."""
+def join_counted(rows: DataFrame, side: DataFrame, key: str, total: int, how: str = "left") -> DataFrame:
+    """Join on ``key``, left or inner; side has ``n``, the rows of each key. Hot keys, fewer than HOT_PARTS, are broadcast."""
     hot = F.col("n") * HOT_PARTS > total
     tagged = side.withColumn("_found", F.lit(True))
     first = rows.join(F.broadcast(tagged.filter(hot)), key, "left")
-    rest = first.filter("_found is null").select(*rows.columns).join(tagged.filter(~hot), key, "left")
+    rest = first.filter("_found is null").select(*rows.columns).join(tagged.filter(~hot), key, how)
     return first.filter("_found").unionByName(rest).drop("_found", "n")
 
 
@@ -64,14 +65,14 @@ def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def components(edges: DataFrame, tag: str) -> DataFrame:
     """node, comp: the smallest node reachable over ``edges`` (a, b).
 
-    Each task first joins the edges it has. Then large-star and small-star steps run until all trees are stars: no
-    node that points at another is pointed at.
+    Each task joins the edges it has. Then large-star and small-star steps run, each round's tasks joining what they
+    hold once more, until all trees are stars: every node points at one other, which points at none.
     """
     edges = stage(edges.select("a", "b").filter("a <> b").mapInArrow(_forest, "u long, v long"), f"{tag}-edges")
     while True:
-        tops = edges.select(F.col("v").alias("u")).distinct()
-        twice = edges.groupBy("u").agg(F.min("v").alias("low"), F.max("v").alias("high")).filter("low <> high").select("u")
-        if not edges.join(tops, "u", "left_semi").select("u").union(twice).limit(1).count():
+        ends = edges.groupBy("u").agg(F.min("v").alias("low"), F.max("v").alias("high"))
+        pointed = edges.select(F.col("v").alias("u")).distinct()
+        if not ends.filter("low <> high").select("u").union(ends.select("u").join(pointed, "u", "left_semi")).limit(1).count():
             break
         both = edges.union(edges.select("v", "u"))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
@@ -79,7 +80,7 @@ def components(edges: DataFrame, tag: str) -> DataFrame:
         # every u now has smaller neighbours only
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).union(least).filter("u <> v")
-        old, edges = edges, stage(small.distinct(), f"{tag}-edges")
+        old, edges = edges, stage(small.mapInArrow(_forest, "u long, v long"), f"{tag}-edges")
         unstage(old)
     nodes = edges.select(F.col("u").alias("node"), F.col("v").alias("comp"))
     return nodes.union(edges.select("v", "v")).distinct()
@@ -96,145 +97,246 @@ def differing(a: Column, b: Column) -> Column:
     return F.aggregate(F.zip_with(a, b, lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, x: s + x)
 
 
-def _confirm(pairs: DataFrame, bodies: DataFrame, content: Callable, similar: Callable) -> DataFrame:
-    """The pairs (a, b) whose contents are similar. A leader's content travels once per CHUNK pairs."""
-    many = pairs.groupBy("a").agg(F.ceil(F.count("*") / F.lit(CHUNK)).alias("parts")).filter("parts > 1")
-    dealt = pairs.join(many, "a", "left").select("a", "b", F.xxhash64("a", F.pmod(F.xxhash64("b"), F.coalesce("parts", F.lit(1)))).alias("chunk"))
-    asked = dealt.select("chunk", "a", F.col("b").alias("item"), F.lit(1).alias("role")).union(dealt.select("chunk", "a", F.col("a").alias("item"), F.lit(0)).distinct())
-    rows = asked.join(bodies, "item").select("chunk", "a", "role", "item", "body").repartition("chunk").sortWithinPartitions("chunk", "a", "role")
+@dataclass
+class Candidates:
+    """pairs: a (leader), b (member), n (the most rows of a bucket that has both). shared: key, item, of buckets with more than two rows, from ``staged``."""
+
+    pairs: DataFrame
+    shared: DataFrame
+    staged: list[DataFrame]
 
-    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at, lead = None, None
-        for batch in batches:
-            out_a, out_b = [], []
-            for chunk, a, role, item, body in zip(*(batch.column(i) for i in range(5)), strict=True):
-                here, own = (chunk.as_py(), a.as_py()), content(body.as_py())
-                if role.as_py() == 0:
-                    at, lead = here, own
-                elif at == here and similar(lead, own):
-                    out_a.append(here[1])
-                    out_b.append(item.as_py())
-            yield pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64())], names=["a", "b"])
 
-    return rows.mapInArrow(kernel, "a long, b long").distinct()
+def candidates(signed: DataFrame, keys: list[str], tag: str) -> Candidates:
+    """signed (staged): item and columns of band keys (array<long>). Items may repeat, with their keys or with none.
+
+    One column of keys is exchanged at a time, so the shuffle never holds all bands. Keys are counted in each task
+    first, so a key that many items have is a row for each task.
+    """
+    pairs, shared, bucketed = [], [], []
+    for column in keys:
+        members = signed.select("item", F.explode(column).alias("key"))
+        counted = members.groupBy("key").agg(F.min("item").alias("leader"), F.max("item").alias("last"), F.count("*").alias("n"))
+        buckets = stage(counted.filter("leader < last"), f"{tag}-buckets")
+        more = buckets.filter("n > 2").select("key", "leader", "n")
+        small = more.count() <= BROADCAST_ITEMS
+        held = stage(members.join(F.broadcast(more) if small else more, "key").distinct(), f"{tag}-shared")
+        bucketed.append(buckets)
+        pairs += [buckets.filter("n = 2").select("leader", "last", "n"), held.filter("item <> leader").select("leader", "item", "n")]
+        shared.append(held)
+    every = reduce(DataFrame.union, pairs).toDF("a", "b", "n").groupBy("a", "b").agg(F.max("n").alias("n"))
+    found = Candidates(stage(every, f"{tag}-pairs"), reduce(DataFrame.union, [s.select("key", "item") for s in shared]), shared)
+    unstage(*bucketed)
+    return found
+
+
+def _confirmed(pairs: DataFrame, bodies: DataFrame, content: Callable[[str], np.ndarray], percent: int) -> DataFrame:
+    """Links (a, b) that join the same nodes as the pairs (a, b, n) with similar contents. A leader's content travels about once per CHUNK pairs."""
+    parts = F.greatest(F.lit(1.0), F.pow(F.lit(2.0), F.ceil(F.log2(F.col("n") / F.lit(CHUNK))))).cast("long")
+    dealt = pairs.select("a", "b", F.xxhash64("a", parts, F.pmod(F.xxhash64("b"), parts)).alias("chunk"))
+    asked = dealt.select("chunk", "a", F.col("b").alias("item"), F.lit(1).alias("role")).union(dealt.select("chunk", "a", F.col("a").alias("item"), F.lit(0)).distinct())
+    rows = asked.join(bodies, "item").select("chunk", "a", "role", "item", F.col("item").alias("comp"), (F.col("role") == 0).alias("asks"), "body")
+    return _compared(rows.repartition("chunk").sortWithinPartitions("chunk", "a"), ["chunk", "a"], content, percent)
 
 
-def _mixed(shared: DataFrame, comp: DataFrame, reps: DataFrame) -> DataFrame:
-    """The members of the buckets that span components, with their component and the bucket's largest one.
+def _spanning(members: DataFrame, total: int, rows: int, size: int = 0) -> DataFrame:
+    """members: key, item, comp, size and more. Those in buckets that span components, with asks (outside the largest one) and their blocks.
 
-    Buckets of two are left out: their one pair has been compared, as one of the two is the leader.
+    Of buckets with the same members (their number, size and a 64-bit hash are equal) one is taken. A block (qb, db) holds some ``rows`` members that ask (role 0) and some that answer (role 1), and ``size`` of each
+    if given. All members answer.
     """
-    labelled = shared.filter("n > 2").join(comp.withColumnRenamed("node", "item"), "item", "left")
-    labelled = labelled.select("key", "item", "n", "leader", F.coalesce("comp", "item").alias("comp"))
-    of = labelled.groupBy("key", "comp").agg(F.count("*").alias("m"))
-    main = of.groupBy("key").agg(F.max(F.struct("m", "comp")).alias("top"), F.count("*").alias("k")).filter("k > 1")
-    return labelled.join(main.select("key", F.col("top.comp").alias("main")), "key").join(reps.select("item", "keys", "sketch"), "item")
+    of = members.groupBy("key", "comp").agg(F.count("*").alias("m"), F.sum("size").alias("s"), F.bit_xor(F.xxhash64("item")).alias("x"))
+    per = of.groupBy("key").agg(F.max(F.struct("m", "comp", "s")).alias("top"), F.sum("m").alias("m"), F.sum("s").alias("s"), F.bit_xor("x").alias("x"), F.count("*").alias("k"))
+    per = per.filter("k > 1").groupBy("m", "s", "x").agg(F.min(F.struct("key", "top")).alias("one")).select("m", "s", "one.*")
+    blocks = lambda m, s: F.greatest(F.ceil(m / F.lit(rows)), F.ceil(s / F.lit(size)) if size else F.lit(1)).cast("int")
+    per = per.select("key", F.col("top.comp").alias("main"), F.col("m").alias("n"), blocks(F.col("m"), F.col("s")).alias("n_db"), blocks(F.col("m") - F.col("top.m"), F.col("s") - F.col("top.s")).alias("n_qb"))
+    return join_counted(members, per, "key", total, "inner").withColumn("asks", F.col("comp") != F.col("main")).drop("main")
 
 
-def _blocks(members: DataFrame, asks: Column, size: int, held: list[str]) -> DataFrame:
-    """Members against those that ask, in blocks (key, qb, db) of some ``size`` each; role 0 asks, role 1 answers."""
-    parts = F.ceil(F.col("n") / F.lit(size)).cast("int")
-    cut = members.withColumn("asks", asks).withColumn("parts", parts).withColumn("own", F.pmod(F.xxhash64("item"), F.col("parts")).cast("int"))
-    every = F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("other")
-    held = ["item", "comp", "leader", "asks", "keys", "sketch", *held]
-    data = cut.select("key", every, F.col("own").alias("db"), *held).select("key", F.col("other").alias("qb"), "db", F.lit(1).alias("role"), *held)
-    asking = cut.filter("asks").select("key", F.col("own").alias("qb"), every, *held).select("key", "qb", F.col("other").alias("db"), F.lit(0).alias("role"), *held)
-    return asking.union(data).repartition("key", "qb", "db").sortWithinPartitions("key", "qb", "db")
+def _blocked(members: DataFrame, held: list[str]) -> DataFrame:
+    place = lambda q, d, role: F.struct(q.cast("int").alias("qb"), d.cast("int").alias("db"), F.lit(role).alias("role"))
+    of = lambda n, seed: F.pmod(F.xxhash64("item", F.lit(seed)), F.col(n))
+    answers = F.transform(F.sequence(F.lit(0), F.col("n_qb") - 1), lambda q: place(q, of("n_db", 1), 1))
+    asks = F.transform(F.sequence(F.lit(0), F.col("n_db") - 1), lambda d: place(of("n_qb", 2), d, 0))
+    places = F.when(F.col("asks"), F.concat(answers, asks)).otherwise(answers)
+    rows = members.select("key", F.explode(places).alias("p"), "item", "comp", "asks", *held).select("key", "p.*", "item", "comp", "asks", *held)
+    return rows.repartition("key", "qb", "db").sortWithinPartitions("key", "qb", "db")
 
 
 class _Block:
-    """A block's columns, and which of its pairs are worth a comparison."""
+    """Rows of blocks: who asks, who answers, and which pairs are to be compared."""
 
-    def __init__(self, g: pa.RecordBatch, limit: int):
+    def __init__(self, g: pa.RecordBatch):
         self.item, self.comp, self.asks = (g.column(c).to_numpy(zero_copy_only=False) for c in ("item", "comp", "asks"))
-        self.keys, self.sketch = (g.column(c).flatten().to_numpy().reshape(g.num_rows, -1) for c in ("keys", "sketch"))
-        # of signed numbers, bitwise_count counts the absolute value's bits
-        self.sketch = self.sketch.view(np.uint64)
-        self.key, self.limit = g.column("key")[0].as_py(), limit
-        # pairs with the leader have been compared
-        role, led = g.column("role").to_numpy(), self.item == g.column("leader").to_numpy()
-        self.asking, self.there = np.flatnonzero((role == 0) & ~led), np.flatnonzero((role == 1) & ~led)
-
-    def near(self, one: int, others: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Rows of ``others`` in other components and within the limit, and their distances; in the first band that the pair shares only."""
-        far = np.bitwise_count(self.sketch[others] ^ self.sketch[one]).sum(1)
-        at = np.flatnonzero((far <= self.limit) & (self.comp[others] != self.comp[one]))
-        first = (self.keys[others[at]] == self.keys[one]).argmax(axis=1)
-        at = at[self.keys[one][first] == self.key]
-        return others[at], far[at]
-
-
-def _nearest(mixed: DataFrame, limit: int) -> DataFrame:
-    """a, b, key, more: for each member outside its bucket's main component the PARTNERS nearest of each block; more: there are others."""
+        role = g.column("role").to_numpy()
+        self.asking, self.there = np.flatnonzero(role == 0), np.flatnonzero(role == 1)
+
+    def part(self, a: int, b: int) -> _Block:
+        """The rows from a to b; they keep their numbers."""
+        own = copy(self)
+        own.asking, own.there = (x[slice(*np.searchsorted(x, (a, b)))] for x in (self.asking, self.there))
+        return own
+
+    def apart(self, one: int) -> np.ndarray:
+        """Whether each member that answers is in another component; where both ask, the pair is compared once."""
+        others = self.there
+        return (self.comp[others] != self.comp[one]) & (~self.asks[others] | (self.item[one] < self.item[others]))
+
+
+def _flagged(members: DataFrame, total: int, signs: DataFrame, limit: int) -> DataFrame:
+    """key, item: the members of spanning buckets that have a partner within the sketches' limit, in the first band that the two share."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for g in grouped(batches, ["key", "qb", "db"]):
-            block = _Block(g, limit)
-            a, b, cut = [], [], []
+            block, key = _Block(g), g.column("key")[0].as_py()
+            keys, sketch = (g.column(c).flatten().to_numpy().reshape(g.num_rows, -1) for c in ("keys", "sketch"))
+            # of signed numbers, bitwise_count counts the absolute value's bits
+            sketch = sketch.view(np.uint64)
+            hit = np.zeros(g.num_rows, bool)
             for q in block.asking:
-                rows, far = block.near(q, block.there)
-                more = len(rows) > PARTNERS
-                if more:
-                    rows = rows[np.argsort(far, kind="stable")[:PARTNERS]]
-                a.append(np.full(len(rows), block.item[q]))
-                b.append(block.item[rows])
-                cut.append(np.full(len(rows), more))
-            if a and sum(map(len, a)):
-                a, b, cut = (np.concatenate(x) for x in (a, b, cut))
-                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(np.full(len(a), block.key)), pa.array(cut)], names=["a", "b", "key", "more"])
+                far = np.bitwise_count(sketch[block.there] ^ sketch[q]).sum(1)
+                at = block.there[np.flatnonzero((far <= limit) & block.apart(q))]
+                if len(at):
+                    first = (keys[at] == keys[q]).argmax(axis=1)
+                    at = at[keys[q][first] == key]
+                    hit[at] = True
+                    hit[q] |= len(at) > 0
+            own = np.unique(block.item[hit])
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(own), key, np.int64)), pa.array(own)], names=["key", "item"])
+
+    rows = _spanning(members, total, BLOCK).join(signs.select("item", "keys", "sketch"), "item")
+    return _blocked(rows, ["keys", "sketch"]).mapInArrow(kernel, "key long, item long").distinct()
+
+
+class _Trees(dict):
+    """Union-find over numbers."""
+
+    def find(self, n: int) -> int:
+        while self.setdefault(n, n) != n:
+            n = self[n]
+        return n
 
-    return _blocks(mixed, F.col("comp") != F.col("main"), BLOCK, []).mapInArrow(kernel, "a long, b long, key long, more boolean")
+    def join(self, a: int, b: int) -> bool:
+        """Whether the two were apart."""
+        a, b = self.find(a), self.find(b)
+        self[max(a, b)] = min(a, b)
+        return a != b
 
 
-def _rest(mixed: DataFrame, cut: DataFrame, bodies: DataFrame, content: Callable, similar: Callable, limit: int) -> DataFrame:
-    """a, b: links of the members whose partners were not all compared (``cut``: key, item), confirmed where they are found.
+class _Lists:
+    """Inverted lists of sets of sorted numbers: each value with the numbers of the sets that hold it."""
+
+    def __init__(self, sets: list[np.ndarray]):
+        flat = np.concatenate(sets)
+        order = np.argsort(flat)
+        flat, self.owner = flat[order], np.repeat(np.arange(len(sets)), [len(s) for s in sets])[order]
+        self.first = np.flatnonzero(np.concatenate([[True], flat[1:] != flat[:-1]]))
+        self.value, self.count, self.n = flat[self.first], np.diff(np.append(self.first, len(flat))), len(sets)
+
+    def shared(self, own: np.ndarray) -> np.ndarray:
+        """How many values each set shares with ``own``."""
+        at = np.minimum(np.searchsorted(self.value, own), len(self.value) - 1)
+        at = at[self.value[at] == own]
+        n = self.count[at]
+        lists = np.repeat(self.first[at] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+        return np.bincount(self.owner[lists], minlength=self.n)
+
+
+class _Row:
+    """The same sets one after the other, for few questions."""
+
+    def __init__(self, sets: list[np.ndarray]):
+        self.flat, self.ends = np.concatenate(sets), np.cumsum([0, *map(len, sets)])
+
+    def shared(self, own: np.ndarray) -> np.ndarray:
+        at = np.searchsorted(own, self.flat)
+        at[at == len(own)] = 0
+        hits = np.concatenate([[0], np.cumsum(own[at] == self.flat)])
+        return np.diff(hits[self.ends])
+
+
+#: Members that ask in a block from which on its shingles are sorted into lists.
+MANY = 16
+
+
+def block_links(block: _Block, sets: Callable[[int], np.ndarray], percent: int) -> list[tuple[int, int]]:
+    """The links of a block that join what was apart, by the exact size of every intersection."""
+    held = [sets(i) for i in block.there]
+    size, trees, out = np.array([len(s) for s in held], np.int64), _Trees(), []
+    if not size.sum():
+        return out
+    lists = (_Lists if len(block.asking) >= MANY else _Row)(held)
+    for q in block.asking:
+        open_, own = block.apart(q), sets(q)
+        if not open_.any() or not len(own):
+            continue
+        both = lists.shared(own)
+        for d in np.flatnonzero(open_ & (both > 0) & (100 * both >= percent * (len(own) + size - both))):
+            other = block.there[d]
+            if trees.join(int(block.comp[q]), int(block.comp[other])):
+                out.append((int(block.item[q]), int(block.item[other])))
+    return out
 
-    Contents travel with the members of a block, so pairs never become rows, and of the links found in a block only
-    those leave it that join what was apart. A task holds the contents of two times SET_BLOCK members.
-    """
+
+def _compared(rows: DataFrame, by: list[str], content: Callable[[str], np.ndarray], percent: int) -> DataFrame:
+    """rows: by (sorted: a block), role (0 asks, 1 answers), item, comp, asks, body. a, b: links between components, found block by block."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for g in grouped(batches, ["key", "qb", "db"]):
-            block, body, held, top = _Block(g, limit), g.column("body"), {}, {}
-            a, b = [], []
-
-            def find(n: int) -> int:
-                while top.setdefault(n, n) != n:
-                    n = top[n]
-                return n
-
-            for d in block.there:
-                rows, _ = block.near(d, block.asking)
-                # where both ask, the pair is compared once
-                rows = rows[~block.asks[d] | (block.item[rows] < block.item[d])]
-                own = content(body[d].as_py()) if len(rows) else None
-                for q in rows:
-                    x, y = find(block.comp[q]), find(block.comp[d])
-                    if x == y:
-                        continue
-                    if q not in held:
-                        held[q] = content(body[q].as_py())
-                    if similar(held[q], own):
-                        top[max(x, y)] = min(x, y)
-                        a.append(block.item[q])
-                        b.append(block.item[d])
-            if a:
-                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
-
-    asked = mixed.join(cut.withColumn("cut", F.lit(True)), ["key", "item"], "left")
-    left = asked.join(cut.select("key").distinct(), "key", "left_semi").join(bodies, "item")
-    return _blocks(left, F.col("cut").isNotNull(), SET_BLOCK, ["body"]).mapInArrow(kernel, "a long, b long")
+        for g in whole_runs(batches, by):
+            whole, bodies, kept, out = _Block(g), g.column("body"), {}, []
+
+            def sets(i: int, kept: dict = kept, item: np.ndarray = whole.item, bodies: pa.Array = bodies) -> np.ndarray:
+                if item[i] not in kept:
+                    kept[item[i]] = content(bodies[int(i)].as_py())
+                return kept[item[i]]
+
+            cuts = [0, *(np.flatnonzero(changes(g, by)) + 1), g.num_rows]
+            for a, b in zip(cuts, cuts[1:]):
+                out += block_links(whole.part(a, b), sets, percent)
+            yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in out], pa.int64()) for i in (0, 1)], names=["a", "b"])
+
+    return rows.mapInArrow(kernel, "a long, b long")
+
+
+def _across(members: DataFrame, total: int, bodies: DataFrame, content: Callable[[str], np.ndarray], percent: int) -> DataFrame:
+    """a, b: links between the components of buckets that span several."""
+    rows = _spanning(members, total, SET_BLOCK, SET_BYTES).join(bodies.select("item", "body"), "item")
+    return _compared(_blocked(rows, ["body"]), ["key", "qb", "db"], content, percent)
+
+
+def changes(batch: pa.RecordBatch, by: list[str]) -> np.ndarray:
+    """Whether each row but the first differs from the one before in ``by``."""
+    out = np.zeros(max(0, batch.num_rows - 1), bool)
+    for c in by:
+        v = batch.column(c).to_numpy(zero_copy_only=False)
+        out |= v[1:] != v[:-1]
+    return out
+
+
+def whole_runs(batches: Iterator[pa.RecordBatch], by: list[str], rows: int = 4096) -> Iterator[pa.RecordBatch]:
+    """The same rows in batches of some ``rows`` that no run of equal ``by`` crosses."""
+    held: list[pa.RecordBatch] = []
+    n, need = 0, rows
+    for batch in batches:
+        held.append(batch)
+        n += batch.num_rows
+        if n < need:
+            continue
+        whole = pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+        ends = np.flatnonzero(changes(whole, by))
+        cut = int(ends[-1]) + 1 if len(ends) else 0
+        if cut:
+            yield whole.slice(0, cut)
+        held, n = [whole.slice(cut)], n - cut
+        need = max(rows, 2 * n)
+    if n:
+        yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
 
 
 def sliced(batch: pa.RecordBatch, by: list[str]) -> Iterator[pa.RecordBatch]:
     """Parts of a batch in which the columns ``by`` do not change."""
     if not batch.num_rows:
         return
-    changed = np.zeros(batch.num_rows - 1, bool)
-    for c in by:
-        v = batch.column(c).to_numpy(zero_copy_only=False)
-        changed |= v[1:] != v[:-1]
-    cuts = [0, *(np.flatnonzero(changed) + 1), batch.num_rows]
+    cuts = [0, *(np.flatnonzero(changes(batch, by)) + 1), batch.num_rows]
     for a, b in zip(cuts, cuts[1:]):
         yield batch.slice(a, b - a)
 
@@ -255,41 +357,43 @@ def grouped(batches: Iterator[pa.RecordBatch], by: list[str]) -> Iterator[pa.Rec
         yield from pa.Table.from_batches(held).combine_chunks().to_batches()
 
 
-def linked(reps: DataFrame, fetch: Callable[[DataFrame, bool], DataFrame], content: Callable, similar: Callable, limit: int, tag: str) -> DataFrame:
+def linked(found: Candidates, fetch: Callable[[DataFrame], DataFrame], content: Callable[[str], np.ndarray], percent: int, tag: str, signs: DataFrame | None = None, limit: int = 0) -> DataFrame:
     """node, comp of every item with a confirmed link.
 
-    reps (staged): item, keys array<long>, sketch array<long>, loc struct, an item once. fetch(locators, small) gives item, body.
+    fetch gives the bodies (item, body) of a table of items. content: body to its set, sorted numbers. signs: item, keys,
+    sketch; with them, only pairs whose sketches differ in ``limit`` bits or fewer are compared on full sets.
     """
-    members = reps.select("item", F.explode("keys").alias("key"))
-    buckets = members.groupBy("key").agg(F.min("item").alias("leader"), F.count("*").alias("n")).filter("n > 1")
-    shared = stage(members.join(buckets, "key"), f"{tag}-shared")
-    wanted = shared.select("item").distinct().join(reps.select("item", "loc"), "item")
-    wanted = stage(wanted, f"{tag}-wanted")
-    bodies = stage(fetch(wanted, wanted.count() <= BROADCAST_ITEMS), f"{tag}-bodies")
-    sketches = reps.select("item", "sketch")
-
-    pairs = shared.filter("item <> leader").select(F.col("leader").alias("a"), F.col("item").alias("b")).distinct()
-    near = pairs.join(sketches.select(F.col("item").alias("b"), F.col("sketch").alias("sb")), "b").join(sketches.select(F.col("item").alias("a"), F.col("sketch").alias("sa")), "a")
-    tested = stage(near.filter(differing(F.col("sa"), F.col("sb")) <= limit).select("a", "b"), f"{tag}-pairs")
-    edges = stage(_confirm(tested, bodies, content, similar), f"{tag}-links")
+    pairs = found.pairs
+    wanted = stage(pairs.select(F.col("a").alias("item")).union(pairs.select("b")).distinct(), f"{tag}-wanted")
+    bodies = stage(fetch(wanted), f"{tag}-bodies")
+    if bodies.count() > wanted.count():
+        # rows that repeat an id and its text
+        old, bodies = bodies, stage(bodies.dropDuplicates(["item"]), f"{tag}-bodies")
+        unstage(old)
+    unstage(wanted)
+    if signs is not None:
+        of = lambda c, s: signs.select(F.col("item").alias(c), F.col("sketch").alias(s))
+        near = pairs.join(of("b", "sb"), "b").join(of("a", "sa"), "a")
+        pairs = stage(near.filter(differing(F.col("sa"), F.col("sb")) <= limit).select("a", "b", "n"), f"{tag}-tested")
+    edges = stage(_confirmed(pairs, bodies, content, percent), f"{tag}-links")
+    unstage(found.pairs, pairs)
     comp = stage(components(edges, tag), f"{tag}-components")
-    found = stage(_nearest(_mixed(shared, comp, reps), limit), f"{tag}-across")
-    if not found.limit(1).count():
-        unstage(shared, wanted, bodies)
-        return comp
-    new = found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct().join(tested, ["a", "b"], "left_anti")
-    comp = _joined(comp, stage(_confirm(new, bodies, content, similar), f"{tag}-links"), tag)
-    cut = stage(found.filter("more").select("key", F.col("a").alias("item")).distinct(), f"{tag}-cut")
-    if cut.limit(1).count():
-        comp = _joined(comp, stage(_rest(_mixed(shared, comp, reps), cut, bodies, content, similar, limit), f"{tag}-links"), tag)
-    unstage(shared, wanted, bodies)
-    return comp
-
-
-def _joined(comp: DataFrame, links: DataFrame, tag: str) -> DataFrame:
-    """``comp`` with more links; the old table goes."""
+    unstage(edges)
+
+    sizes = bodies.select("item", F.length("body").cast("long").alias("size"))
+    named = stage(sizes.join(comp.withColumnRenamed("node", "item"), "item", "left").select("item", "size", F.coalesce("comp", "item").alias("comp")), f"{tag}-named")
+    members = stage(found.shared.join(named, "item").select("key", "item", "comp", "size"), f"{tag}-members")
+    total, whole = members.count(), members
+    unstage(named, *found.staged)
+    if signs is not None:
+        some = stage(_flagged(members, total, signs, limit), f"{tag}-flagged")
+        members = stage(members.join(some, ["key", "item"], "left_semi"), f"{tag}-members")
+        unstage(some)
+    links = stage(_across(members, total, bodies, content, percent), f"{tag}-across")
+    unstage(bodies, whole, members)
     if not links.limit(1).count():
+        unstage(links)
         return comp
-    new = stage(components(comp.select(F.col("node").alias("a"), F.col("comp").alias("b")).union(links.select("a", "b")), tag), f"{tag}-components")
-    unstage(comp)
+    new = stage(components(comp.select(F.col("node").alias("a"), F.col("comp").alias("b")).union(links), tag), f"{tag}-components")
+    unstage(comp, links)
     return new

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import sys
 import types
 import uuid
@@ -24,8 +25,10 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share; a default only where none is configured."""
+    """The folder all executors share. A session whose executors are one process may leave it unset; a cluster must name it."""
     configured = spark.conf.get("spark.checkpoint.dir", None)
+    if not configured and not re.match(r"local(\[|$)", spark.conf.get("spark.master", "")):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
     return (configured or "/tmp/checkpoints").rstrip("/")
 
 
@@ -33,14 +36,17 @@ def shared_dir(spark: SparkSession) -> str:
 CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
-def stage(df: DataFrame, tag: str) -> DataFrame:
-    """Write ``df`` as Parquet in the shared folder and read it back: cuts lineage, survives lost executors."""
+def stage(df: DataFrame, tag: str, random: bool = False) -> DataFrame:
+    """Write ``df`` as Parquet in the shared folder and read it back: cuts lineage, survives lost executors.
+
+    random: mostly hashes, which neither a compressor nor a dictionary makes smaller.
+    """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/staged/{tag}-{uuid.uuid4().hex}"
     before = spark.conf.get(CLEANUP, None)
     try:
         spark.conf.set(CLEANUP, "true")
-        df.write.option("compression", "zstd").parquet(path)
+        df.write.options(**({"compression": "lz4_raw", "parquet.enable.dictionary": "false"} if random else {"compression": "zstd"})).parquet(path)
     finally:
         spark.conf.unset(CLEANUP) if before is None else spark.conf.set(CLEANUP, before)
     back = spark.read.schema(df.schema).parquet(path)
@@ -67,6 +73,16 @@ def text_of(col: Column | str) -> Column:
     return F.coalesce(col, F.lit(""))
 
 
+def whole_row(df: DataFrame) -> Column:
+    """All columns of ``df`` as one, so that no name of theirs meets a name of ours."""
+    return F.struct(*(F.col("`" + c.replace("`", "``") + "`") for c in df.columns)).alias("row")
+
+
+def address(id_col: str, text_col: str) -> Column:
+    """Where a text stands: its document's id and its hash. Null ids equal each other in it, as fields of a struct do."""
+    return F.struct(F.col(id_col).cast("long").alias("id"), F.xxhash64(text_of(text_col)).alias("h"))
+
+
 def fold_ascii(col: Column | str) -> Column:
     """Lower-case A-Z and nothing else. All-ASCII texts take the fast path of lower()."""
     t = text_of(col)

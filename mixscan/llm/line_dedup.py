@@ -1,14 +1,14 @@
 """Fuzzy line deduplication: MinHash over character shingles, banding, exact Jaccard, one line of each component stays.
 
-Lines are compared with A-Z lower-cased and outer white space gone, over 8-byte shingles of their UTF-8 form, at a
-Jaccard similarity of 0.8 or more. Twelve bands of three samples miss a pair of similarity 0.8 with a probability
-of 2e-4, one of 0.85 with 1e-5. Of each component the line of the smallest (document id, text hash, line number)
-stays.
+Lines are compared with A-Z lower-cased and outer ASCII white space gone, over their shingles of eight characters
+(code points), at a Jaccard similarity of 0.8 or more. Sixteen bands of four samples miss a pair of similarity 0.8
+with a probability of 2e-4, one of 0.85 with 1e-5. Of each component the line of the smallest (document id, text
+hash, line number) stays.
 
 Defined results: blank lines always stay; null and empty texts have no other lines and become empty; a line shorter
 than a shingle is one shingle; rows that repeat id and text count as one document and keep the same lines; a null id
 comes before all others; an empty table gives no rows; documents whose lines all go stay, with an empty text; other
-columns pass through.
+columns pass through, whatever their names.
 """
 
 from __future__ import annotations
@@ -17,143 +17,190 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from mixscan.llm import clusters, sketches
-from mixscan.llm.common import stage, text_of, unstage
+from mixscan.llm.common import address, stage, text_of, unstage, whole_row
 
-BANDS, ROWS, BITS, SHINGLE = 12, 3, 128, 8
+BANDS, ROWS, SHINGLE = 16, 4, 8
+#: Bands that are exchanged together.
+WAVE = 8
 PERCENT = 80
 #: A line with more shingles is signed alone.
 LONG = 4096
+#: Lines that a task remembers, so as to sign a repeated one once.
+REMEMBER = 1 << 17
 
 
 def normal(line: str) -> bytes:
     return line.encode().lower().strip()
 
 
+def narrow(own: bytes) -> bytes | None:
+    """A normalised line with a byte for each character, if all are below 256."""
+    if own.isascii():
+        return own
+    try:
+        return own.decode().encode("latin-1")
+    except UnicodeEncodeError:
+        return None
+
+
 def windows(data: bytes) -> np.ndarray:
-    """All 8-byte windows as 64-bit numbers; shorter data is padded to one window."""
+    """All windows of eight bytes as 64-bit numbers; shorter data is padded to one window."""
     data = data.ljust(SHINGLE, b"\0")
-    out = np.empty(len(data) - SHINGLE + 1, np.uint64)
-    for i in range(min(SHINGLE, len(out))):
-        out[i::SHINGLE] = np.frombuffer(data, np.uint64, (len(data) - i) // SHINGLE, i)
-    return out
+    return np.ndarray(len(data) - SHINGLE + 1, "<u8", data, strides=(1,)).copy()
+
+
+def wide_windows(own: bytes) -> np.ndarray:
+    """The same of a line with other characters: windows without any equal those of ``windows``, the others are hashes."""
+    codes = np.frombuffer(own.decode().ljust(SHINGLE, "\0").encode("utf-32-le"), np.uint32).astype(np.uint64)
+    n = len(codes) - SHINGLE + 1
+    packed, hashed, other = np.zeros(n, np.uint64), np.full(n, SHINGLE, np.uint64), np.zeros(n, bool)
+    for i in range(SHINGLE):
+        c = codes[i : i + n]
+        packed |= c << np.uint64(8 * i)
+        hashed = sketches.mixed(hashed * sketches._B + c)
+        other |= c > 255
+    return np.where(other, hashed, packed)
+
+
+def line_shingles(line: str) -> np.ndarray:
+    own = normal(line)
+    data = narrow(own)
+    return sketches.distinct(wide_windows(own) if data is None else windows(data))
 
 
-def line_signatures(lines: list[bytes], factors: np.ndarray, offsets: np.ndarray) -> np.ndarray:
-    """MinHash signatures; lines of like length are signed together."""
+def line_signatures(lines: list[bytes], factors: np.ndarray) -> np.ndarray:
+    """MinHash signatures of normalised lines; lines of like length are signed together."""
     sig = np.empty((len(lines), len(factors)), np.uint32)
-    order = sorted(range(len(lines)), key=lambda i: len(lines[i]))
+    small = [narrow(x) for x in lines]
+    alone = lambda w: sketches.signature(sketches.folded(w), factors)
+    for i, x in enumerate(small):
+        if x is None:
+            sig[i] = alone(wide_windows(lines[i]))
+    order = sorted((i for i, x in enumerate(small) if x is not None), key=lambda i: len(small[i]))
     at = 0
     while at < len(order):
-        size = max(1, len(lines[order[at]]) - SHINGLE + 1)
+        size = max(1, len(small[order[at]]) - SHINGLE + 1)
         end, cells = at, 0
         while end < len(order) and end - at < 512:
-            more = max(1, len(lines[order[end]]) - SHINGLE + 1)
+            more = max(1, len(small[order[end]]) - SHINGLE + 1)
             if end > at and (more > LONG or more > size + max(8, size // 8) or more * (end - at + 1) > 1 << 16):
                 break
             cells, end = more, end + 1
         chosen = order[at:end]
         if cells > LONG:
-            sig[chosen[0]] = sketches.signature((sketches.mixed(windows(lines[chosen[0]])) >> np.uint64(32)).astype(np.uint32), factors, offsets)
+            sig[chosen[0]] = alone(windows(small[chosen[0]]))
         else:
-            wide = np.frombuffer(b"".join([lines[i].ljust(cells + SHINGLE - 1, b"\0") for i in chosen]), np.uint8).reshape(len(chosen), -1)
-            grid = np.zeros((len(chosen), cells), np.uint64)
-            for i in range(SHINGLE):
-                grid |= wide[:, i : i + cells].astype(np.uint64) << np.uint64(8 * i)
-            real = np.maximum(1, np.array([len(lines[i]) for i in chosen]) - SHINGLE + 1)
-            grid = np.where(np.arange(cells)[None, :] < real[:, None], grid, grid[:, :1])
-            x = np.ascontiguousarray((sketches.mixed(grid) >> np.uint64(32)).astype(np.uint32).T)
+            width = cells + SHINGLE - 1
+            wide = np.frombuffer(b"".join([small[i].ljust(width, b"\0") for i in chosen]), np.uint8)
+            # eight bytes from every byte on: a view in which neighbours overlap
+            grid = np.ndarray((len(chosen), cells), "<u8", wide, strides=(width, 1))
+            real = np.maximum(1, np.array([len(small[i]) for i in chosen]) - SHINGLE + 1)
+            x = sketches.folded(grid)
+            x = np.ascontiguousarray(np.where(np.arange(cells)[None, :] < real[:, None], x, x[:, :1]).T)
             held = np.empty_like(x)
             for k in range(len(factors)):
                 np.multiply(x, factors[k], out=held)
-                held += offsets[k]
                 sig[chosen, k] = held.min(axis=0)
         at = end
     return sig
 
 
+WAVES = [f"keys{i}" for i in range(BANDS // WAVE)]
+
+
 def signed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """id, h (hash of the text), line, item (hash of the normalised line), keys, sketch: the lines that are not blank."""
-    schema = pa.schema([("id", pa.int64()), ("h", pa.int64()), ("line", pa.int32()), ("item", pa.int64()), ("keys", pa.list_(pa.int64())), ("sketch", pa.list_(pa.int64()))])
+    """at (id and hash of the text), line, item (hash of the normalised line) and band keys: the lines that are not blank.
+
+    A line that a task has signed before has no keys.
+    """
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
 
-        factors, offsets = sketches.multipliers(BANDS * ROWS, 2)
+        factors = sketches.multipliers(BANDS * ROWS, 2)
+        seen: set[int] = set()
         for whole in batches:
-            for at in range(0, whole.num_rows, 512):
-                part = whole.slice(at, 512)
-                doc, number, lines = [], [], []
-                for d, text in enumerate(part.column(2)):
-                    for i, line in enumerate(text.as_py().split("\n")):
-                        if own := normal(line):
+            for start in range(0, whole.num_rows, 2048):
+                part = whole.slice(start, 2048)
+                doc, number, items, fresh, new = [], [], [], [], []
+                for d, text in enumerate(part.column(2).to_pylist()):
+                    for i, line in enumerate(text.encode().lower().split(b"\n")):
+                        if own := line.strip():
+                            item = xxhash.xxh3_64_intdigest(own)
                             doc.append(d)
                             number.append(i)
-                            lines.append(own)
-                if not lines:
+                            items.append(item)
+                            fresh.append(item not in seen)
+                            if fresh[-1]:
+                                seen.add(item)
+                                new.append(own)
+                if len(seen) > REMEMBER:
+                    seen.clear()
+                if not items:
                     continue
-                sig = line_signatures(lines, factors, offsets)
-                keys, odd = sketches.band_keys(sig, ROWS), sketches.odd_sketches(sig, BITS)
-                items = np.array([xxhash.xxh3_64_intdigest(x) for x in lines], np.uint64).view(np.int64)
-                flat = lambda m: pa.ListArray.from_arrays(pa.array(np.arange(len(m) + 1, dtype=np.int32) * m.shape[1]), pa.array(m.ravel()))
+                keys = sketches.band_keys(line_signatures(new, factors), ROWS) if new else np.empty((0, BANDS), np.int64)
+                ends = np.concatenate([[0], np.cumsum(np.array(fresh) * WAVE)]).astype(np.int32)
+                bands = [pa.ListArray.from_arrays(pa.array(ends), pa.array(np.ascontiguousarray(keys[:, w * WAVE : (w + 1) * WAVE]).ravel())) for w in range(len(WAVES))]
                 who = pa.array(doc)
-                yield pa.RecordBatch.from_arrays([part.column(0).take(who), part.column(1).take(who), pa.array(number, pa.int32()), pa.array(items), flat(keys), flat(odd)], schema=schema)
+                yield pa.RecordBatch.from_arrays([part.column(0).take(who), part.column(1).take(who), pa.array(number, pa.int32()), pa.array(np.array(items, np.uint64).view(np.int64)), *bands], names=["id", "h", "line", "item", *WAVES])
 
-    text = text_of(text_col)
-    narrow = docs.select(F.col(id_col).cast("long").alias("id"), F.xxhash64(text).alias("h"), text.alias("text"))
-    return narrow.mapInArrow(kernel, "id long, h long, line int, item long, keys array<long>, sketch array<long>")
-
-
-def line_shingles(line: str) -> np.ndarray:
-    return np.unique(windows(normal(line)))
+    rows = docs.select(address(id_col, text_col).alias("at"), text_of(text_col).alias("text")).select("at.id", "at.h", "text")
+    found = rows.mapInArrow(kernel, "id long, h long, line int, item long, " + ", ".join(f"{w} array<long>" for w in WAVES))
+    return found.select(F.struct("id", "h").alias("at"), "line", "item", *WAVES)
 
 
 def dropped_lines(docs: DataFrame, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """k (id, -1 for null), h, gone array<int>: the numbers of the lines that go, of the documents that lose any."""
-    signed = stage(signed_lines(docs, id_col, text_col), "lines-signed")
-    loc = F.struct(F.coalesce("id", F.lit(-1)).alias("k"), "h", "line").alias("loc")
-    first = signed.select("item", loc, F.struct("keys", "sketch").alias("sign"))
-    reps = first.groupBy("item").agg(F.min("loc").alias("loc"), F.min_by("sign", "loc").alias("sign"), F.count("*").alias("n"))
-    reps = stage(reps.select("item", "loc", "n", "sign.keys", "sign.sketch"), "lines-items")
-    rows = stage(signed.select("item", loc), "lines-places")
+    """at, gone array<int>: the numbers of the lines that go, of the documents that lose any."""
+    signed = stage(signed_lines(docs, id_col, text_col), "lines-signed", random=True)
+    places = stage(signed.select("item", F.struct("at", "line").alias("loc")), "lines-places")
+    found = clusters.candidates(signed, WAVES, "lines")
     unstage(signed)
-    total, copies = rows.count(), reps.select("item", "loc", "n")
-
-    def fetch(wanted: DataFrame, small: bool) -> DataFrame:
-        asked = wanted.groupBy(F.col("loc.k").alias("k"), F.col("loc.h").alias("h")).agg(F.collect_list(F.struct("item", F.col("loc.line").alias("line"))).alias("asked"))
-        text = text_of(text_col)
-        texts = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(-1)).alias("k"), F.xxhash64(text).alias("h"), text.alias("body"))
-        met = texts.join(F.broadcast(asked) if small else asked, ["k", "h"]).select(F.split("body", "\n").alias("lines"), F.explode("asked").alias("a"))
-        return met.select("a.item", F.element_at("lines", F.col("a.line") + 1).alias("body"))
-
-    def similar(a: np.ndarray, b: np.ndarray) -> bool:
-        both = len(np.intersect1d(a, b, assume_unique=True))
-        return 100 * both >= percent * (len(a) + len(b) - both)
-
-    comp = clusters.linked(reps, fetch, line_shingles, similar, clusters.sketch_limit(percent / 100, BANDS * ROWS, BITS), "lines")
-    named = copies.join(comp.withColumnRenamed("node", "item"), "item", "left")
-    least = named.filter("comp is not null").groupBy("comp").agg(F.min("loc").alias("least"))
+    reps = stage(places.groupBy("item").agg(F.min("loc").alias("loc"), F.count("*").alias("n")), "lines-items")
+    total = places.count()
+
+    def fetch(wanted: DataFrame) -> DataFrame:
+        asked = reps.join(wanted, "item", "left_semi").groupBy(F.col("loc.at").alias("at")).agg(F.collect_list(F.struct("item", "loc.line")).alias("asked"))
+        # hashed, so that the texts need no sorting; split before the join, so that each is split once
+        texts = docs.select(address(id_col, text_col).alias("at"), F.split(text_of(text_col), "\n").alias("lines"))
+        met = texts.join(asked.hint("shuffle_hash"), "at")
+        return met.select(F.explode(F.transform("asked", lambda a: F.struct(a["item"].alias("item"), F.get("lines", a["line"]).alias("body")))).alias("a")).select("a.*")
+
+    comp = clusters.linked(found, fetch, line_shingles, percent, "lines")
+    named = stage(reps.join(comp.withColumnRenamed("node", "item"), "item", "left").filter("n > 1 or comp is not null"), "lines-named")
+    unstage(reps, comp)
+    least = named.filter("comp is not null").groupBy("comp").agg(F.min("loc").alias("least"), F.count("*").alias("n"))
     # items that occur once and link with nothing stay
-    table = named.filter("n > 1 or comp is not null").join(least, "comp", "left").select("item", "n", F.coalesce("least", "loc").alias("least"))
-    met = clusters.join_counted(rows, table, "item", total).filter("least is not null and loc <> least")
-    return met.groupBy(F.col("loc.k").alias("k"), F.col("loc.h").alias("h")).agg(F.collect_set("loc.line").alias("gone"))
+    alone = named.filter("comp is null").select("item", "n", F.col("loc").alias("least"))
+    joined = clusters.join_counted(named.filter("comp is not null").select("item", F.col("n").alias("rows"), "comp"), least, "comp", named.count(), "inner")
+    table = stage(joined.select("item", F.col("rows").alias("n"), "least").unionByName(alone), "lines-kept")
+    met = clusters.join_counted(places, table, "item", total, "inner").filter("loc <> least")
+    gone = stage(met.groupBy("loc.at").agg(F.collect_set("loc.line").alias("gone")), "lines-gone")
+    unstage(places, named, table)
+    return gone
+
+
+def _met(docs: DataFrame, carried: list[Column], percent: int, id_col: str, text_col: str) -> DataFrame:
+    """carried, text, lines_in and lines_gone."""
+    gone = dropped_lines(docs, percent, id_col, text_col)
+    rows = docs.select(*carried, address(id_col, text_col).alias("at"), text_of(text_col).alias("text"))
+    # hashed, so that the texts need no sorting
+    met = rows.join(gone.hint("shuffle_hash"), "at", "left").withColumn("lines", F.split("text", "\n"))
+    kept = F.array_except(F.sequence(F.lit(0), F.size("lines") - 1), "gone")
+    text = F.when(F.col("gone").isNull(), F.col("text")).otherwise(F.array_join(F.transform(kept, lambda i: F.get("lines", i)), "\n"))
+    return met.withColumns({"lines_in": F.size("lines").cast("long"), "lines_gone": F.coalesce(F.size("gone"), F.lit(0)).cast("long")}).withColumn("text", text)
 
 
 def dedup_lines(docs: DataFrame, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` with the kept lines as text, plus lines_in and lines_gone."""
-    gone = stage(dropped_lines(docs, percent, id_col, text_col), "lines-gone")
-    keyed = docs.withColumn("_k", F.coalesce(F.col(id_col).cast("long"), F.lit(-1))).withColumn("_h", F.xxhash64(text_of(text_col)))
-    met = keyed.join(gone.select(F.col("k").alias("_k"), F.col("h").alias("_h"), F.col("gone").alias("_gone")), ["_k", "_h"], "left")
-    lines = F.split(text_of(text_col), "\n")
-    kept = F.array_join(F.filter(lines, lambda x, i: ~F.array_contains("_gone", i.cast("int"))), "\n")
-    text = F.when(F.col("_gone").isNull(), text_of(text_col)).otherwise(kept)
-    n = F.size(lines).cast("long")
-    return met.withColumns({text_col: text, "lines_in": n, "lines_gone": F.coalesce(F.size("_gone"), F.lit(0)).cast("long")}).select(*docs.columns, "lines_in", "lines_gone")
+    """``docs`` with the kept lines as text."""
+    met = _met(docs, [whole_row(docs)], percent, id_col, text_col)
+    return met.select(F.col("row").withField("`" + text_col + "`", F.col("text")).alias("row")).select("row.*")
 
 
 def line_digests(docs: DataFrame) -> DataFrame:
     """doc_id, lines_in, lines_gone, n_chars and text_sha256 of what is left."""
-    return dedup_lines(docs).select("doc_id", "lines_in", "lines_gone", F.length("text").cast("long").alias("n_chars"), F.sha2("text", 256).alias("text_sha256"))
+    met = _met(docs, [F.col("doc_id").alias("own")], PERCENT, "doc_id", "text")
+    return met.select(F.col("own").alias("doc_id"), "lines_in", "lines_gone", F.length("text").cast("long").alias("n_chars"), F.sha2("text", 256).alias("text_sha256"))

@@ -7,7 +7,8 @@ miss a pair of similarity 0.8 with a probability of about 1e-7.
 
 Defined results: null and empty texts and texts without words have an empty set and link with nothing; fewer words
 than a shingle form one shingle; equal sets are one item, whatever their number; a null id never is a component's
-id unless all are null; repeated rows get equal results; an empty table gives no rows; other columns are ignored.
+id unless all of its ids are null, and then all its rows stay; repeated rows get
+equal results; an empty table gives no rows; other columns are ignored, or pass through whatever their names.
 64-bit hashes stand for shingles and sets: two of n different sets share one with a probability of n * n / 2 ** 65.
 """
 
@@ -21,9 +22,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from mixscan.llm import clusters, sketches
-from mixscan.llm.common import stage, text_of, unstage
+from mixscan.llm.common import address, stage, text_of, unstage, whole_row
 
 BANDS, ROWS, BITS = 40, 5, 1024
+#: Bands that are exchanged together.
+WAVE = 20
+WAVES = [f"keys{i}" for i in range(BANDS // WAVE)]
 
 
 def shingle_set(text: str, words_each: int) -> np.ndarray:
@@ -38,17 +42,17 @@ def shingle_set(text: str, words_each: int) -> np.ndarray:
     acc = np.full(len(h) - each + 1, each, np.uint64)
     for i in range(each):
         acc = sketches.mixed(acc * sketches._B + h[i : len(h) - each + 1 + i])
-    return np.unique(acc)
+    return sketches.distinct(acc)
 
 
 def signed(docs: DataFrame, words_each: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """id, h (hash of the text), n_shingles, item (hash of the set, null if empty), keys, sketch."""
-    schema = pa.schema([("id", pa.int64()), ("h", pa.int64()), ("n_shingles", pa.int64()), ("item", pa.int64()), ("keys", pa.list_(pa.int64())), ("sketch", pa.list_(pa.int64()))])
+    """id, h (hash of the text), n_shingles, item (hash of the set, null if empty), band keys, sketch."""
+    names = ["id", "h", "n_shingles", "item", *WAVES, "sketch"]
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import xxhash
 
-        factors, offsets = sketches.multipliers(BANDS * ROWS)
+        factors = sketches.multipliers(BANDS * ROWS)
         for whole in batches:
             for at in range(0, whole.num_rows, 1024):
                 part = whole.slice(at, 1024)
@@ -57,60 +61,62 @@ def signed(docs: DataFrame, words_each: int, id_col: str = "doc_id", text_col: s
                     s = shingle_set(t.as_py(), words_each)
                     n.append(len(s))
                     items.append(np.uint64(xxhash.xxh3_64_intdigest(s.tobytes())).view(np.int64) if len(s) else None)
-                    rows.append(sketches.signature((s >> np.uint64(32)).astype(np.uint32), factors, offsets))
+                    rows.append(sketches.signature((s >> np.uint64(32)).astype(np.uint32), factors))
                 sig = np.array(rows)
                 keys, odd = sketches.band_keys(sig, ROWS), sketches.odd_sketches(sig, BITS)
                 flat = lambda m: pa.ListArray.from_arrays(pa.array(np.arange(len(m) + 1, dtype=np.int32) * m.shape[1]), pa.array(m.ravel()))
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(n, pa.int64()), pa.array(items, pa.int64()), flat(keys), flat(odd)], schema=schema)
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(n, pa.int64()), pa.array(items, pa.int64()), *(flat(keys[:, w * WAVE : (w + 1) * WAVE]) for w in range(len(WAVES))), flat(odd)], names=names)
 
     text = text_of(text_col)
     narrow = docs.select(F.col(id_col).cast("long").alias("id"), F.xxhash64(text).alias("h"), text.alias("text"))
-    return narrow.mapInArrow(kernel, "id long, h long, n_shingles long, item long, keys array<long>, sketch array<long>")
+    bands = ", ".join(f"{w} array<long>" for w in WAVES)
+    return narrow.mapInArrow(kernel, f"id long, h long, n_shingles long, item long, {bands}, sketch array<long>")
 
 
 def near_groups(docs: DataFrame, words_each: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """id, h, n_shingles, component_id (smallest id reachable), kept: a row per row of ``docs``."""
-    rows = stage(signed(docs, words_each, id_col, text_col), "near-signed")
-    total = rows.count()
+    """id, h (hash of the text), n_shingles, component_id (smallest id reachable), kept: a row per row of ``docs``."""
+    rows = stage(signed(docs, words_each, id_col, text_col).withColumn("loc", F.struct("id", "h")), "near-signed", random=True)
     own = rows.filter("item is not null")
-    copies = stage(own.groupBy("item").agg(F.min(F.struct("id", "h")).alias("loc"), F.min("id").alias("low"), F.count("*").alias("n")), "near-copies")
-    first = own.select("item", F.struct("id", "h").alias("loc"), "keys", "sketch").join(copies.select("item", "loc"), ["item", "loc"], "left_semi")
-    # a null id makes the semi-join miss: such items are taken from any row
-    lost = own.filter("id is null").select("item", F.struct("id", "h").alias("loc"), "keys", "sketch")
-    reps = stage(first.unionByName(lost).dropDuplicates(["item"]), "near-items")
-
-    def fetch(wanted: DataFrame, small: bool) -> DataFrame:
-        key = F.coalesce(F.col("loc.id"), F.lit(-1))
-        asked = wanted.select("item", key.alias("k"), F.col("loc.h").alias("h"))
-        text = text_of(text_col)
-        texts = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(-1)).alias("k"), F.xxhash64(text).alias("h"), text.alias("body"))
-        return texts.join(F.broadcast(asked) if small else asked, ["k", "h"]).select("item", "body")
-
-    def content(text: str) -> np.ndarray:
-        return shingle_set(text, words_each)
-
-    def similar(a: np.ndarray, b: np.ndarray) -> bool:
-        both = len(np.intersect1d(a, b, assume_unique=True))
-        return 100 * both >= percent * (len(a) + len(b) - both)
-
-    comp = clusters.linked(reps, fetch, content, similar, clusters.sketch_limit(percent / 100, BANDS * ROWS, BITS), "near")
-    named = copies.join(comp.withColumnRenamed("node", "item"), "item", "left").select("item", "n", "low", F.coalesce("comp", "item").alias("comp"), F.col("comp").isNotNull().alias("links"))
-    least = named.filter("links").groupBy("comp").agg(F.min("low").alias("least"))
-    table = named.join(least, "comp", "left").select("item", "n", F.coalesce("least", "low").alias("least"))
-    found = clusters.join_counted(rows.select("id", "h", "n_shingles", "item"), table, "item", total)
-    component = F.when(F.col("item").isNull(), F.col("id")).otherwise(F.col("least"))
-    out = found.select("id", "h", "n_shingles", component.alias("component_id")).withColumn("kept", F.col("id").eqNullSafe(F.col("component_id")))
+    copies = stage(own.groupBy("item").agg(F.min("loc").alias("loc"), F.min("id").alias("low"), F.count("*").alias("n")), "near-copies")
+    reps = stage(own.select("item", "loc", *WAVES, "sketch").join(copies.select("item", "loc"), ["item", "loc"], "left_semi").drop("loc"), "near-items", random=True)
+    if reps.count() > copies.count():
+        # where id and text repeat, rows are equal
+        old, reps = reps, stage(reps.dropDuplicates(["item"]), "near-items")
+        unstage(old)
+    places = stage(rows.select("loc", "n_shingles", "item"), "near-places")
+    unstage(rows)
+    found = clusters.candidates(reps, WAVES, "near")
+
+    def fetch(wanted: DataFrame) -> DataFrame:
+        asked = copies.select("item", "loc").join(wanted, "item", "left_semi")
+        small = wanted.count() <= clusters.BROADCAST_ITEMS
+        texts = docs.select(address(id_col, text_col).alias("loc"), text_of(text_col).alias("body"))
+        return texts.join(F.broadcast(asked) if small else asked, "loc").select("item", "body")
+
+    signs = reps.select("item", F.concat(*WAVES).alias("keys"), "sketch")
+    comp = clusters.linked(found, fetch, lambda text: shingle_set(text, words_each), percent, "near", signs, clusters.sketch_limit(percent / 100, BANDS * ROWS, BITS))
     unstage(reps)
-    return out.withColumnRenamed("id", id_col)
+    named = stage(copies.join(comp.withColumnRenamed("node", "item"), "item", "left").select("item", "n", "low", "comp"), "near-named")
+    unstage(copies, comp)
+    least = named.filter("comp is not null").groupBy("comp").agg(F.min("low").alias("least"), F.count("*").alias("n"))
+    joined = clusters.join_counted(named.filter("comp is not null").select("item", F.col("n").alias("rows"), "comp"), least, "comp", named.count(), "inner")
+    alone = named.filter("comp is null").select("item", "n", F.col("low").alias("least"))
+    table = stage(joined.select("item", F.col("rows").alias("n"), "least").unionByName(alone), "near-least")
+    unstage(named)
+    met = clusters.join_counted(places, table, "item", places.count())
+    component = F.when(F.col("item").isNull(), F.col("loc.id")).otherwise(F.col("least"))
+    out = met.select("loc.id", "loc.h", "n_shingles", component.alias("component_id"))
+    return out.withColumn("kept", F.col("id").eqNullSafe(F.col("component_id"))).withColumnRenamed("id", id_col)
 
 
 def group_digests(docs: DataFrame) -> DataFrame:
     return near_groups(docs, words_each=4).select("doc_id", "n_shingles", "component_id", "kept")
 
 
-def keep_one_of_each(docs: DataFrame, words_each: int = 5, percent: int = 80) -> DataFrame:
-    """The rows of ``docs`` that stay: of each group the one with the smallest id."""
-    gone = stage(near_groups(docs, words_each, percent).filter("not kept").select(F.coalesce("doc_id", F.lit(-1)).alias("_k"), F.col("h").alias("_h")).distinct(), "near-gone")
-    keyed = docs.withColumn("_k", F.coalesce(F.col("doc_id").cast("long"), F.lit(-1))).withColumn("_h", F.xxhash64(text_of("text")))
+def keep_one_of_each(docs: DataFrame, words_each: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The rows of ``docs`` that stay: of each group those with the smallest id."""
+    groups = near_groups(docs, words_each, percent, id_col, text_col)
+    gone = stage(groups.filter("not kept").select(F.struct(F.col(id_col).alias("id"), "h").alias("at")).distinct(), "near-gone")
     small = gone.count() <= clusters.BROADCAST_ITEMS
-    return keyed.join(F.broadcast(gone) if small else gone, ["_k", "_h"], "left_anti").select(*docs.columns)
+    rows = docs.select(whole_row(docs), address(id_col, text_col).alias("at"))
+    return rows.join(F.broadcast(gone) if small else gone, "at", "left_anti").select("row.*")

@@ -14,19 +14,31 @@ def mixed(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> U64(32))
 
 
-def multipliers(samples: int, seed: int = 1) -> tuple[np.ndarray, np.ndarray]:
-    """Odd factors and offsets of the samples' permutations of 32-bit numbers."""
-    r = np.random.default_rng(seed)
-    return r.integers(0, 1 << 32, samples, np.uint32) | np.uint32(1), r.integers(0, 1 << 32, samples, np.uint32)
+def multipliers(samples: int, seed: int = 1) -> np.ndarray:
+    """Odd factors: each permutes the 32-bit numbers. The numbers are hashes, so no offset is needed; tests measure the recall."""
+    return np.random.default_rng(seed).integers(0, 1 << 32, samples, np.uint32) | np.uint32(1)
 
 
-def signature(hashes: np.ndarray, factors: np.ndarray, offsets: np.ndarray) -> np.ndarray:
+def folded(x: np.ndarray) -> np.ndarray:
+    """32-bit hashes of 64-bit numbers."""
+    y = x * _A
+    y ^= y >> U64(32)
+    y *= _B
+    y >>= U64(32)
+    return y.astype(np.uint32)
+
+
+def distinct(x: np.ndarray) -> np.ndarray:
+    """Sorted distinct numbers. Sorting beats numpy's own function, which hashes."""
+    x = np.sort(x)
+    return x[np.concatenate([[True], x[1:] != x[:-1]])] if len(x) else x
+
+
+def signature(hashes: np.ndarray, factors: np.ndarray) -> np.ndarray:
     """The samples' minima over 32-bit hashes of one set."""
     best = np.full(len(factors), 0xFFFFFFFF, np.uint32)
     for at in range(0, len(hashes), 512):
-        part = hashes[None, at : at + 512] * factors[:, None]
-        part += offsets[:, None]
-        np.minimum(best, part.min(axis=1), out=best)
+        np.minimum(best, (hashes[None, at : at + 512] * factors[:, None]).min(axis=1), out=best)
     return best
 
 

@@ -14,7 +14,13 @@ from tokenizers import Tokenizer
 
 from mixscan.llm import clusters, exact_dedup, license_scan, line_dedup, near_dedup, packing, pii, piece_codec, quality, reshard, vector_links
 
-SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, item long, h long, key long, n long, _k long, rank long, size long"
+#: Columns whose names the operators use themselves; every row has its own values in them.
+CLASHING = "item h key n _k rank size row at gone part loc comp lines_in lines_gone tails expected_grade scored c0 base masked t id body line word bits shard slot old".split()
+SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, " + ", ".join(f"{c} long" for c in CLASHING)
+
+
+def extras(k):
+    return tuple(100 * k + j for j in range(len(CLASHING)))
 
 
 def make_docs():
@@ -40,7 +46,17 @@ DOCS = make_docs()
 
 @pytest.fixture(scope="module")
 def docs(spark):
-    return spark.createDataFrame([(i, t, "en", None if (i or 0) % 5 == 0 else f"s{(i or 0) % 3}", 0, 1, 2, 3, 4, 5, 6, 7) for i, t in DOCS], SCHEMA).repartition(3).cache()
+    return spark.createDataFrame([(i, t, "en", None if (i or 0) % 5 == 0 else f"s{(i or 0) % 3}", 0, *extras(k)) for k, (i, t) in enumerate(DOCS)], SCHEMA).repartition(3).cache()
+
+
+def numbered(rows):
+    """Each row's number in DOCS, by its extra columns; these must have passed through unchanged."""
+    out = []
+    for r in rows:
+        k = r["item"] // 100
+        assert tuple(r[c] for c in CLASHING) == extras(k) and r["doc_id"] == DOCS[k][0]
+        out.append(k)
+    return out
 
 
 @pytest.fixture(scope="module")
@@ -137,45 +153,139 @@ def linked_docs(words_each):
     return sets, g
 
 
-def test_near_dedup(docs, none):
-    sets, g = linked_docs(4)
+def component_ids(words_each):
+    sets, g = linked_docs(words_each)
     members = defaultdict(list)
     for k in range(len(DOCS)):
         members[g.find(k)].append(DOCS[k][0])
-    want = Counter()
-    for k, (i, _) in enumerate(DOCS):
-        ids = [m for m in members[g.find(k)] if m is not None]
-        want[(i, len(sets[k]), min(ids, default=None) if sets[k] else i)] += 1
-    got = Counter((r["doc_id"], r["n_shingles"], r["component_id"]) for r in near_dedup.group_digests(docs).collect())
-    assert got == want
-    kept = near_dedup.keep_one_of_each(docs, 4).collect()
-    assert sum(20 <= (r["doc_id"] or 0) < 40 for r in kept) == 1
-    assert set(kept[0].asDict()) == set(docs.columns)
+    ids = [[m for m in members[g.find(k)] if m is not None] for k in range(len(DOCS))]
+    return sets, [min(ids[k], default=None) if sets[k] else i for k, (i, _) in enumerate(DOCS)]
+
+
+def test_near_dedup(docs, none):
+    sets, low = component_ids(4)
+    want = Counter((i, len(sets[k]), low[k], i == low[k]) for k, (i, _) in enumerate(DOCS))
+    assert Counter(tuple(r) for r in near_dedup.group_digests(docs).collect()) == want
     assert near_dedup.group_digests(none).count() == 0
 
 
-def test_line_dedup(docs, none):
-    rows = line_dedup.dedup_lines(docs.filter("doc_id is not null").dropDuplicates(["doc_id"])).collect()
-    texts = {i: t or "" for i, t in reversed(DOCS) if i is not None}
-    lines = [(i, k, line_dedup.normal(u)) for i in sorted(texts) for k, u in enumerate(texts[i].split("\n")) if line_dedup.normal(u)]
-    sets = [set(line_dedup.windows(u).tolist()) for *_, u in lines]
+def test_one_document_of_each_group_stays(docs, none):
+    _, low = component_ids(5)
+    kept = near_dedup.keep_one_of_each(docs)
+    assert kept.columns == docs.columns
+    assert sorted(numbered(kept.collect())) == [k for k, (i, _) in enumerate(DOCS) if i == low[k]]
+    assert near_dedup.keep_one_of_each(none).count() == 0
+
+
+ASCII_SPACE = " \t\n\r\x0b\x0c"
+
+
+def eights(line):
+    """The set of a line's shingles of eight characters, by slicing."""
+    line = line.strip(ASCII_SPACE)
+    line = "".join(c.lower() if "A" <= c <= "Z" else c for c in line)
+    return {line[i : i + 8] for i in range(max(1, len(line) - 7))} if line else set()
+
+
+def lines_left(rows):
+    """rows: id, text. Each row's text without the lines that go, and their number, by comparing all pairs of lines."""
+    keys = sorted({(i is not None, i or 0, t or "") for i, t in rows})
+    lines = [(key, n, eights(u)) for key in keys for n, u in enumerate(key[2].split("\n")) if eights(u)]
     g = Groups()
     for a in range(len(lines)):
         for b in range(a):
-            both = len(sets[a] & sets[b])
-            if 100 * both >= 80 * (len(sets[a]) + len(sets[b]) - both):
+            both = len(lines[a][2] & lines[b][2])
+            if 100 * both >= 80 * (len(lines[a][2]) + len(lines[b][2]) - both):
                 g.link(a, b)
     gone = defaultdict(set)
-    for k, (i, n, _) in enumerate(lines):
+    for k, (key, n, _) in enumerate(lines):
         if g.find(k) != k:
-            gone[i].add(n)
-    assert sum(map(len, gone.values())) > 40
-    for r in rows:
-        want = "\n".join(u for k, u in enumerate(texts[r["doc_id"]].split("\n")) if k not in gone[r["doc_id"]])
-        assert (r["text"], r["lines_gone"]) == (want, len(gone[r["doc_id"]]))
+            gone[key].add(n)
+    out = []
+    for i, t in rows:
+        own = gone[(i is not None, i or 0, t or "")]
+        out.append(("\n".join(u for n, u in enumerate((t or "").split("\n")) if n not in own), len(own)))
+    return out
+
+
+def test_line_dedup(docs, none):
+    want = lines_left(DOCS)
+    assert sum(n for _, n in want) > 40
+    got = line_dedup.dedup_lines(docs)
+    assert got.columns == docs.columns
+    rows = got.collect()
+    assert {k: r["text"] for k, r in zip(numbered(rows), rows)} == {k: t for k, (t, _) in enumerate(want)}
+    digests = Counter((r["doc_id"], r["lines_gone"], r["text_sha256"]) for r in line_dedup.line_digests(docs).collect())
+    assert digests == Counter((i, n, hashlib.sha256(t.encode()).hexdigest()) for (i, _), (t, n) in zip(DOCS, want))
     assert line_dedup.dedup_lines(none).count() == 0
 
 
+def test_lines_of_all_alphabets(spark):
+    rng = random.Random(9)
+    alphabet = ["a quick brown fox jumps over it", "über straße größe fließt", "ελληνικά γράμματα εδώ", "漢字かな交じり文を読む", "emoji 😀 in a line 😀 twice", "Ārzemju vēstule šodien"]
+    rows = []
+    for i in range(60):
+        base = " ".join(rng.choice(alphabet) for _ in range(4))
+        own = list(base * 2)
+        own[rng.randrange(len(own))] = rng.choice("xyzäš漢")
+        rows.append((None if i % 17 == 0 else i % 40, f"{base * 2}\n{''.join(own)}\n short {i}\nß"))
+    got = line_dedup.line_digests(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)).collect()
+    sha = lambda t: hashlib.sha256(t.encode()).hexdigest()
+    assert all(r["n_chars"] is not None for r in got)
+    # of null ids and repeated ids with different texts, the text hash decides, which brute force does not know: numbers of lines left agree
+    want = lines_left([r for r in rows if r[0] is not None and r[0] >= 20])
+    only = spark.createDataFrame([r for r in rows if r[0] is not None and r[0] >= 20], "doc_id long, text string")
+    assert Counter((r["doc_id"], r["text_sha256"]) for r in line_dedup.line_digests(only).collect()) == Counter((i, sha(t)) for (i, _), (t, _) in zip([r for r in rows if r[0] is not None and r[0] >= 20], want))
+    assert sum(r["lines_in"] - r["lines_gone"] for r in got) == sum(len((t or "").split("\n")) for _, t in rows) - sum(n for _, n in lines_left(rows))
+
+
+def test_many_near_lines(spark):
+    """A large group of lines about the threshold, over few rows a block, against all pairs."""
+    rng = random.Random(12)
+    base = [rng.choice("abcdefghij klmnop") for _ in range(120)]
+    rows = []
+    for i in range(220):
+        own = list(base)
+        for at in rng.sample(range(120), 2):
+            own[at] = rng.choice("xyz")
+        rows.append((i, "".join(own)))
+    want = lines_left(rows)
+    assert 1 < sum(n == 0 for _, n in want) < 200
+    before = clusters.SET_BLOCK
+    clusters.SET_BLOCK = 16
+    try:
+        got = line_dedup.line_digests(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)).collect()
+    finally:
+        clusters.SET_BLOCK = before
+    assert {r["doc_id"]: r["lines_gone"] for r in got} == {i: n for (i, _), (_, n) in zip(rows, want)}
+
+
+def test_recall_of_the_bands(spark):
+    """Pairs just above 0.8, alone in their component: nearly all are found."""
+    rng = random.Random(13)
+    docs, lines, n_docs, n_lines = [], [], 0, 0
+    for i in range(300):
+        words = [f"w{rng.randrange(10**6)}" for _ in range(120)]
+        other = list(words)
+        other[60] = "changed"
+        other[rng.choice([20, 90])] = "also"
+        docs += [(2 * i, " ".join(words)), (2 * i + 1, " ".join(other))]
+        a, b = (near_dedup.shingle_set(t, 5) for _, t in docs[-2:])
+        both = len(np.intersect1d(a, b))
+        n_docs += 100 * both >= 80 * (len(a) + len(b) - both)
+        line = "".join(rng.choice("abcdefghijklmnopqrstuvwxyz ") for _ in range(165))
+        near = line[:70] + "#" + line[71:]
+        near = near[:130] + "#" + near[131:]
+        lines += [(2 * i, line), (2 * i + 1, near)]
+        x, y = eights(line), eights(near)
+        n_lines += 100 * len(x & y) >= 80 * len(x | y)
+    assert n_docs > 250 and n_lines > 250
+    found = near_dedup.near_groups(spark.createDataFrame(docs, "doc_id long, text string")).filter("doc_id <> component_id").count()
+    assert found >= 0.999 * n_docs
+    gone = line_dedup.line_digests(spark.createDataFrame(lines, "doc_id long, text string")).filter("lines_gone > 0").count()
+    assert gone >= 0.99 * n_lines
+
+
 PATTERNS = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
 
 
