@@ -25,7 +25,7 @@ def select_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of lines that repeat closely one stays; documents stay, with the lines that are left."""
-    return _counted(line_dedup.dedup_lines(docs).select(*docs.columns))
+    return _counted(line_dedup.dedup_lines(docs))
 
 
 def dedup_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
