@@ -7,12 +7,12 @@ an entity may reveal it: over the distinct texts of the corpus, with N texts, c(
 the term, and c(e, t) both, the share of the entity's information that the term discloses is
 log(c(e, t) N / (c(e) c(t))) / log(N / c(e)), 1 if the term occurs with that entity only. A term that shares at least
 SUPPORT different texts with an entity is removed where the share reaches REMOVE, generalised where it reaches
-GENERALISE, wherever it stands in the texts that hold the entity. Terms are only counted over all texts for pairs
-that pass the support, by a join with these pairs' terms.
+GENERALISE, wherever it stands in the texts that hold the entity. c(t) comes from one count of all texts' terms, which
+each task aggregates before its terms travel.
 
 Defined results: null and empty texts have no spans; equal texts count once in the statistics and get equal spans;
-repeated rows repeat; an empty table gives no rows; ties need no order, as sets decide; other columns pass through
-or are ignored.
+repeated rows repeat; null ids stay null; an empty table gives no rows; ties need no order, as sets decide; other
+columns pass through or are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from mixscan.llm import clusters
-from mixscan.llm.common import stage, text_of
+from mixscan.llm.common import address, stage, text_of, unstage, whole_row
 
 # The kinds, in their order, and their patterns.
 KINDS = ("email", "ip", "card", "phone")
@@ -43,7 +43,6 @@ IP = rf"^{_PART}(?:\.{_PART}){{3}}$"
 TERM = r"\p{L}{4,}"
 TAGS = {"email": "[EMAIL]", "ip": "[IP]", "card": "[CARD]", "phone": "[PHONE]", "term": "[TERM]", "gone": ""}
 
-PARTS = 16
 SUPPORT = 3
 REMOVE, GENERALISE = 0.9, 0.7
 #: Pairs, terms or documents that may be broadcast (tens of bytes each); more are joined by a shuffle.
@@ -131,19 +130,23 @@ def term_spans(masked: Column, gone: Column, part: Column) -> Column:
     return F.aggregate(steps, F.struct(F.lit(0).cast("long").alias("at"), none.alias("out")), take, lambda acc: acc["out"])
 
 
-def annotated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """id, h (hash of the text), base spans, their entities, and the masked text where there are any: everything that needs the text, in one scan."""
-    text = docs.select(F.col(id_col).cast("long").alias("id"), text_of(text_col).alias("t")).withColumn("h", F.xxhash64("t")).withColumn("base", base_spans(F.col("t")))
+def annotated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", whole: bool = False) -> DataFrame:
+    """id, h (hash of the text), base spans, their entities, and the masked text where there are any: everything that needs the patterns, in one scan.
+
+    whole: with the rows themselves (row), so that the patterns need not run again.
+    """
+    own = [whole_row(docs)] if whole else []
+    text = docs.select(*own, address(id_col, text_col).alias("at"), text_of(text_col).alias("t")).withColumn("base", base_spans(F.col("t")))
     plain = F.transform("base", lambda s: F.struct(s["kind"].alias("kind"), s["start"].alias("start"), s["end"].alias("end")))
-    return text.select("id", "h", plain.alias("base"), F.array_distinct(F.transform("base", _entity)).alias("entities"), F.when(F.size("base") > 0, _masked(F.col("t"))).alias("masked"))
+    return text.select(*(["row"] if whole else []), "at.id", "at.h", plain.alias("base"), F.array_distinct(F.transform("base", _entity)).alias("entities"), F.when(F.size("base") > 0, _masked(F.col("t"))).alias("masked"))
 
 
-def disclosing(noted: DataFrame, held: DataFrame, docs: DataFrame, text_col: str = "text", support: int = SUPPORT) -> DataFrame:
-    """entity, term, c_e, share: the pairs that disclose at least GENERALISE. held: h, entity."""
-    texts = noted.select("h").distinct().count()
+def disclosing(noted: DataFrame, held: DataFrame, texts: DataFrame, support: int = SUPPORT) -> DataFrame:
+    """entity, term, c_e, share: the pairs that disclose at least GENERALISE. held: h, entity; texts: h, t of every row."""
+    n = noted.select("h").distinct().count()
     # c(e, t) is c(e) at most, so rarer entities have no pair
-    entities = held.groupBy("entity").agg(F.count("*").alias("c_e")).filter((F.col("c_e") >= support) & (F.col("c_e") < texts))
-    kept = clusters.join_counted(held, entities.withColumn("n", F.col("c_e")), "entity", texts).filter("c_e is not null")
+    entities = held.groupBy("entity").agg(F.count("*").alias("c_e")).filter((F.col("c_e") >= support) & (F.col("c_e") < n))
+    kept = stage(clusters.join_counted(held, entities.withColumn("n", F.col("c_e")), "entity", n, "inner"), "pii-kept")
     words = noted.filter("masked is not null").groupBy("h").agg(F.first("masked").alias("masked")).select("h", _terms(F.col("masked")).alias("terms"))
     words = stage(words.join(kept.select("h").distinct(), "h", "left_semi"), "pii-words")
     met = kept.groupBy("h").agg(F.collect_list(F.struct("entity", "c_e")).alias("own")).join(words, "h")
@@ -151,42 +154,44 @@ def disclosing(noted: DataFrame, held: DataFrame, docs: DataFrame, text_col: str
     joint = pairs.groupBy("entity", "term", "c_e").agg(F.count("*").alias("c_et")).filter(F.col("c_et") >= support)
     # texts with the term and any of these entities are a part of c(t), so the share is this bound at most: common words fall out here
     near = words.select(F.explode("terms").alias("term")).groupBy("term").agg(F.count("*").alias("c_near"))
-    joint = joint.join(near, "term").filter(_share(texts, F.col("c_near")) >= GENERALISE)
+    joint = joint.join(near, "term").filter(_share(n, F.col("c_near")) >= GENERALISE)
     joint = stage(joint.select("entity", "term", "c_et", "c_e"), "pii-joint")
-    # counts over one part in PARTS of the texts bound the share from above again; only what is left is counted over all texts
-    part = _texts_with(joint, docs.filter(F.pmod(F.xxhash64(text_of(text_col)), F.lit(PARTS)) == 0), text_col)
-    joint = stage(joint.join(part, "term", "left").filter(_share(texts, F.coalesce("c_t", F.lit(1))) >= GENERALISE).drop("c_t"), "pii-joint")
-    counted = _texts_with(joint, docs, text_col)
-    share = _share(texts, F.col("c_t"))
-    return joint.join(counted, "term").select("entity", "term", "c_e", share.alias("share")).filter(F.col("share") >= GENERALISE)
+    found = stage(joint.join(text_counts(noted, texts), "term").select("entity", "term", "c_e", _share(n, F.col("c_t")).alias("share")).filter(F.col("share") >= GENERALISE), "pii-pairs")
+    unstage(kept, words, joint)
+    return found
 
 
-def _share(texts: int, c_t: Column) -> Column:
-    return F.log(F.col("c_et") * F.lit(float(texts)) / (F.col("c_e") * c_t)) / F.log(F.lit(float(texts)) / F.col("c_e"))
+def text_counts(noted: DataFrame, texts: DataFrame) -> DataFrame:
+    """term, c_t: the different texts that hold each term.
 
+    Terms are counted in each task before they travel. The rows of a text that occurs once are counted as they come;
+    those of the others are kept apart by the text's hash until each text has been counted once.
+    """
+    several = stage(noted.groupBy("h").agg(F.count("*").alias("n")).filter("n > 1").select("h", F.lit(True).alias("several")), "pii-several")
+    small = several.count() <= BROADCAST_ROWS
+    rows = texts.join(F.broadcast(several) if small else several, "h", "left")
+    words = rows.select(F.when(F.col("several"), F.col("h")).alias("own"), F.explode(_terms(_masked(F.col("t")))).alias("term"))
+    counted = words.groupBy("term", "own").agg(F.count("*").alias("n"))
+    return counted.groupBy("term").agg(F.sum(F.when(F.col("own").isNull(), F.col("n")).otherwise(F.lit(1))).alias("c_t"))
 
-def _texts_with(joint: DataFrame, docs: DataFrame, text_col: str) -> DataFrame:
-    """term, c_t: the different texts that hold each term of ``joint``."""
-    names = stage(joint.select("term").distinct(), "pii-terms")
-    small = names.count() <= BROADCAST_ROWS
-    text = text_of(text_col)
-    words = docs.select(F.xxhash64(text).alias("h"), F.explode(_terms(_masked(text))).alias("term"))
-    return words.join(F.broadcast(names) if small else names, "term").distinct().groupBy("term").agg(F.count("*").alias("c_t"))
+
+def _share(texts: int, c_t: Column) -> Column:
+    return F.log(F.col("c_et") * F.lit(float(texts)) / (F.col("c_e") * c_t)) / F.log(F.lit(float(texts)) / F.col("c_e"))
 
 
-def disclosed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", support: int = SUPPORT) -> tuple[DataFrame, DataFrame, int]:
-    """The staged scan; h, gone, part, n: the terms to remove and to generalise in the n documents of a text; and the number of documents."""
-    noted = stage(annotated(docs, id_col, text_col), "pii-noted")
+def disclosed(noted: DataFrame, texts: DataFrame, support: int = SUPPORT) -> DataFrame:
+    """h, gone, part, n: the terms to remove and to generalise in the n documents of a text. noted: staged; texts: h, t."""
     held = stage(noted.select("h", F.explode("entities").alias("entity")).distinct(), "pii-held")
-    pairs = stage(disclosing(noted, held, docs, text_col, support), "pii-pairs")
+    pairs = disclosing(noted, held, texts, support)
     some = lambda wanted: F.collect_set(F.when(wanted, F.col("term")))
     sets = pairs.groupBy("entity").agg(some(F.col("share") >= REMOVE).alias("gone"), some(F.col("share") < REMOVE).alias("part"), F.first("c_e").alias("n"))
-    total = noted.count()
-    met = clusters.join_counted(held, sets, "entity", total).filter("gone is not null")
+    met = clusters.join_counted(held, sets, "entity", noted.count(), "inner")
     flat = lambda c: F.array_distinct(F.flatten(F.collect_list(c))).alias(c)
     wanted = met.groupBy("h").agg(flat("gone"), flat("part"))
     copies = noted.filter("masked is not null").groupBy("h").agg(F.count("*").alias("n"))
-    return noted, stage(wanted.join(copies, "h"), "pii-wanted"), total
+    out = stage(wanted.join(copies, "h"), "pii-wanted")
+    unstage(held, pairs)
+    return out
 
 
 def _joined(spans: Column) -> Column:
@@ -194,8 +199,9 @@ def _joined(spans: Column) -> Column:
 
 
 def span_digests(docs: DataFrame, support: int = SUPPORT) -> DataFrame:
-    noted, wanted, total = disclosed(docs, support=support)
-    met = clusters.join_counted(noted.select("id", "h", "base", "masked"), wanted, "h", total)
+    noted = stage(annotated(docs), "pii-noted")
+    wanted = disclosed(noted, docs.select(F.xxhash64(text_of("text")).alias("h"), text_of("text").alias("t")), support)
+    met = clusters.join_counted(noted.select("id", "h", "base", "masked"), wanted, "h", noted.count())
     met = met.withColumn("more", F.when(F.col("gone").isNotNull(), term_spans(F.col("masked"), F.col("gone"), F.col("part"))))
     count = lambda kind: F.size(F.filter("base", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
     every = F.when(F.col("more").isNull(), F.col("base")).otherwise(F.concat("base", F.sort_array("more")))
@@ -219,14 +225,12 @@ def rewritten(text: Column, spans: Column) -> Column:
 
 def sanitise(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", support: int = SUPPORT) -> DataFrame:
     """``docs`` with personal data and disclosing terms replaced in the text."""
-    _, wanted, total = disclosed(docs, id_col, text_col, support)
-    wanted = wanted.select(F.col("h").alias("_h"), F.col("gone").alias("_gone"), F.col("part").alias("_part"), "n")
-    kept = {c: f"_own_{i}" for i, c in enumerate(docs.columns)}
-    keyed = docs.select(*(F.col(c).alias(k) for c, k in kept.items())).withColumn("_t", text_of(kept[text_col])).withColumn("_h", F.xxhash64("_t"))
-    met = clusters.join_counted(keyed, wanted, "_h", total)
-    more = F.when(F.col("_gone").isNotNull(), term_spans(_masked(F.col("_t")), F.col("_gone"), F.col("_part")))
-    plain = F.transform(base_spans(F.col("_t")), lambda s: F.struct(s["kind"].alias("kind"), s["start"].alias("start"), s["end"].alias("end")))
-    met = met.withColumn("_more", more).withColumn("_all", F.when(F.col("_more").isNull(), plain).otherwise(F.concat(plain, "_more")))
-    free, text = rewritten(F.col("_t"), F.col("_all"))
-    met = met.withColumn("_free", free).withColumn(kept[text_col], F.when(F.size("_free") == 0, F.col("_t")).otherwise(text))
-    return met.select(*(F.col(k).alias(c) for c, k in kept.items()))
+    noted = stage(annotated(docs, id_col, text_col, whole=True), "pii-noted")
+    text = text_of(F.col("row").getField(text_col))
+    wanted = disclosed(noted, noted.select("h", text.alias("t")), support)
+    met = clusters.join_counted(noted.select("row", "h", "base", "masked"), wanted, "h", noted.count())
+    more = F.when(F.col("gone").isNotNull(), term_spans(F.col("masked"), F.col("gone"), F.col("part")))
+    met = met.select("row", text.alias("t"), "base", more.alias("more")).withColumn("every", F.when(F.col("more").isNull(), F.col("base")).otherwise(F.concat("base", "more")))
+    free, clean = rewritten(F.col("t"), F.col("every"))
+    met = met.withColumn("_free", free).withColumn("clean", F.when(F.size("_free") == 0, F.col("t")).otherwise(clean))
+    return met.select(F.col("row").withField("`" + text_col + "`", F.col("clean")).alias("row")).select("row.*")
