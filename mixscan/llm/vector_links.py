@@ -5,9 +5,10 @@ list of near neighbours; rounds of NN-descent then compare the neighbours (forwa
 another. A list full of links is saturated: its item may have more. The links found make components. A link that no
 list holds joins two saturated items, so the saturated members of different components are compared as well, in
 pieces whose centres are near enough for a link (a bound, not a guess), and linked components become one. Components
-with a saturated member are then enlarged by comparing their members block by block, which completes their lists as
-counts and never writes pairs out. An audit compares a fixed sample of items with all others; below RECALL the
-search goes on with further codes, and warns if they do not suffice.
+with a saturated member are then enlarged piece by piece: of two pieces whose centres and radii show that all their
+vectors link, or none, only counts are taken, and the others are compared; pairs are never written out. An audit
+compares one item in a hundred (AUDIT_MOST at most) with all others; below RECALL the search goes on with further
+codes, and fails if they do not suffice.
 
 Defined results: null, zero and non-finite vectors and vectors with nulls have no links; vectors of different
 lengths never link; equal vectors link with each other; a null id is a component's id only if all its ids are null;
@@ -16,8 +17,8 @@ an empty table gives no rows; other columns, labels among them, are ignored.
 
 from __future__ import annotations
 
-import warnings
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -32,15 +33,20 @@ COSINE = 0.9
 FLOOR = 0.6
 LIST = 16
 TABLES, CODE_BITS, CHUNK_ROWS = 16, 24, 256
+#: Tables of codes, or copies of the vectors, that one exchange holds.
+WAVE = 2
 ROUNDS = 3
-AUDIT, RECALL, EXTENSIONS = 200, 0.999, 4
+AUDIT_EVERY, AUDIT_MOST, RECALL, EXTENSIONS = 100, 4096, 0.999, 6
 BLOCK = 1024
 
 
+def _unit(m: np.ndarray) -> np.ndarray:
+    return m / np.sqrt((m * m).sum(axis=1))[:, None]
+
+
 def _matrix(column: pa.ListArray) -> np.ndarray:
     """Unit rows in double precision; all of one length."""
-    m = column.flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(len(column), -1)
-    return m / np.sqrt((m * m).sum(axis=1))[:, None]
+    return _unit(column.flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(len(column), -1))
 
 
 PAIRS = "item long, other long, sim double"
@@ -105,11 +111,21 @@ def best_lists(pairs: DataFrame, most: int = LIST) -> DataFrame:
     return once.withColumn("place", F.row_number().over(by)).filter(F.col("place") <= most).drop("place")
 
 
-def descended(lists: DataFrame, items: DataFrame) -> DataFrame:
-    """One round: the neighbours of each item, both ways, compared with one another."""
-    around = best_lists(lists.union(lists.select("other", "item", "sim")), 2 * LIST)
+def started(items: DataFrame, tables: range, lists: DataFrame | None) -> DataFrame:
+    """First lists from codes, WAVE tables at a time, so that no exchange holds more than WAVE copies of the vectors."""
+    for at in range(tables.start, tables.stop, WAVE):
+        found = first_lists(items, range(at, min(at + WAVE, tables.stop)))
+        old, lists = lists, stage(best_lists(found if lists is None else lists.union(found)), "vectors-lists")
+        if old is not None:
+            unstage(old)
+    return lists
+
+
+def descended(lists: DataFrame, items: DataFrame, total: int) -> DataFrame:
+    """One round: the neighbours of each item, both ways, compared with one another; items in as many slices as keep an exchange at some WAVE copies of the vectors."""
+    around = stage(best_lists(lists.union(lists.select("other", "item", "sim")), 2 * LIST).select("item", "other"), "vectors-around")
     vectors = items.select(F.col("item").alias("other"), "dims", "vec")
-    rows = around.select("item", "other").join(vectors, "other").select("item", "other", "dims", "vec").repartition("item").sortWithinPartitions("item")
+    slices = max(1, -(-around.count() // (WAVE * max(1, total))))
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         a, b, s = [], [], []
@@ -123,33 +139,58 @@ def descended(lists: DataFrame, items: DataFrame) -> DataFrame:
                 a, b, s = [], [], []
         yield _pairs(a, b, s)
 
-    return best_lists(lists.union(rows.mapInArrow(kernel, PAIRS)))
+    found = []
+    for k in range(slices):
+        own = around.filter(F.pmod(F.xxhash64("item", F.lit(5)), F.lit(slices)) == k)
+        rows = own.join(vectors, "other").select("item", "other", "dims", "vec").repartition("item").sortWithinPartitions("item")
+        found.append(stage(rows.mapInArrow(kernel, PAIRS).groupBy("item", "other").agg(F.max("sim").alias("sim")), "vectors-met"))
+    out = stage(best_lists(reduce(DataFrame.union, [lists, *found])), "vectors-lists")
+    unstage(around, *found)
+    return out
 
 
 def scanned(members: DataFrame) -> DataFrame:
-    """members: comp, size, item, n, vec. item, others: the vectors that link with it inside its component, block by block."""
-    parts = F.ceil(F.col("size") / F.lit(BLOCK)).cast("int")
-    cut = members.withColumn("parts", parts).withColumn("own", F.pmod(F.xxhash64("item"), F.col("parts")).cast("int"))
-    every = F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("far")
-    asks = cut.select("comp", F.col("own").alias("qb"), every, "item", "n", "vec").select("comp", "qb", F.col("far").alias("db"), F.lit(0).alias("role"), "item", "n", "vec")
-    data = cut.select("comp", every, F.col("own").alias("db"), "item", "n", "vec").select("comp", F.col("far").alias("qb"), "db", F.lit(1).alias("role"), "item", "n", "vec")
-    group = ["comp", "qb", "db"]
-    rows = asks.union(data).repartition(*group).sortWithinPartitions(*group)
+    """members: comp, item, dims, n, vec of whole components. item, others: the vectors that link with it inside its component.
+
+    Members are cut into pieces with a centre and a radius. Of two pieces that lie closely enough, all pairs link and
+    are counted without being looked at; of two that lie too far apart none does; only the rest is compared, each two
+    pieces once. Pairs of vectors are never written out.
+    """
+    parts = members.groupBy("comp").agg(F.ceil(F.count("*") / F.lit(BLOCK)).cast("int").alias("parts"))
+    cut = members.join(parts, "comp").withColumn("piece", F.xxhash64("comp", F.pmod(F.xxhash64("item"), F.col("parts")))).drop("parts")
+    cut = stage(cut, "vectors-cut")
+    found = stage(pieces(cut), "vectors-pieces")
+    pairs = stage(near_pieces(found, "comp"), "vectors-near")
+    weights = found.select(F.col("piece").alias("q"), "weight")
+    both = pairs.filter("sure").select("p", "q").union(pairs.filter("sure and p <> q").select("q", "p"))
+    whole = both.join(weights, "q").groupBy(F.col("p").alias("piece")).agg(F.sum("weight").alias("whole"), F.max(F.col("p") == F.col("q")).alias("own"))
+    sure = cut.select("item", "n", "piece").join(whole, "piece").select("item", (F.col("whole") - F.when(F.col("own"), F.col("n")).otherwise(F.lit(0))).alias("others"))
+    open_ = pairs.filter("not sure").select("p", "q")
+    asks = open_.join(cut, open_["p"] == cut["piece"]).select("p", "q", F.lit(0).alias("role"), "item", "n", "vec")
+    data = open_.filter("p <> q").join(cut, F.col("q") == cut["piece"]).select("p", "q", F.lit(1).alias("role"), "item", "n", "vec")
+    rows = asks.union(data).repartition("p", "q").sortWithinPartitions("p", "q")
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for g in clusters.grouped(batches, group):
+        for g in clusters.grouped(batches, ["p", "q"]):
             role, item, n = (g.column(c).to_numpy() for c in ("role", "item", "n"))
             m = _matrix(g.column("vec"))
-            q, d = role == 0, role == 1
-            near = (m[q] @ m[d].T >= COSINE) & (item[q][:, None] != item[d][None, :])
-            yield pa.RecordBatch.from_arrays([pa.array(item[q]), pa.array(near @ n[d])], names=["item", "others"])
+            q, d = np.flatnonzero(role == 0), np.flatnonzero(role == 1)
+            if not len(d):
+                near = m @ m.T >= COSINE
+                np.fill_diagonal(near, False)
+                yield pa.RecordBatch.from_arrays([pa.array(item), pa.array(near @ n)], names=["item", "others"])
+            else:
+                near = m[q] @ m[d].T >= COSINE
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([item[q], item[d]])), pa.array(np.concatenate([near @ n[d], n[q] @ near]))], names=["item", "others"])
 
-    return rows.mapInArrow(kernel, "item long, others long").groupBy("item").agg(F.sum("others").alias("others"))
+    out = stage(sure.union(rows.mapInArrow(kernel, "item long, others long")).groupBy("item").agg(F.sum("others").alias("others")), "vectors-scanned")
+    unstage(cut, found, pairs)
+    return out
 
 
 def pieces(members: DataFrame) -> DataFrame:
-    """members: comp, item, dims, vec, piece. piece, comp, dims, centre, radius: the mean direction of a piece and its widest angle to it."""
-    rows = members.select("piece", "comp", "dims", "vec").repartition("piece").sortWithinPartitions("piece")
+    """members: comp, item, dims, n, vec, piece. piece, comp, dims, weight (vectors), centre, radius: the mean direction of a piece and its widest angle to it."""
+    rows = members.select("piece", "comp", "dims", "n", "vec").repartition("piece").sortWithinPartitions("piece")
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for g in clusters.grouped(batches, ["piece"]):
@@ -158,34 +199,46 @@ def pieces(members: DataFrame) -> DataFrame:
             size = np.sqrt(mean @ mean)
             centre = mean / size if size > 1e-9 else m[0]
             radius = float(np.arccos(np.clip(m @ centre, -1, 1)).max())
-            yield pa.RecordBatch.from_arrays([*(g.column(c).slice(0, 1) for c in ("piece", "comp", "dims")), pa.array([centre.tolist()], pa.list_(pa.float64())), pa.array([radius])], names=["piece", "comp", "dims", "centre", "radius"])
+            weight = int(g.column("n").to_numpy().sum())
+            yield pa.RecordBatch.from_arrays([*(g.column(c).slice(0, 1) for c in ("piece", "comp", "dims")), pa.array([weight]), pa.array([centre.tolist()], pa.list_(pa.float64())), pa.array([radius])], names=["piece", "comp", "dims", "weight", "centre", "radius"])
 
-    return rows.mapInArrow(kernel, "piece long, comp long, dims int, centre array<double>, radius double")
+    return rows.mapInArrow(kernel, "piece long, comp long, dims int, weight long, centre array<double>, radius double")
 
 
-def near_pieces(found: DataFrame) -> DataFrame:
-    """p, q: the pieces of different components that can hold a link, by their centres and radii."""
-    sizes = found.groupBy("dims").agg(F.ceil(F.count("*") / F.lit(BLOCK)).cast("int").alias("parts"))
-    cut = found.join(F.broadcast(sizes), "dims").withColumn("own", F.pmod(F.xxhash64("piece"), F.col("parts")).cast("int"))
+#: What rounding may add to an angle.
+SLACK = 1e-6
+
+
+def near_pieces(found: DataFrame, within: str = "dims") -> DataFrame:
+    """p, q, sure: pieces that can hold a link, by their centres and radii, and whether all of their vectors link.
+
+    within "dims": pieces of different components; within "comp": pieces of the same one, a piece with itself included.
+    """
+    sizes = found.groupBy(within).agg(F.ceil(F.count("*") / F.lit(BLOCK)).cast("int").alias("parts"))
+    cut = found.join(sizes, within).withColumn("own", F.pmod(F.xxhash64("piece"), F.col("parts")).cast("int"))
     held = ["piece", "comp", "centre", "radius"]
-    asks = cut.select("dims", F.col("own").alias("qb"), F.explode(F.sequence(F.col("own"), F.col("parts") - 1)).alias("db"), F.lit(0).alias("role"), *held)
-    data = cut.select("dims", F.explode(F.sequence(F.lit(0), F.col("own"))).alias("qb"), F.col("own").alias("db"), F.lit(1).alias("role"), *held)
-    group = ["dims", "qb", "db"]
+    asks = cut.select(F.col(within).alias("of"), F.col("own").alias("qb"), F.explode(F.sequence(F.col("own"), F.col("parts") - 1)).alias("db"), F.lit(0).alias("role"), *held)
+    data = cut.select(F.col(within).alias("of"), F.explode(F.sequence(F.lit(0), F.col("own"))).alias("qb"), F.col("own").alias("db"), F.lit(1).alias("role"), *held)
+    group = ["of", "qb", "db"]
     rows = asks.union(data).repartition(*group).sortWithinPartitions(*group)
+    same = within == "comp"
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for g in clusters.grouped(batches, group):
             role, piece, comp, radius = (g.column(c).to_numpy() for c in ("role", "piece", "comp", "radius"))
             m = _matrix(g.column("centre"))
             q, d = np.flatnonzero(role == 0), np.flatnonzero(role == 1)
-            reach = radius[q][:, None] + radius[d][None, :] + np.arccos(COSINE) + 1e-6
-            near = (np.arccos(np.clip(m[q] @ m[d].T, -1, 1)) <= reach) & (comp[q][:, None] != comp[d][None, :])
+            between, reach = np.arccos(np.clip(m[q] @ m[d].T, -1, 1)), radius[q][:, None] + radius[d][None, :]
+            near = between - reach <= np.arccos(COSINE) + SLACK
+            sure = between + reach <= np.arccos(COSINE) - SLACK
+            if not same:
+                near &= comp[q][:, None] != comp[d][None, :]
             if g.column("qb")[0].as_py() == g.column("db")[0].as_py():
-                near &= piece[q][:, None] < piece[d][None, :]
+                near &= piece[q][:, None] <= piece[d][None, :] if same else piece[q][:, None] < piece[d][None, :]
             x, y = np.nonzero(near)
-            yield pa.RecordBatch.from_arrays([pa.array(piece[q[x]]), pa.array(piece[d[y]])], names=["p", "q"])
+            yield pa.RecordBatch.from_arrays([pa.array(piece[q[x]]), pa.array(piece[d[y]]), pa.array(sure[x, y])], names=["p", "q", "sure"])
 
-    return rows.mapInArrow(kernel, "p long, q long")
+    return rows.mapInArrow(kernel, "p long, q long, sure boolean")
 
 
 def bridges(comp: DataFrame, saturated: DataFrame, items: DataFrame) -> DataFrame:
@@ -193,7 +246,7 @@ def bridges(comp: DataFrame, saturated: DataFrame, items: DataFrame) -> DataFram
     full = comp.join(saturated.select(F.col("item").alias("node")), "node", "left_semi")
     parts = full.groupBy("comp").agg(F.ceil(F.count("*") / F.lit(BLOCK)).cast("int").alias("parts"))
     cut = full.join(parts, "comp").select(F.col("node").alias("item"), "comp", F.xxhash64("comp", F.pmod(F.xxhash64("node"), F.col("parts"))).alias("piece"))
-    members = stage(cut.join(items.select("item", "dims", "vec"), "item"), "vectors-members")
+    members = stage(cut.join(items.select("item", "dims", "n", "vec"), "item"), "vectors-members")
     pairs = stage(near_pieces(stage(pieces(members), "vectors-pieces")), "vectors-near")
     asks = pairs.join(members, pairs["p"] == members["piece"]).select("p", "q", F.lit(0).alias("role"), "comp", "vec")
     data = pairs.join(members, pairs["q"] == members["piece"]).select("p", "q", F.lit(1).alias("role"), "comp", "vec")
@@ -218,21 +271,25 @@ def bridged(comp: DataFrame, saturated: DataFrame, items: DataFrame) -> DataFram
     return comp.join(met, "comp", "left").select("node", F.coalesce("top", "comp").alias("comp"))
 
 
-def audited(items: DataFrame, degrees: DataFrame, sample: int = AUDIT) -> float:
-    """Share of the sample's true links (by comparison with all items) that ``degrees`` (item, others) has."""
-    asked = items.orderBy(F.xxhash64("item", F.lit(3)), "item").limit(sample)
-    questions = [(r["item"], r["dims"], list(r["vec"])) for r in asked.collect()]
+def audited(items: DataFrame, degrees: DataFrame, total: int) -> float:
+    """Share of the sample's true links (by comparison with all items) that ``degrees`` (item, others) has.
+
+    The sample is one item in AUDIT_EVERY, or the AUDIT_MOST of the smallest hashes if these are fewer.
+    """
+    every = F.pmod(F.xxhash64("item", F.lit(3)), F.lit(AUDIT_EVERY)) == 0
+    # so few rows that one in AUDIT_EVERY may be none: all are compared
+    asked = items if total <= AUDIT_EVERY * 10 else items.filter(every)
+    asked = asked.orderBy(F.xxhash64("item", F.lit(4)), "item").limit(AUDIT_MOST)
+    asked = asked.select("item", "dims", "vec").collect()
+    questions = {d: (np.array([r["item"] for r in asked if r["dims"] == d]), _unit(np.array([list(r["vec"]) for r in asked if r["dims"] == d], np.float64))) for d in {r["dims"] for r in asked}}
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total: dict[int, int] = {}
         for batch in batches:
             for part in clusters.sliced(batch, ["dims"]):
-                own = [q for q in questions if q[1] == part.column("dims")[0].as_py()]
-                if not own:
+                ids, q = questions.get(part.column("dims")[0].as_py(), (None, None))
+                if ids is None:
                     continue
-                q = np.array([x[2] for x in own], np.float64)
-                q /= np.sqrt((q * q).sum(axis=1))[:, None]
-                ids = np.array([x[0] for x in own])
                 near = (q @ _matrix(part.column("vec")).T >= COSINE) & (ids[:, None] != part.column("item").to_numpy()[None, :])
                 for i, k in zip(ids.tolist(), (near @ part.column("n").to_numpy()).tolist()):
                     total[i] = total.get(i, 0) + k
@@ -244,13 +301,12 @@ def audited(items: DataFrame, degrees: DataFrame, sample: int = AUDIT) -> float:
 
 
 def search(items: DataFrame) -> tuple[DataFrame, DataFrame, float]:
-    """items (staged): item, dims, n, vec. Degrees (item, others), components (node, comp) and the audited recall."""
-    pairs, recall = None, 0.0
+    """items (staged): item, dims, n, vec. Degrees (item, others), components (node, comp) and the audited recall, which reaches RECALL."""
+    lists, recall, total = None, 0.0, items.count()
     for step in range(EXTENSIONS):
-        found = first_lists(items, range(step * TABLES, (step + 1) * TABLES))
-        lists = stage(best_lists(found if pairs is None else pairs.union(found)), "vectors-lists")
+        lists = started(items, range(step * TABLES, (step + 1) * TABLES), lists)
         for _ in range(ROUNDS):
-            old, lists = lists, stage(descended(lists, items), "vectors-lists")
+            old, lists = lists, descended(lists, items, total)
             saturated = lists.groupBy("item").agg(F.count("*").alias("k"), F.min("sim").alias("least")).filter((F.col("k") >= LIST) & (F.col("least") >= COSINE)).select("item")
             moved = lists.join(old, ["item", "other"], "left_anti").join(saturated, "item", "left_anti").count()
             unstage(old)
@@ -260,20 +316,17 @@ def search(items: DataFrame) -> tuple[DataFrame, DataFrame, float]:
         comp = stage(clusters.components(links.select(F.col("item").alias("a"), F.col("other").alias("b")), "vectors"), "vectors-components")
         saturated = stage(saturated, "vectors-saturated")
         comp = stage(bridged(comp, saturated, items), "vectors-components")
-        full = saturated.join(comp, saturated["item"] == comp["node"]).select("comp").distinct()
-        sizes = comp.groupBy("comp").agg(F.count("*").alias("size")).join(full, "comp")
-        members = comp.join(sizes, "comp").join(items.select(F.col("item").alias("node"), "item", "n", "vec"), "node").drop("node")
+        full = stage(saturated.join(comp, saturated["item"] == comp["node"]).select("comp").distinct(), "vectors-full")
+        members = comp.join(full, "comp", "left_semi").join(items.select(F.col("item").alias("node"), "item", "dims", "n", "vec"), "node").drop("node")
         ready = comp.join(full, "comp", "left_anti").select(F.col("node").alias("item"))
         both = links.select("item", "other").union(links.select("other", "item")).distinct().join(ready, "item", "left_semi")
         listed = both.join(items.select(F.col("item").alias("other"), "n"), "other").groupBy("item").agg(F.sum("n").alias("others"))
         degrees = stage(scanned(members).union(listed), "vectors-degrees")
-        recall = audited(items, degrees)
+        recall = audited(items, degrees, total)
         if recall >= RECALL:
-            break
-        pairs = lists
-    else:
-        warnings.warn(f"op6_vector_links: audited recall {recall:.4f} stays under {RECALL}; links are missing", stacklevel=2)
-    return degrees, comp, recall
+            unstage(lists, saturated, full)
+            return degrees, comp, recall
+    raise RuntimeError(f"the audited recall of links is {recall:.4f}, below {RECALL}: raise TABLES or EXTENSIONS")
 
 
 def linked_vectors(rows: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding") -> DataFrame:
