@@ -1,9 +1,11 @@
 """Exact deduplication behind a two-pass Bloom filter, with DataFrame operations only.
 
-Pass 1 sets two bits per row hash and keeps the bits that two or more rows hit; only 8-byte bit numbers,
-counted before the exchange, travel. Pass 2 tests every row against these bits: a row with a bit that nobody
-else hit has no equal and goes straight to the result. The others alone shuffle, by their full SHA-256.
-The filter's false positives cost an exchange of 40 bytes and never change the result.
+Pass 1 sets two bits of one 64-bit word per row hash and keeps the bits that two or more rows hit; only 8-byte bit
+numbers, counted before the exchange, travel. Words without such a bit are not stored, so the filter grows with the
+repeated rows and not with all. Pass 2 tests every row against it: a row with a bit that nobody else hit has no equal
+and goes straight to the result. The others alone shuffle, by their full SHA-256. The filter's false positives cost
+an exchange of 40 bytes and never change the result. A filter of more than BROADCAST_WORDS words is not broadcast:
+then the hashes and ids (48 bytes a row, never the texts) meet its words in one exchange.
 
 Defined results: a null text counts as empty; empty texts equal each other; of rows that repeat the same id and
 text exactly one is kept; a null id is smaller than any other; an empty table gives no rows; other columns are
@@ -17,44 +19,46 @@ from pyspark.sql import functions as F
 
 from mixscan.llm.common import fold_ascii, stage
 
-#: Filter words that may be broadcast: a word is 16 bytes, so 16 MB. Beyond that the filter is joined by a shuffle of its words.
+#: Filter words that may be broadcast, of 16 bytes each.
 BROADCAST_WORDS = 1 << 20
 #: A group with more than 1/HOT_PARTS of the rows is hot, so there are fewer than HOT_PARTS hot groups.
 HOT_PARTS = 1000
 
 
-def repeated_bits(hashed: DataFrame, n_bits: int) -> DataFrame:
-    """word, bits: 64 bits a word, of the filter bits that at least two rows of ``hashed`` (h) set."""
-    slot = F.explode(F.array(*_slots(n_bits))).alias("slot")
-    hit = hashed.select(slot).groupBy("slot").agg(F.count("*").alias("n")).filter("n >= 2")
-    return hit.groupBy(F.shiftright("slot", 6).alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, cast(slot & 63 as int))")).alias("bits"))
+def _word(n_words: int) -> Column:
+    return F.pmod(F.col("h"), F.lit(n_words))
+
 
+def _bits() -> list[Column]:
+    """The two bits of a row, both in its word; they may be the same."""
+    other = F.xxhash64("h", F.lit(1))
+    return [other.bitwiseAND(F.lit(63)).cast("int"), F.shiftrightunsigned(other, 6).bitwiseAND(F.lit(63)).cast("int")]
 
-def _slots(n_bits: int) -> list[Column]:
-    return [F.pmod(F.col("h"), F.lit(n_bits)), F.pmod(F.xxhash64("h", F.lit(1)), F.lit(n_bits))]
+
+def repeated_bits(hashed: DataFrame, n_words: int) -> DataFrame:
+    """word, bits: 64 bits a word, of the filter bits that at least two rows of ``hashed`` (h) set."""
+    slots = F.array_distinct(F.array(*(_word(n_words) * 64 + b for b in _bits())))
+    hit = hashed.select(F.explode(slots).alias("slot")).groupBy("slot").agg(F.count("*").alias("n")).filter("n >= 2")
+    return hit.groupBy(F.shiftright("slot", 6).alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, cast(slot & 63 as int))")).alias("bits"))
 
 
-def mark_repeated(hashed: DataFrame, bits: DataFrame, n_bits: int, small: bool) -> DataFrame:
-    """Adds ``maybe``: false where the row's hash occurs once for sure."""
-    side = F.broadcast(bits) if small else bits
-    flags = []
-    for i, slot in enumerate(_slots(n_bits)):
-        hashed = hashed.withColumn("_slot", slot).withColumn("_word", F.shiftright("_slot", 6))
-        hashed = hashed.join(side.select(F.col("word").alias("_word"), F.col("bits").alias("_bits")), "_word", "left")
-        flags.append(f"_hit{i}")
-        hashed = hashed.withColumn(flags[-1], F.expr("coalesce(shiftright(_bits, cast(_slot & 63 as int)) & 1, 0) = 1")).drop("_slot", "_word", "_bits")
-    return hashed.withColumn("maybe", F.col(flags[0]) & F.col(flags[1])).drop(*flags)
+def mark_repeated(hashed: DataFrame, bits: DataFrame, n_words: int, small: bool) -> DataFrame:
+    """Adds ``maybe``: false where the row's hash occurs once for sure. Both bits are in one word, so one look-up does."""
+    one, two = _bits()
+    set_ = lambda b: F.call_function("shiftright", F.col("bits"), b).bitwiseAND(F.lit(1)) == 1
+    met = hashed.withColumn("word", _word(n_words)).join(F.broadcast(bits) if small else bits, "word", "left")
+    return met.withColumn("maybe", F.coalesce(set_(one) & set_(two), F.lit(False))).drop("word", "bits")
 
 
-def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", normalise=fold_ascii, bits_per_row: int = 16) -> DataFrame:
+def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", normalise=fold_ascii, bits_per_row: int = 64) -> DataFrame:
     """One row per row of ``docs``: its id, keep_id, group_size, kept, text_sha256. The largest id of equal texts stays."""
     sha = F.unhex(F.sha2(normalise(F.col(text_col)).cast("binary"), 256))
     base = docs.select(F.col(id_col).cast("long").alias("id"), sha.alias("sha"))
     base = stage(base.select("id", "sha", F.xxhash64("sha").alias("h"), F.monotonically_increasing_id().alias("row")), "exact-hashes")
     n = base.count()
-    n_bits = 1 << max(10, (max(1, n) * bits_per_row - 1).bit_length())
-    bits = stage(repeated_bits(base, n_bits), "exact-filter")
-    marked = mark_repeated(base, bits, n_bits, bits.count() <= BROADCAST_WORDS)
+    n_words = max(16, -(-n * bits_per_row // 64))
+    bits = stage(repeated_bits(base, n_words), "exact-filter")
+    marked = mark_repeated(base, bits, n_words, bits.count() <= BROADCAST_WORDS)
 
     alone = marked.filter(~F.col("maybe")).select("id", "sha", F.col("id").alias("keep_id"), F.lit(1).cast("long").alias("group_size"), F.lit(True).alias("kept"))
     found = marked.filter("maybe").select("id", "sha", "row")
