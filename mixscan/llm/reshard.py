@@ -5,10 +5,11 @@ largest first. A network sends every block's rows either on to the shard of the
 transfer hub to any shard (a row costs the block's mean bytes); shard arcs carry the capacities. Its minimum-cost
 flow says how many rows each old shard hands over and how many each new shard takes in: what moves are the
 smallest rows, so the fewest bytes. Transfers become intervals of a row's rank in its old shard, and ranks come
-from one range sort of narrow rows (id, size, checksum) plus one offset per sorted block.
+from one range sort of narrow rows (id, size, checksum) plus one offset per sorted block. Blocks are at most
+BLOCKS_PER_SHARD an old shard, so what moves is the least up to the rounding of a block's mean size.
 
-Defined results: a null text has size 16 and checksum 0; a null source is a source of its own; repeated ids are
-placed apart; an empty table gives no rows; other columns are ignored.
+Defined results: a null text has size 16 and checksum 0; null ids are one id; repeated ids are placed apart; an empty
+table gives no rows; other columns are ignored, or pass through when files are rewritten.
 """
 
 from __future__ import annotations
@@ -16,10 +17,10 @@ from __future__ import annotations
 import heapq
 from collections import defaultdict
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from mixscan.llm.common import ordered_rows, partitions, stage, text_of
+from mixscan.llm.common import ordered_rows, partitions, stage, text_of, whole_row
 
 #: Blocks of one old shard in the network: bounds the solver's work whatever the data.
 BLOCKS_PER_SHARD = 32
@@ -78,12 +79,15 @@ class FlowNetwork:
             flow += amount
 
 
-def plan_transfers(blocks: dict[int, list[tuple[int, int]]], n_shards: int) -> tuple[list[tuple[int, int, int, int, int]], dict]:
-    """blocks: for each old shard, (rows, bytes) of its blocks, largest rows first. New shards hold equal counts, at most one apart.
+def plan_transfers(blocks: dict[int, list[tuple[int, int]]], n_shards: int, capacities: list[int] | None = None) -> tuple[list[tuple[int, int, int, int, int]], dict]:
+    """blocks: for each old shard, (rows, bytes) of its blocks, largest rows first.
 
-    Returns intervals (old, rank from, rank to, shard, slot of the first) and what the flow costs.
+    New shards hold equal counts, at most one apart, or up to ``capacities`` rows each. Returns intervals (old, rank
+    from, rank to, shard, slot of the first) and what the flow costs.
     """
     total = sum(r for b in blocks.values() for r, _ in b)
+    if capacities is not None and (len(capacities) != n_shards or sum(capacities) < total):
+        raise ValueError(f"{n_shards} capacities that hold {total} rows are needed")
     least, extra = divmod(total, n_shards)
     net = FlowNetwork()
     stay: dict[int, list[int]] = defaultdict(list)
@@ -96,8 +100,9 @@ def plan_transfers(blocks: dict[int, list[tuple[int, int]]], n_shards: int) -> t
             net.arc(("block", old, i), "hub", rows, max(1, round(size / max(1, rows))))
     for shard in range(n_shards):
         into[shard] = net.arc("hub", ("shard", shard), total, 0)
-        net.arc(("shard", shard), "sink", least, 0)
-        net.arc(("shard", shard), "spare", 1, 0)
+        net.arc(("shard", shard), "sink", least if capacities is None else capacities[shard], 0)
+        if capacities is None:
+            net.arc(("shard", shard), "spare", 1, 0)
     net.arc("spare", "sink", extra, 0)
     flow, cost = net.solve("source", "sink")
     assert flow == total
@@ -122,7 +127,7 @@ def merged(parts: list[tuple[int, int]], most: int) -> list[tuple[int, int]]:
     return [(sum(r for r, _ in parts[i : i + step]), sum(b for _, b in parts[i : i + step])) for i in range(0, len(parts), step)]
 
 
-def reshard(rows: DataFrame, n_shards: int) -> DataFrame:
+def reshard(rows: DataFrame, n_shards: int, capacities: list[int] | None = None) -> DataFrame:
     """rows: id, size, old (int), and more. Returns them with shard and slot; ``size`` decides what moves."""
     spark = rows.sparkSession
     narrow = stage(rows, "reshard-rows")
@@ -135,7 +140,7 @@ def reshard(rows: DataFrame, n_shards: int) -> DataFrame:
         offsets.append((r["part"], r["old"], done[r["old"]] - r["first"]))
         done[r["old"]] += r["n"]
         parts[r["old"]].append((r["n"], r["bytes"]))
-    cuts, _ = plan_transfers({old: merged(p, BLOCKS_PER_SHARD) for old, p in parts.items()}, n_shards)
+    cuts, _ = plan_transfers({old: merged(p, BLOCKS_PER_SHARD) for old, p in parts.items()}, n_shards, capacities)
     shift = spark.createDataFrame(offsets, "part long, old int, shift long")
     plan = spark.createDataFrame(cuts, "old int, low long, high long, shard int, base long")
     placed = ranked.join(F.broadcast(shift), ["part", "old"]).withColumn("rank", F.col("idx") + F.col("shift"))
@@ -143,26 +148,40 @@ def reshard(rows: DataFrame, n_shards: int) -> DataFrame:
     return placed.select(*rows.columns, "shard", (F.col("base") + F.col("rank") - F.col("low")).alias("slot"))
 
 
-def shard_rows(docs: DataFrame, n_old: int = 32, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
-    """id, size, crc and old shard of each document. The old layout deals sources out to ``n_old`` shards."""
+def shard_rows(docs: DataFrame, old: Column, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """id, size, crc and old shard of each document."""
     text = text_of(text_col)
-    return docs.select(
-        F.col(id_col).alias("id"), (F.octet_length(text) + 16).cast("long").alias("size"), F.crc32(text.cast("binary")).alias("crc"),
-        F.pmod(F.xxhash64(F.col(source_col).cast("string")), F.lit(n_old)).cast("int").alias("old"),
-    )
+    return docs.select(F.col(id_col).alias("id"), (F.octet_length(text) + 16).cast("long").alias("size"), F.crc32(text.cast("binary")).alias("crc"), old.cast("int").alias("old"))
+
 
+def rewrite_affected(spark: SparkSession, source: str, target: str, n_shards: int, capacities: list[int] | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """Reshards a Parquet table laid out as source/shard=K and writes the shards that gain or lose rows to target/shard=K.
 
-def rewrite_affected(docs: DataFrame, placed: DataFrame, path: str, id_col: str = "doc_id") -> None:
-    """Writes the shards that gain or lose rows, a folder each; the other shards' files stay as they are. For unique ids."""
+    Files of other shards stay where they are. Rows are known by their file and their place in it, so null and
+    repeated ids are safe. Returns shard, rows, bytes, moved_in and rewritten of every new shard.
+    """
+    docs = spark.read.parquet(source)
+    place = F.struct(F.col("_metadata.file_path").alias("file"), F.col("_metadata.row_index").alias("row"))
+    rows = docs.select(F.col(id_col).alias("id"), (F.octet_length(text_of(text_col)) + 16).cast("long").alias("size"), F.col("shard").cast("int").alias("old"), place.alias("place"))
+    placed = stage(reshard(rows, n_shards, capacities).select("place", "size", "old", "shard"), "reshard-placed")
     moved = placed.filter("old <> shard")
-    touched = moved.select("shard").union(moved.select("old")).distinct()
-    affected = placed.join(F.broadcast(touched), "shard", "left_semi").select(F.col("id").alias(id_col), "shard", "slot")
-    clean = docs.drop("shard", "slot")
-    clean.join(affected, id_col).repartition("shard", F.pmod(F.col("slot"), F.lit(64))).write.partitionBy("shard").parquet(path)
+    # as many as there are shards
+    touched = sorted({r[0] for r in moved.select("shard").union(moved.select("old")).distinct().collect()})
+    to = placed.filter(F.col("shard").isin(touched)).select("place", F.col("shard").alias("to"))
+    payload = docs.filter(F.col("shard").isin(touched)).select(whole_row(docs.drop("shard")), place.alias("place"))
+    dealt = payload.join(to, "place").repartition("to", F.pmod(F.xxhash64("place"), F.lit(partitions(spark))))
+    dealt.select("row.*", F.col("to").alias("shard")).write.partitionBy("shard").parquet(target)
+    per = placed.groupBy("shard").agg(F.count("*").alias("rows"), F.sum("size").alias("bytes"), F.count(F.when(F.col("old") != F.col("shard"), 1)).alias("moved_in"))
+    return per.withColumn("rewritten", F.col("shard").isin(touched))
+
+
+#: The old layout of the registered query: shards by a hash of the id.
+OLD_SHARDS = 32
 
 
-def assign_shards(docs: DataFrame, n_shards: int = 40) -> DataFrame:
-    placed = reshard(shard_rows(docs), n_shards)
+def assign_shards(docs: DataFrame, n_shards: int = 40, id_col: str = "doc_id") -> DataFrame:
+    """The documents of OLD_SHARDS shards in ``n_shards``; a table without a shard column is taken to be dealt by a hash of its ids."""
+    placed = reshard(shard_rows(docs, F.pmod(F.xxhash64(F.col(id_col).cast("long")), F.lit(OLD_SHARDS)), id_col), n_shards)
     return placed.select(
         F.col("id").cast("long").alias("doc_id"), "size", F.col("crc").alias("text_crc32"), F.lit("rows").alias("law"), "shard", "slot",
         F.lit(None).cast("int").alias("grown_shard"), F.col("old").alias("old_shard"),
