@@ -3,12 +3,13 @@
 One weight vector scores a document; ordered thresholds turn the score s into P(grade <= j) = 1 / (1 + exp(s - t_j)).
 Features are the hashes of a document's distinct words (ASCII letters lower-cased, ASCII punctuation as space) and of a
 few bucketed shape measures (upper-case share, symbol share, share of different words, length). The fit reads at
-most SAMPLE rated documents, those with the smallest hashes of their ids, and is a proximal gradient method with an
-L1 penalty on the driver; scoring covers every document in its partition, without a shuffle.
+most SAMPLE rated documents (of the smallest hashes of their ids) and SAMPLE_BYTES of features, and is a proximal
+gradient method with an L1 penalty on the driver; scoring covers every document in its partition, without a shuffle.
 
-Defined results: null and empty texts have shape features only; ratings with a null id or grade are ignored; a
-rated id that repeats counts once a row; without any rating every grade is as likely; repeated rows get equal
-scores; an empty table gives no rows; other columns are ignored.
+Defined results: null and empty texts have shape features only; ratings with a null id or grade are ignored; equal
+ratings of equal documents count once, and a rated id whose rows differ counts once for each; without any rating every
+grade is as likely; repeated rows get equal scores; an empty table gives no rows; other columns are ignored, or pass
+through whatever their names.
 """
 
 from __future__ import annotations
@@ -19,13 +20,15 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, DoubleType, StructField, StructType
 
-from mixscan.llm.common import text_of
+from mixscan.llm.common import stage, text_of, unstage, whole_row
+from mixscan.llm.sketches import distinct
 
-#: Rated documents that a fit reads at most.
-SAMPLE = 20_000
+#: Rated documents, and bytes of their features, that a fit reads at most.
+SAMPLE, SAMPLE_BYTES = 20_000, 64 << 20
 BITS = 20
 ROUNDS = 400
 PENALTY = 2e-4
@@ -51,7 +54,7 @@ def features(text: str, bits: int = BITS) -> np.ndarray:
         b"\x01fresh%d" % (10 * len(own) // max(1, len(words)) if len(words) < 2000 else 99),
         b"\x01length%d" % len(words).bit_length(),
     ]
-    return np.unique(np.fromiter(map(zlib.crc32, [*own, *runs, *shape]), np.uint32, len(own) + len(runs) + len(shape)) >> np.uint32(32 - bits))
+    return distinct(np.fromiter(map(zlib.crc32, [*own, *runs, *shape]), np.uint32, len(own) + len(runs) + len(shape)) >> np.uint32(32 - bits))
 
 
 @dataclass
@@ -71,73 +74,92 @@ def fit_ordinal(rows: list[np.ndarray], grades: np.ndarray, n_grades: int, bits:
         return OrdinalModel(np.zeros(width, np.float32), -np.log(np.arange(n_grades - 1, 0, -1) / np.arange(1, n_grades)))
     seen = np.bincount(np.concatenate(rows), minlength=width)
     use = seen >= max(3, SUPPORT * len(rows))
-    number = np.cumsum(use) - 1
+    number = (np.cumsum(use) - 1).astype(np.int32)
     kept = [number[r[use[r]]] for r in rows]
-    lengths = np.array([len(k) for k in kept])
-    flat, owner = np.concatenate(kept).astype(np.int64), np.repeat(np.arange(len(rows)), lengths)
+    problem = _Problem(kept, grades, n_grades)
     share = np.bincount(grades, minlength=n_grades) / len(grades)
-    weight = 1 / np.sqrt(np.maximum(share, 1e-9))[grades]
-    weight /= weight.sum()
     w = np.zeros(int(use.sum()))
     below = np.clip(np.cumsum(share)[:-1], 1e-3, 1 - 1e-3)
-    t = np.log(below / (1 - below))
-    t = np.maximum.accumulate(t + 1e-3 * np.arange(len(t)))
+    t = np.maximum.accumulate(np.log(below / (1 - below)) + 1e-3 * np.arange(n_grades - 1))
     sw, st = np.full_like(w, 1e-8), np.full_like(t, 1e-8)
-    sig = lambda x: 1 / (1 + np.exp(-np.clip(x, -60, 60)))
-    edges = np.empty(n_grades + 1)
     for _ in range(rounds):
-        score = np.bincount(owner, w[flat], len(rows))
-        edges[0], edges[1:-1], edges[-1] = -1e3, t, 1e3
-        high, low = sig(edges[grades + 1] - score), sig(edges[grades] - score)
-        p = np.maximum(high - low, 1e-12)
-        dh, dl = high * (1 - high) / p * weight, low * (1 - low) / p * weight
-        gw = np.bincount(flat, (dh - dl)[owner], len(w))
-        gt = np.array([dl[grades == j + 1].sum() - dh[grades == j].sum() for j in range(n_grades - 1)])
+        _, gw, gt = problem.loss(w, t)
         sw += gw * gw
         st += gt * gt
         step = 0.3 / np.sqrt(sw)
         w -= step * gw
         w = np.sign(w) * np.maximum(np.abs(w) - step * penalty, 0)
-        t -= 0.3 / np.sqrt(st) * gt
-        t = np.maximum.accumulate(t + 1e-6 * np.arange(len(t)))
+        t = np.maximum.accumulate(t - 0.3 / np.sqrt(st) * gt + 1e-6 * np.arange(len(t)))
     full = np.zeros(width, np.float32)
     full[use] = w
     return OrdinalModel(full, t)
 
 
-def rated_features(docs: DataFrame, ratings: DataFrame, most: int = SAMPLE, id_col: str = "doc_id", text_col: str = "text") -> tuple[list[np.ndarray], np.ndarray]:
-    """Features and grades of at most ``most`` rated documents. ratings: doc id and grade."""
+class _Problem:
+    """The rated rows of a fit; classes weigh by the root of their size."""
+
+    def __init__(self, kept: list[np.ndarray], grades: np.ndarray, n_grades: int) -> None:
+        self.grades, self.n_grades = grades, n_grades
+        self.flat = np.concatenate(kept)
+        self.owner = np.repeat(np.arange(len(kept), dtype=np.int32), [len(k) for k in kept])
+        share = np.bincount(grades, minlength=n_grades) / len(grades)
+        weight = 1 / np.sqrt(np.maximum(share, 1e-9))[grades]
+        self.weight = weight / weight.sum()
+
+    def loss(self, w: np.ndarray, t: np.ndarray) -> tuple[float, np.ndarray, np.ndarray]:
+        """The weighted negative log-likelihood, and its gradients by the weights and by the thresholds."""
+        sig = lambda x: 1 / (1 + np.exp(-np.clip(x, -60, 60)))
+        edges = np.concatenate([[-1e3], t, [1e3]])
+        score = np.bincount(self.owner, w[self.flat], len(self.grades))
+        high, low = sig(edges[self.grades + 1] - score), sig(edges[self.grades] - score)
+        p = np.maximum(high - low, 1e-12)
+        dh, dl = high * (1 - high) / p * self.weight, low * (1 - low) / p * self.weight
+        gw = np.bincount(self.flat, (dh - dl)[self.owner], len(w))
+        gt = np.array([dl[self.grades == j + 1].sum() - dh[self.grades == j].sum() for j in range(self.n_grades - 1)])
+        return float(-(self.weight * np.log(p)).sum()), gw, gt
+
+
+def rated_features(docs: DataFrame, ratings: DataFrame, most: int = SAMPLE, most_bytes: int = SAMPLE_BYTES, id_col: str = "doc_id", text_col: str = "text") -> tuple[list[np.ndarray], np.ndarray]:
+    """Features and grades of rated documents, at most ``most`` and of at most ``most_bytes``. ratings: doc id and grade."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             found = [features(t.as_py()).astype("<i4").tobytes() for t in b.column(2)]
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(found, pa.binary())], names=["id", "grade", "found"])
 
-    rated = ratings.select(F.col(id_col).cast("long").alias("id"), F.col("grade").cast("int").alias("grade")).dropna()
+    rated = ratings.select(F.col(id_col).cast("long").alias("id"), F.col("grade").cast("int").alias("grade")).dropna().distinct()
     rated = rated.orderBy(F.xxhash64("id"), "id", "grade").limit(most)
     texts = docs.select(F.col(id_col).cast("long").alias("id"), text_of(text_col).alias("text"))
     met = texts.join(F.broadcast(rated), "id").select("id", "grade", "text").mapInArrow(kernel, "id long, grade int, found binary")
-    rows = sorted((r["id"], r["grade"], bytes(r["found"])) for r in met.collect())[:most]
+    met = stage(met.withColumn("place", F.xxhash64("id", "grade", "found")), "quality-features")
+    # sizes first, so that what comes to the driver is bounded in bytes; equal rows have one place
+    sizes = met.groupBy("place").agg(F.max(F.octet_length("found")).alias("size")).orderBy("place").limit(most).collect()
+    fit = int(np.searchsorted(np.cumsum([r["size"] for r in sizes]), most_bytes, side="right"))
+    last = sizes[min(fit, len(sizes)) - 1]["place"] if sizes and fit else None
+    rows = met.filter(F.col("place") <= F.lit(last)).dropDuplicates(["place"]).collect() if last is not None else []
+    unstage(met)
+    rows = sorted((r["id"], r["grade"], bytes(r["found"])) for r in rows)
     return [np.frombuffer(f, "<i4") for _, _, f in rows], np.array([g for _, g, _ in rows], np.int64)
 
 
-def score_documents(docs: DataFrame, model: OrdinalModel, id_col: str = "doc_id", text_col: str = "text", keep: list[str] | None = None) -> DataFrame:
-    """keep columns (the id by default) with expected_grade and tails array<double>: P(grade >= 1), P(grade >= 2), ..."""
-    keep = keep or [id_col]
-    names = [f"c{i}" for i in range(len(keep))]
+def _scored(docs: DataFrame, model: OrdinalModel, kept: Column, text_col: str) -> DataFrame:
+    """own (``kept``), grade (expected) and tails."""
+    narrow = docs.select(kept.alias("own"), text_of(text_col).alias("scored"))
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for at in range(0, whole.num_rows, 1024):
                 b = whole.slice(at, 1024)
-                scores = np.array([float(model.weights[features(t.as_py())].sum(dtype=np.float64)) for t in b.column(len(keep))])
+                scores = np.array([float(model.weights[features(t.as_py())].sum(dtype=np.float64)) for t in b.column(1)])
                 tails = model.tails(scores)
-                yield pa.RecordBatch.from_arrays([*(b.column(i) for i in range(len(keep))), pa.array(tails.sum(axis=1)), pa.array(list(tails), pa.list_(pa.float64()))], names=[*names, "expected_grade", "tails"])
+                yield pa.RecordBatch.from_arrays([b.column(0), pa.array(tails.sum(axis=1)), pa.array(list(tails), pa.list_(pa.float64()))], names=["own", "grade", "tails"])
+
+    return narrow.mapInArrow(kernel, StructType([narrow.schema["own"], StructField("grade", DoubleType()), StructField("tails", ArrayType(DoubleType()))]))
+
 
-    narrow = docs.select(*(F.col(c).alias(n) for c, n in zip(keep, names)), text_of(text_col).alias("scored"))
-    schema = ", ".join(f"{n} {t}" for n, t in narrow.drop("scored").dtypes)
-    out = narrow.mapInArrow(kernel, f"{schema}, expected_grade double, tails array<double>")
-    return out.select(*(F.col(n).alias(c) for c, n in zip(keep, names)), "expected_grade", "tails")
+def score_documents(docs: DataFrame, model: OrdinalModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The id with expected_grade and tails array<double>: P(grade >= 1), P(grade >= 2), ..."""
+    return _scored(docs, model, F.col(id_col), text_col).select(F.col("own").alias(id_col), F.col("grade").alias("expected_grade"), "tails")
 
 
 #: Grades of the ``labels`` table: 0 junk, 1 toxic, 2 good.
@@ -163,4 +185,5 @@ def rate(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 def select_documents(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The rows of ``docs`` that the model selects."""
-    return score_documents(docs, fit(docs, labels), keep=docs.columns).filter(F.col("tails")[GRADES - 2] >= SELECT_AT).select(*docs.columns)
+    found = _scored(docs, fit(docs, labels), whole_row(docs), "text").filter(F.col("tails")[GRADES - 2] >= SELECT_AT)
+    return found.select("own.*")
