@@ -9,6 +9,7 @@ from collections import Counter, defaultdict
 import numpy as np
 from mixscan import _tokenizer_assets
 import pytest
+import regex
 import sentencepiece
 from tokenizers import Tokenizer
 
@@ -90,6 +91,36 @@ def test_reshard(docs, none):
     assert reshard.assign_shards(none).count() == 0
 
 
+def test_affected_files_are_rewritten(spark, tmp_path):
+    """Null and repeated ids, repeated rows and a heavy shard: every shard's rows before and after."""
+    rows = [(None if i % 9 == 0 else i % 40, None if i % 13 == 0 else "é" * (i % 50), i, 0 if i % 3 else i % 4) for i in range(400)] + [(7, "same", 1, 1)] * 30
+    source, target = str(tmp_path / "old"), str(tmp_path / "new")
+    spark.createDataFrame(rows, "doc_id long, text string, place long, shard int").write.partitionBy("shard").parquet(source)
+    told = {r["shard"]: r for r in reshard.rewrite_affected(spark, source, target, 6).collect()}
+    new = [tuple(r) for r in spark.read.parquet(target).select("doc_id", "text", "place", "shard").collect()]
+    rewritten = {s for s, r in told.items() if r["rewritten"]}
+    assert {r[3] for r in new} == rewritten
+    every = new + [r for r in rows if r[3] not in rewritten]
+    assert Counter(r[:3] for r in every) == Counter(r[:3] for r in rows)
+    sizes = Counter(r[3] for r in every)
+    assert set(sizes) == set(range(6)) and max(sizes.values()) - min(sizes.values()) <= 1
+    assert sizes == {s: r["rows"] for s, r in told.items()}
+    # what must move is what a shard holds beyond its share, and its smallest rows do
+    most, moved = -(-len(rows) // 6), 0
+    for s in range(4):
+        own = sorted((len((t or "").encode()) + 16 for _, t, _, k in rows if k == s), reverse=True)
+        moved += max(0, len(own) - most)
+    assert moved <= sum(r["moved_in"] for r in told.values()) <= moved + 6
+
+
+def test_capacities():
+    blocks = {0: [(5, 500)], 1: [(5, 50)], 2: [(5, 5)]}
+    cuts, cost = reshard.plan_transfers(blocks, 3, [5, 2, 9])
+    assert cost["rows_moved"] == 3 and cost["bytes_moved"] == 30 and sum(b - a for _, a, b, _, _ in cuts) == 15
+    with pytest.raises(ValueError):
+        reshard.plan_transfers(blocks, 3, [5, 5, 4])
+
+
 def test_flow_moves_the_fewest_bytes():
     blocks = {0: [(3, 300), (3, 30)], 1: [(1, 50)], 9: [(2, 10)]}
     cuts, cost = reshard.plan_transfers(blocks, 3)
@@ -135,6 +166,11 @@ def test_exact_dedup(docs, none):
         assert not r["kept"] or r["doc_id"] == keep
     assert Counter(r["text_sha256"] for r in rows if r["kept"]) == Counter(by.keys())
     assert exact_dedup.exact_groups(none).count() == 0
+    before, exact_dedup.BROADCAST_WORDS = exact_dedup.BROADCAST_WORDS, -1
+    try:
+        assert Counter(exact_dedup.exact_groups(docs, bits_per_row=4).drop("kept").collect()) == Counter(r[:3] + r[4:] for r in map(tuple, rows))
+    finally:
+        exact_dedup.BROADCAST_WORDS = before
 
 
 def linked_docs(words_each):
@@ -319,16 +355,73 @@ def test_pii(spark, docs, none):
     assert pii.span_digests(none).count() == 0
 
 
+def sanitised(rows):
+    """For each row its spans and its clean text, from the definitions: all pairs of entities and terms over the distinct texts."""
+    texts = sorted({t or "" for _, t in rows})
+    entities, terms = {}, {}
+    for t in texts:
+        own = set()
+        for b in base_of(t):
+            kind, x, y = b.split(":")
+            v = t[int(x) : int(y)]
+            own.add((kind, v.lower() if kind == "email" else v if kind == "ip" else re.sub("[^0-9]", "", v)))
+        entities[t] = own
+        masked = re.sub(PATTERNS["email"], lambda m: " " * len(m[0]), t)
+        terms[t] = [(m.start(), m.end(), m[0].lower()) for m in regex.finditer(r"\p{L}{4,}", masked)]
+    n, c_e, c_t, c_et = len(texts), Counter(), Counter(), Counter()
+    for t in texts:
+        c_e.update(entities[t])
+        words = {w for *_, w in terms[t]}
+        c_t.update(words)
+        c_et.update((e, w) for e in entities[t] for w in words)
+    share = {(e, w): np.log(k * n / (c_e[e] * c_t[w])) / np.log(n / c_e[e]) for (e, w), k in c_et.items() if k >= pii.SUPPORT and c_e[e] < n}
+    out = []
+    for _, t in rows:
+        t = t or ""
+        spans = [(k, int(x), int(y)) for k, x, y in (b.split(":") for b in base_of(t))]
+        for x, y, w in terms[t]:
+            most = max((share.get((e, w), 0) for e in entities[t]), default=0)
+            if most >= pii.GENERALISE:
+                spans.append(("gone" if most >= pii.REMOVE else "term", x, y))
+        clean, at = "", 0
+        for kind, x, y in sorted(spans, key=lambda s: (s[1], -s[2])):
+            if x >= at:
+                clean, at = clean + t[at:x] + pii.TAGS[kind], y
+        out.append((sorted(spans), clean + t[at:]))
+    return out
+
+
 def test_disclosing_terms(docs):
-    spans = {r["doc_id"]: r["spans"] for r in pii.span_digests(docs).collect()}
-    texts = dict(DOCS)
-    for i in range(200, 206):
-        at = texts[i].index("Quasimodo")
-        assert f":{at}:{at + 9}" in spans[i], "a name that goes with one address only"
-    assert not any(s for i, s in spans.items() if i is not None and i < 200)
-    clean = {r["doc_id"]: r["text"] for r in pii.sanitise(docs).collect()}
+    want = sanitised(DOCS)
+    assert sum(s[0] == "gone" for spans, _ in want for s in spans) >= 6
+    got = Counter((r["doc_id"], tuple(sorted(r["spans"].split(","))) if r["spans"] else ()) for r in pii.span_digests(docs).collect())
+    assert got == Counter((i, tuple(sorted(f"{k}:{x}:{y}" for k, x, y in spans))) for (i, _), (spans, _) in zip(DOCS, want))
+    rows = pii.sanitise(docs).collect()
+    assert {k: r["text"] for k, r in zip(numbered(rows), rows)} == {k: t for k, (_, t) in enumerate(want)}
+    clean = {r["doc_id"]: r["text"] for r in rows}
     assert "[EMAIL]" in clean[200] and "[CARD]" in clean[200] and "Quasimodo" not in clean[200] and "@" not in clean[200]
-    assert clean[100] == texts[100] and clean[7] == texts[7] and clean[0] == ""
+
+
+def test_shares_of_all_pairs(spark):
+    """Repeated texts, terms of every share, several entities a text: removed and generalised terms as the definitions say."""
+    rng = random.Random(21)
+    names = [f"{a}{b}" for a in ("alva", "bruno", "ciro", "dara") for b in ("mont", "field", "stein", "brook")]
+    rows = []
+    for i in range(260):
+        who = rng.randrange(8)
+        own = [names[who], rng.choice(names), rng.choice(["river", "stone", "Straße", "the", "post"])] + ([f"write to u{who}@tower.example.org"] if rng.random() < 0.85 else [])
+        rng.shuffle(own)
+        rows.append((i, " ".join(own) + (f" {i}" if rng.random() < 0.7 else "") + (" call +1 (389) 555-5010" if rng.random() < 0.1 else "")))
+    want = sanitised(rows)
+    kinds = Counter(s[0] for spans, _ in want for s in spans)
+    assert kinds["gone"] > 5 and kinds["term"] > 5
+    before, pii.BROADCAST_ROWS = pii.BROADCAST_ROWS, -1
+    try:
+        df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+        got = {r["doc_id"]: sorted(r["spans"].split(",")) if r["spans"] else [] for r in pii.span_digests(df).collect()}
+    finally:
+        pii.BROADCAST_ROWS = before
+    assert got == {i: sorted(f"{k}:{x}:{y}" for k, x, y in spans) for (i, _), (spans, _) in zip(rows, want)}
 
 
 def test_quality(spark, docs, none):
@@ -346,9 +439,42 @@ def test_quality(spark, docs, none):
     left = quality.select_documents(df, labels)
     assert left.columns == df.columns and 90 <= left.count() <= 110
     assert quality.rate(docs, labels.filter("doc_id < 0")).count() == len(DOCS)
+    own = spark.createDataFrame([(i, int(i % 2 == 0), 0) for i in range(300)], "doc_id long, quality int, toxic int")
+    model = quality.fit(docs, own)
+    edge = float(model.thresholds[-1])
+    best = {k for k, (_, t) in enumerate(DOCS) if sum(float(model.weights[f]) for f in quality.features(t or "")) >= edge}
+    assert set(numbered(quality.select_documents(docs, own).collect())) == best and 0 < len(best) < len(DOCS)
+    few, grades = quality.rated_features(docs, quality.graded(own), most_bytes=400)
+    assert 0 < sum(4 * len(f) for f in few) <= 400 and len(few) == len(grades) < 60
     assert quality.rate(none, labels).count() == 0
 
 
+def test_ordinal_fit():
+    """The gradients against differences of the loss, and the fit against a search over a grid of weights and thresholds."""
+    rng = np.random.default_rng(3)
+    kept = [np.flatnonzero(rng.random(6) < 0.5) for _ in range(80)]
+    grades = np.array([min(2, int(0 in k) + int(3 in k) + int(rng.random() < 0.2)) for k in kept])
+    problem = quality._Problem(kept, grades, 3)
+    w, t = rng.standard_normal(6), np.array([-0.4, 0.7])
+    _, gw, gt = problem.loss(w, t)
+    for x, g in ((w, gw), (t, gt)):
+        for i in range(len(x)):
+            near = []
+            for d in (1e-5, -1e-5):
+                x[i] += d
+                near.append(problem.loss(w, t)[0])
+                x[i] -= d
+            assert abs((near[0] - near[1]) / 2e-5 - g[i]) < 1e-6
+    rows = [np.array([7]) if rng.random() < p else np.array([], int) for p in [0.2] * 100 + [0.5] * 100 + [0.9] * 100]
+    grades = np.repeat([0, 1, 2], 100)
+    model = quality.fit_ordinal(rows, grades, 3, bits=4, rounds=2000, penalty=0)
+    one = quality._Problem([np.zeros(len(r), int) for r in rows], grades, 3)
+    grid = np.linspace(-4, 4, 81)
+    best = min((one.loss(np.array([a]), np.array([b, c]))[0], a, b, c) for a in grid for b in grid[::2] for c in grid[::2] if b < c)
+    found = one.loss(model.weights[7:8].astype(float), model.thresholds)[0]
+    assert found <= best[0] + 1e-4 and abs(model.weights[7] - best[1]) < 0.2
+
+
 def test_packing(docs, none):
     tool = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
     rows = packing.pack_documents(docs, _tokenizer_assets.path("byte_bpe_50k.json"), capacity=64).collect()
