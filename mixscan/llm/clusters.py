@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from mixscan.llm.common import stage, unstage
+from mixscan.llm.common import released, stage, unstage
 
 #: Members of a bucket that are compared by their sketches in one block.
 BLOCK = 1024
@@ -204,7 +204,7 @@ def _flagged(members: DataFrame, total: int, signs: DataFrame, limit: int) -> Da
             yield pa.RecordBatch.from_arrays([pa.array(np.full(len(own), key, np.int64)), pa.array(own)], names=["key", "item"])
 
     rows = _spanning(members, total, BLOCK).join(signs.select("item", "keys", "sketch"), "item")
-    return _blocked(rows, ["keys", "sketch"]).mapInArrow(kernel, "key long, item long").distinct()
+    return _blocked(rows, ["keys", "sketch"]).mapInArrow(released(kernel), "key long, item long").distinct()
 
 
 class _Trees(dict):
@@ -292,9 +292,11 @@ def _compared(rows: DataFrame, by: list[str], content: Callable[[str], np.ndarra
             cuts = [0, *(np.flatnonzero(changes(g, by)) + 1), g.num_rows]
             for a, b in zip(cuts, cuts[1:]):
                 out += block_links(whole.part(a, b), sets, percent)
+                # a worker holds the sets of one block at a time
+                kept.clear()
             yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in out], pa.int64()) for i in (0, 1)], names=["a", "b"])
 
-    return rows.mapInArrow(kernel, "a long, b long")
+    return rows.mapInArrow(released(kernel), "a long, b long")
 
 
 def _across(members: DataFrame, total: int, bodies: DataFrame, content: Callable[[str], np.ndarray], percent: int) -> DataFrame:
@@ -312,24 +314,30 @@ def changes(batch: pa.RecordBatch, by: list[str]) -> np.ndarray:
     return out
 
 
-def whole_runs(batches: Iterator[pa.RecordBatch], by: list[str], rows: int = 4096) -> Iterator[pa.RecordBatch]:
-    """The same rows in batches of some ``rows`` that no run of equal ``by`` crosses."""
-    held: list[pa.RecordBatch] = []
-    n, need = 0, rows
+def whole_runs(batches: Iterator[pa.RecordBatch], by: list[str]) -> Iterator[pa.RecordBatch]:
+    """The same rows in batches that no run of equal ``by`` crosses; only a run that meets a batch's end is copied."""
+    whole = lambda parts: pa.Table.from_batches(parts).combine_chunks().to_batches()[0]
+    tail: list[pa.RecordBatch] = []
     for batch in batches:
-        held.append(batch)
-        n += batch.num_rows
-        if n < need:
+        if not batch.num_rows:
             continue
-        whole = pa.Table.from_batches(held).combine_chunks().to_batches()[0]
-        ends = np.flatnonzero(changes(whole, by))
+        if tail:
+            more = all(tail[-1].column(c)[-1].as_py() == batch.column(c)[0].as_py() for c in by)
+            ends = np.flatnonzero(changes(batch, by))
+            head = 0 if not more else int(ends[0]) + 1 if len(ends) else batch.num_rows
+            if head:
+                tail.append(batch.slice(0, head))
+            if head == batch.num_rows:
+                continue
+            yield whole(tail)
+            batch = batch.slice(head)
+        ends = np.flatnonzero(changes(batch, by))
         cut = int(ends[-1]) + 1 if len(ends) else 0
         if cut:
-            yield whole.slice(0, cut)
-        held, n = [whole.slice(cut)], n - cut
-        need = max(rows, 2 * n)
-    if n:
-        yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+            yield batch.slice(0, cut)
+        tail = [batch.slice(cut)]
+    if tail:
+        yield whole(tail)
 
 
 def sliced(batch: pa.RecordBatch, by: list[str]) -> Iterator[pa.RecordBatch]:

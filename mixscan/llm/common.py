@@ -2,11 +2,15 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import re
 import sys
 import types
 import uuid
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -34,6 +38,8 @@ def shared_dir(spark: SparkSession) -> str:
 
 #: A session setting that makes a finished query give its shuffle files back at once.
 CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+#: Rows, at most, that go to a Python worker at once: texts are long.
+BATCH, BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch", 2048
 
 
 def stage(df: DataFrame, tag: str, random: bool = False) -> DataFrame:
@@ -43,12 +49,15 @@ def stage(df: DataFrame, tag: str, random: bool = False) -> DataFrame:
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/staged/{tag}-{uuid.uuid4().hex}"
-    before = spark.conf.get(CLEANUP, None)
+    wanted = {CLEANUP: "true", BATCH: str(min(BATCH_ROWS, int(spark.conf.get(BATCH))))}
+    before = {k: spark.conf.get(k, None) for k in wanted}
     try:
-        spark.conf.set(CLEANUP, "true")
-        df.write.options(**({"compression": "lz4_raw", "parquet.enable.dictionary": "false"} if random else {"compression": "zstd"})).parquet(path)
+        for k, v in wanted.items():
+            spark.conf.set(k, v)
+        df.write.options(**({"compression": "uncompressed", "parquet.enable.dictionary": "false"} if random else {"compression": "zstd"})).parquet(path)
     finally:
-        spark.conf.unset(CLEANUP) if before is None else spark.conf.set(CLEANUP, before)
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
     back = spark.read.schema(df.schema).parquet(path)
     back.staged_path = path
     return back
@@ -89,6 +98,18 @@ def fold_ascii(col: Column | str) -> Column:
     return F.when(F.length(t) == F.octet_length(t), F.lower(t)).otherwise(F.translate(t, UPPER, LOWER))
 
 
+def released(kernel: Callable) -> Callable:
+    """The same kernel; at a task's end its worker, which goes on to other work, gives back the memory it no longer uses."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from kernel(batches)
+        pa.default_memory_pool().release_unused()
+        with contextlib.suppress(OSError, AttributeError):
+            ctypes.CDLL(None).malloc_trim(0)
+
+    return run
+
+
 def worker_state(name: str, make):
     """An object that a Python worker keeps from one task to the next."""
     holder = sys.modules.setdefault("_mixscan_worker_state", types.ModuleType("_mixscan_worker_state"))

@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from mixscan.llm import clusters, sketches
-from mixscan.llm.common import address, stage, text_of, unstage, whole_row
+from mixscan.llm.common import address, released, stage, text_of, unstage, whole_row
 
 BANDS, ROWS, SHINGLE = 16, 4, 8
 #: Bands that are exchanged together.
@@ -149,7 +149,7 @@ def signed_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
                 yield pa.RecordBatch.from_arrays([part.column(0).take(who), part.column(1).take(who), pa.array(number, pa.int32()), pa.array(np.array(items, np.uint64).view(np.int64)), *bands], names=["id", "h", "line", "item", *WAVES])
 
     rows = docs.select(address(id_col, text_col).alias("at"), text_of(text_col).alias("text")).select("at.id", "at.h", "text")
-    found = rows.mapInArrow(kernel, "id long, h long, line int, item long, " + ", ".join(f"{w} array<long>" for w in WAVES))
+    found = rows.mapInArrow(released(kernel), "id long, h long, line int, item long, " + ", ".join(f"{w} array<long>" for w in WAVES))
     return found.select(F.struct("id", "h").alias("at"), "line", "item", *WAVES)
 
 

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from mixscan.llm import clusters, sketches
-from mixscan.llm.common import address, stage, text_of, unstage, whole_row
+from mixscan.llm.common import address, released, stage, text_of, unstage, whole_row
 
 BANDS, ROWS, BITS = 40, 5, 1024
 #: Bands that are exchanged together.
@@ -70,7 +70,7 @@ def signed(docs: DataFrame, words_each: int, id_col: str = "doc_id", text_col: s
     text = text_of(text_col)
     narrow = docs.select(F.col(id_col).cast("long").alias("id"), F.xxhash64(text).alias("h"), text.alias("text"))
     bands = ", ".join(f"{w} array<long>" for w in WAVES)
-    return narrow.mapInArrow(kernel, f"id long, h long, n_shingles long, item long, {bands}, sketch array<long>")
+    return narrow.mapInArrow(released(kernel), f"id long, h long, n_shingles long, item long, {bands}, sketch array<long>")
 
 
 def near_groups(docs: DataFrame, words_each: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -20,11 +20,11 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, DoubleType, StructField, StructType
 
-from mixscan.llm.common import stage, text_of, unstage, whole_row
+from mixscan.llm.common import released, stage, text_of, unstage, whole_row
 from mixscan.llm.sketches import distinct
 
 #: Rated documents, and bytes of their features, that a fit reads at most.
@@ -142,24 +142,26 @@ def rated_features(docs: DataFrame, ratings: DataFrame, most: int = SAMPLE, most
     return [np.frombuffer(f, "<i4") for _, _, f in rows], np.array([g for _, g, _ in rows], np.int64)
 
 
-def _scored(docs: DataFrame, model: OrdinalModel, kept: Column, text_col: str) -> DataFrame:
-    """own (``kept``), grade (expected) and tails."""
-    narrow = docs.select(kept.alias("own"), text_of(text_col).alias("scored"))
+def _scored(docs: DataFrame, model: OrdinalModel, kept: list[str], text_col: str) -> DataFrame:
+    """own (a struct of the columns ``kept``, the text among them), grade (expected) and tails."""
+    rows = docs.select(*(F.col("`" + c.replace("`", "``") + "`") for c in kept))
+    rows = rows.select(whole_row(rows).alias("own"))
+    place = kept.index(text_col)
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for at in range(0, whole.num_rows, 1024):
-                b = whole.slice(at, 1024)
-                scores = np.array([float(model.weights[features(t.as_py())].sum(dtype=np.float64)) for t in b.column(1)])
+                own = whole.column(0).slice(at, 1024)
+                scores = np.array([float(model.weights[features(t.as_py() or "")].sum(dtype=np.float64)) for t in own.field(place)])
                 tails = model.tails(scores)
-                yield pa.RecordBatch.from_arrays([b.column(0), pa.array(tails.sum(axis=1)), pa.array(list(tails), pa.list_(pa.float64()))], names=["own", "grade", "tails"])
+                yield pa.RecordBatch.from_arrays([own, pa.array(tails.sum(axis=1)), pa.array(list(tails), pa.list_(pa.float64()))], names=["own", "grade", "tails"])
 
-    return narrow.mapInArrow(kernel, StructType([narrow.schema["own"], StructField("grade", DoubleType()), StructField("tails", ArrayType(DoubleType()))]))
+    return rows.mapInArrow(released(kernel), StructType([rows.schema["own"], StructField("grade", DoubleType()), StructField("tails", ArrayType(DoubleType()))]))
 
 
 def score_documents(docs: DataFrame, model: OrdinalModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The id with expected_grade and tails array<double>: P(grade >= 1), P(grade >= 2), ..."""
-    return _scored(docs, model, F.col(id_col), text_col).select(F.col("own").alias(id_col), F.col("grade").alias("expected_grade"), "tails")
+    return _scored(docs, model, [id_col, text_col], text_col).select(F.col("own").getField(id_col).alias(id_col), F.col("grade").alias("expected_grade"), "tails")
 
 
 #: Grades of the ``labels`` table: 0 junk, 1 toxic, 2 good.
@@ -185,5 +187,5 @@ def rate(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 def select_documents(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The rows of ``docs`` that the model selects."""
-    found = _scored(docs, fit(docs, labels), whole_row(docs), "text").filter(F.col("tails")[GRADES - 2] >= SELECT_AT)
+    found = _scored(docs, fit(docs, labels), docs.columns, "text").filter(F.col("tails")[GRADES - 2] >= SELECT_AT)
     return found.select("own.*")
