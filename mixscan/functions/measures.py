@@ -61,9 +61,10 @@ def mnss_llr(inside: Column, totals: Column) -> Column:
     return part(inside) + part(outside) - part(totals)
 
 
-def normalised_index(f: Column, r: Column) -> Column:
-    """f over its reference level; null where the level is 0."""
-    return F.when(r > 0, f / r)
+def normalised_index(f: Column, r: Column, zero: str = "skip") -> Column:
+    """f over its reference level; null where the level is 0, but for 0 over 0 that is "neutral"."""
+    index = F.when(r > 0, f / r)
+    return index.when((r == 0) & (f == 0), 1.0) if zero == "neutral" else index
 
 
 @dataclass(frozen=True)

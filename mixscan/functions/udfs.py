@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import pandas_udf, udtf
@@ -19,6 +21,31 @@ def mixture_of(types: pd.Series) -> float:
     return 1.0 - float((n * (n - 1)).sum()) / (total * (total - 1)) if total > 1 else 1.0
 
 
+def ordered_llr(counts: list[int], totals: list[int]) -> float:
+    """Log-likelihood ratio that the higher of ordered classes are the more frequent inside: a candidate's ``counts`` against all of ``totals``.
+
+    Under the alternative, the share of a class that lies inside does not fall from class to class; neighbours that
+    break this are pooled until none does.
+    """
+    blocks: list[list[float]] = []
+    for c, t in zip(counts, totals):
+        blocks.append([c, t])
+        while len(blocks) > 1 and blocks[-2][0] * blocks[-1][1] > blocks[-1][0] * blocks[-2][1]:
+            c1, t1 = blocks.pop()
+            blocks[-1][0] += c1
+            blocks[-1][1] += t1
+    part = lambda a, b: a * math.log(a / b) if a > 0 else 0.0
+    c0, t0 = sum(counts), sum(totals)
+    free = sum(part(c, t) + part(t - c, t) for c, t in blocks)
+    return max(0.0, free - part(c0, t0) - part(t0 - c0, t0))
+
+
+@pandas_udf(DoubleType())
+def ordered_scan(counts: pd.Series, totals: pd.Series) -> pd.Series:
+    """``ordered_llr`` of arrays of counts, in batches."""
+    return pd.Series([ordered_llr(list(map(int, c)), list(map(int, t))) for c, t in zip(counts, totals)])
+
+
 @udtf(returnType=StructType().add("cid", IntegerType()).add("cx", LongType()).add("cy", LongType()))
 class GridCenters:
     def eval(self, side: int):
@@ -62,6 +89,7 @@ def register(spark: SparkSession) -> None:
     part = lambda a: f"({n(a)} - if({t(a)} > 0, {t(a)} * ln({t(a)}), 0.0D))"
     spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION mnss_llr(c ARRAY<BIGINT>, t ARRAY<BIGINT>) RETURNS DOUBLE RETURN {part('c')} + {part(outside)} - {part('t')}")
     spark.udf.register("mixture_of", mixture_of)
+    spark.udf.register("ordered_scan", ordered_scan)
     spark.udtf.register("grid_centers", GridCenters)
     spark.udtf.register("exact_levels", ExactLevels)
     spark.udtf.register("enumerate_prefixes", EnumeratePrefixes)

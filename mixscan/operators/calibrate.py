@@ -27,7 +27,8 @@ def approximate_levels(scores: DataFrame, permille: int, accuracy: int = 10_000)
 
 
 def reference_levels(seq: DataFrame, points: DataFrame, spec: MixtureSpec, types: list[str] | None = None) -> DataFrame:
-    """size, n_scores, r over trials 1 to m. Computed once, before any test."""
+    """size, n_scores, r over trials 1 to m and all prefixes. Computed once, before any test."""
+    seq = seq.drop("rim")
     labels = shuffle_labels(points, 1, spec.m, spec.seed)
     pool = scored(with_trials(seq, labels), spec.raw_measure, "baseline" if spec.algorithm == "baseline" else "exact", types, spec.min_size)
     return zero_handled(quantile_levels(pool, spec.quantile_permille), spec)

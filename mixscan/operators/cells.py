@@ -1,7 +1,6 @@
 """Cell tier: points become counts per grid cell and type in one pass, and candidates are unions of cells.
 
-This is the tier for very large point sets: the scan works on cells times centres whatever the number of points. The
-winning disk can be refined on the raw points of its rim cells. theta is a double here, as whole numbers overflow.
+This is the tier for very large point sets: the scan works on cells times centres whatever the number of points.
 """
 
 from __future__ import annotations
@@ -13,8 +12,10 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from mixscan.config import MixtureSpec
 from mixscan.functions.measures import MEASURES
 from mixscan.operators.candidates import cross_centers
+from mixscan.operators.store import checkpointed
 
 
 def cell_counts(points: DataFrame, width: int) -> DataFrame:
@@ -35,14 +36,6 @@ def cell_scores(cells: DataFrame, centers: DataFrame, types: list[str], width: i
     return out.filter((F.col("size") <= cap) & (F.col("size") >= min_size))
 
 
-def refine(points: DataFrame, cx: int, cy: int, radius: float, width: int) -> tuple[DataFrame, DataFrame]:
-    """Raw points of the cells that the disk's rim crosses, and those of the cells wholly inside: only the first need distances."""
-    middle_x, middle_y = F.expr(f"x div {width}") * width + width / 2, F.expr(f"y div {width}") * width + width / 2
-    far = F.sqrt((middle_x - cx) * (middle_x - cx) + (middle_y - cy) * (middle_y - cy))
-    slack = width * 2**0.5 / 2
-    return points.filter(F.abs(far - radius) <= slack), points.filter(far < radius - slack)
-
-
 def shuffled_cells(sizes: np.ndarray, totals: np.ndarray, seed: int, trial: int) -> np.ndarray:
     """cells x types: types dealt over cells of fixed sizes, by halving the cells and drawing each half's composition.
 
@@ -71,42 +64,120 @@ def shuffled_cells(sizes: np.ndarray, totals: np.ndarray, seed: int, trial: int)
     return out
 
 
-def cell_null_maxima(cells: DataFrame, centers: DataFrame, types: list[str], width: int, cap: int, levels: dict[int, float] | None, trials: list[int], direction: str = "high", measure: str = "simpson", min_size: int = 2, seed: int = 42, tasks: int = 8) -> DataFrame:
-    """trial, score: the best candidate of each shuffled data set over the cells. Cells are few, so they travel with the task.
+#: Cells that are brought to the driver and sent to the tasks.
+MOST_CELLS = 1_000_000
 
-    ``levels`` gives the reference by position; None stands for raw scores.
-    """
+
+def measured(run: np.ndarray, measure: str) -> tuple[np.ndarray, np.ndarray]:
+    """Sizes and scores from counts (candidates, types)."""
     if measure not in ("simpson", "entropy"):
-        raise NotImplementedError(f"shuffled cells have no measure {measure}")
-    rows = cells.groupBy("cell_x", "cell_y").pivot("type", types).agg(F.sum("n")).fillna(0).toPandas()
-    sizes, totals = rows[types].sum(axis=1).to_numpy(np.int64), rows[types].sum(axis=0).to_numpy(np.int64)
-    mx, my = rows["cell_x"].to_numpy() * width + width // 2, rows["cell_y"].to_numpy() * width + width // 2
-    at = centers.toPandas()
-    orders = [np.lexsort((rows["cell_y"], rows["cell_x"], (mx - cx) ** 2 + (my - cy) ** 2)) for cx, cy in zip(at["cx"], at["cy"])]
-    ref = None if levels is None else np.array([levels.get(i + 1, np.nan) for i in range(len(sizes))])
-
-    def kernel(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for f in frames:
-            out = []
-            for t in f["trial"]:
-                dealt = shuffled_cells(sizes, totals, seed, int(t)).astype(np.float64)
-                best = -np.inf
-                for o in orders:
-                    run = np.cumsum(dealt[o], axis=0)
-                    n = run.sum(axis=1)
-                    if measure == "simpson":
-                        with np.errstate(divide="ignore", invalid="ignore"):
-                            v = 1 - (run * (run - 1)).sum(axis=1) / (n * (n - 1))
-                    else:
-                        p = run / np.maximum(n, 1)[:, None]
-                        v = -(p * np.log(np.where(p > 0, p, 1))).sum(axis=1)
-                    if ref is not None:
-                        with np.errstate(divide="ignore", invalid="ignore"):
-                            v = v / ref
-                    v = np.where((n >= min_size) & (n <= cap) & np.isfinite(v), v if direction == "high" else -v, -np.inf)
-                    best = max(best, v.max())
-                out.append((int(t), best if direction == "high" else -best))
-            yield pd.DataFrame(out, columns=["trial", "score"])
-
-    spark = cells.sparkSession
-    return spark.createDataFrame([(t,) for t in trials], "trial int").repartition(tasks).mapInPandas(kernel, "trial int, score double")
+        raise NotImplementedError(f"cells have no measure {measure}")
+    run = run.astype(np.float64)
+    n = run.sum(axis=1)
+    with np.errstate(divide="ignore", invalid="ignore"):
+        if measure == "simpson":
+            return n, 1 - (run * (run - 1)).sum(axis=1) / (n * (n - 1))
+        p = run / np.maximum(n, 1)[:, None]
+        return n, -(p * np.log(np.where(p > 0, p, 1))).sum(axis=1)
+
+
+def sampled_levels(totals: np.ndarray, cap: int, spec: MixtureSpec, draws: int, knots: int = 160) -> tuple[np.ndarray, np.ndarray]:
+    """Sizes and levels: the quantile of the measure over random candidates of some sizes, to be interpolated in the size.
+
+    What types a random candidate of n points has does not depend on its place: n draws without replacement.
+    """
+    sizes = np.unique(np.round(np.geomspace(min(spec.min_size, cap), cap, knots)).astype(np.int64))
+    rng, rank = np.random.default_rng(spec.seed), max(1, -(-spec.quantile_permille * draws // 1000))
+    out = []
+    for n in sizes:
+        drawn = rng.multivariate_hypergeometric(totals, n, draws) if totals.sum() < 1_000_000_000 else rng.multinomial(n, totals / totals.sum(), draws)
+        out.append(np.partition(measured(drawn, spec.raw_measure)[1], rank - 1)[rank - 1])
+    return sizes, np.array(out)
+
+
+def best_disk(counts: np.ndarray, orders: list[np.ndarray], levels: tuple[np.ndarray, np.ndarray] | None, cap: int, spec: MixtureSpec) -> tuple[float, int, int, int]:
+    """score, size, number of the centre and cells taken of the best disk: of equal ones (to six places) the larger, then the first centre's."""
+    top, sign = (-np.inf, 0, 0, 0), 1 if spec.direction == "high" else -1
+    for c, order in enumerate(orders):
+        n, v = measured(np.cumsum(counts[order], axis=0), spec.raw_measure)
+        if levels is not None:
+            r = np.interp(np.log(np.maximum(n, 1)), np.log(levels[0]), levels[1])
+            with np.errstate(divide="ignore", invalid="ignore"):
+                v = np.where(r > 0, v / r, 1.0 if spec.zero_reference == "neutral" else np.nan)
+        v = np.where((n >= spec.min_size) & (n <= cap) & np.isfinite(v), sign * np.floor(v * 1e6 + 0.5), -np.inf)
+        peak = v.max(initial=-np.inf)
+        if peak > -np.inf:
+            at = np.flatnonzero(v == peak)[-1]
+            top = max(top, (float(peak), int(n[at]), -c, int(at) + 1))
+    return sign * top[0] / 1e6, top[1], -top[2], top[3]
+
+
+def detect_cells(points: DataFrame, centers: DataFrame, spec: MixtureSpec, width: int, tasks: int = 16) -> tuple[DataFrame, list[np.ndarray]]:
+    """Patterns over cells of ``width``, and the cells (cell_x, cell_y) of the significant ones. The points are read once.
+
+    As many cells as the area has, whatever the number of points; that is checked. Index, levels, random data sets and
+    rounds all work on cells; a pattern's points are those of its cells.
+    """
+    from mixscan.operators.detect import PATTERNS, _tested
+
+    if spec.statistic == "mnss" or spec.metric != "euclidean" or spec.ties != "sequential" or spec.null_model != "labels" or spec.zero_reference == "floor":
+        raise NotImplementedError("cells compute mixture measures of disks with shuffled labels")
+    spark = points.sparkSession
+    found = checkpointed(cell_counts(points, width))
+    if found.limit(MOST_CELLS + 1).count() > MOST_CELLS:
+        raise ValueError("too many cells; take a larger width")
+    flat = found.toPandas()
+    types = sorted(flat["type"].unique())
+    rows = flat.pivot_table("n", ["cell_x", "cell_y"], "type", "sum", 0)[types].reset_index() if len(flat) else flat
+    at = centers.orderBy("cid").collect()
+    if not len(rows):
+        return spark.createDataFrame([], PATTERNS), []
+    cx, cy, counts = rows["cell_x"].to_numpy(), rows["cell_y"].to_numpy(), rows[types].to_numpy(np.int64)
+    mx, my = cx * width + width // 2, cy * width + width // 2
+    cap, levels, out, taken, round_ = spec.cap(int(counts.sum())), None, [], [], 1
+    while (spec.r_max is None or round_ <= spec.r_max) and counts.sum() > spec.min_size:
+        left = np.flatnonzero(counts.sum(axis=1))
+        own, sizes, totals = counts[left], counts[left].sum(axis=1), counts.sum(axis=0)
+        orders = [np.lexsort((cy[left], cx[left], (mx[left] - c["cx"]) ** 2 + (my[left] - c["cy"]) ** 2)) for c in at]
+        here = min(cap, int(totals.sum()))
+        if spec.normalised and (levels is None or spec.recalibrate == "per_round"):
+            levels = sampled_levels(totals, here, spec, spec.m * len(at))
+        shared = spark.sparkContext.broadcast((sizes, totals, orders, levels))
+
+        def kernel(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            sizes, totals, orders, levels = shared.value
+            for f in frames:
+                got = [best_disk(shuffled_cells(sizes, totals, spec.seed, int(t)), orders, levels, here, spec) for t in f["trial"]]
+                yield pd.DataFrame([(t, c if n else -1, n, v) for t, (v, n, c, _) in zip(f["trial"].tolist(), got)], columns=["trial", "cid", "size", "score"])
+
+        top = best_disk(own, orders, levels, here, spec)
+
+        def best(trials: list[int]) -> list[tuple[int, int, float]]:
+            drawn = [t for t in trials if t]
+            frame = spark.createDataFrame([(t,) for t in drawn], "trial int").repartition(min(tasks, len(drawn)))
+            got = {r["trial"]: (r["cid"], r["size"], r["score"]) for r in frame.mapInPandas(kernel, "trial int, cid int, size long, score double").collect()}
+            return [(top[2] if top[1] else -1, top[1], top[0]) if t == 0 else got[t] for t in trials]
+
+        (c, size, score), b, done = _tested(spec, best)
+        shared.unpersist()
+        if c < 0:
+            break
+        inside = left[orders[c][: top[3]]]
+        held, far = counts[inside].sum(axis=0), float(np.sqrt(((mx[inside] - at[c]["cx"]) ** 2 + (my[inside] - at[c]["cy"]) ** 2).max()))
+        p = (1 + b) / (done + 1) if spec.p_rule == "plus_one" else b / done
+        level = None if levels is None else float(np.interp(np.log(size), np.log(levels[0]), levels[1]))
+        out.append((round_, at[c]["cid"], at[c]["cx"], at[c]["cy"], far, size, score, level, p, b / done, p <= spec.alpha, float(measured(held[None, :], "simpson")[1][0]), {t: int(k) for t, k in zip(types, held) if k}))
+        if p > spec.alpha:
+            break
+        taken.append(np.stack([cx[inside], cy[inside]], axis=1))
+        counts = counts.copy()
+        counts[inside] = 0
+        round_ += 1
+    return spark.createDataFrame(out, PATTERNS), taken
+
+
+def members_of(points: DataFrame, cells_: np.ndarray, width: int) -> DataFrame:
+    """The points of some cells."""
+    own = points.sparkSession.createDataFrame([(int(a), int(b)) for a, b in cells_], "cell_x long, cell_y long")
+    at = points.withColumns({"cell_x": F.expr(f"x div {width}"), "cell_y": F.expr(f"y div {width}")})
+    return at.join(F.broadcast(own), ["cell_x", "cell_y"], "left_semi").drop("cell_x", "cell_y")

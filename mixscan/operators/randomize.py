@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from mixscan.sources.points import numbered
+
 SIDE = 10_000
 
 
@@ -13,13 +15,19 @@ def trial_frame(spark: SparkSession, first: int, n: int) -> DataFrame:
 
 
 def shuffle_labels(points: DataFrame, first: int, n: int, seed: int = 42) -> DataFrame:
-    """trial, pid, type: in each trial the points in hash order take the types of the points in pid order."""
-    spark = points.sparkSession
+    """trial, pid, type: in each trial the points in hash order take the types of the points in pid order.
+
+    Both orders come from range sorts, so no task holds a trial: all trials are sorted at once, and as each has all
+    points, a point's rank in its trial is what is left of its rank over all trials.
+    """
     base = points.select("pid", "type")
-    ordinal = base.select("type", F.row_number().over(Window.orderBy("pid")).alias("r"))
-    each = base.select("pid").crossJoin(F.broadcast(trial_frame(spark, first, n)))
-    h = F.md5(F.concat_ws("|", F.lit(seed), F.col("trial"), F.col("pid")).cast("binary"))
-    dealt = each.select("trial", "pid", F.row_number().over(Window.partitionBy("trial").orderBy(h, "pid")).alias("r"))
+    total = base.count()
+    if not total:
+        return base.select(F.lit(first).alias("trial"), "pid", "type")
+    ordinal = numbered(base, [F.col("pid")], "r").select("r", "type")
+    each = base.select("pid").crossJoin(F.broadcast(trial_frame(points.sparkSession, first, n)))
+    each = each.withColumn("h", F.md5(F.concat_ws("|", F.lit(seed), F.col("trial"), F.col("pid")).cast("binary")))
+    dealt = numbered(each, [F.col("trial"), F.col("h"), F.col("pid")], "g").select("trial", "pid", (F.col("g") % total).alias("r"))
     return dealt.join(ordinal, "r").select("trial", "pid", "type")
 
 

@@ -17,6 +17,11 @@ def _by(seq: DataFrame) -> list[str]:
     return ["trial", "cid"] if "trial" in seq.columns else ["cid"]
 
 
+def _disks(seq: DataFrame) -> DataFrame:
+    """With closed ties, only positions that end a full disk are candidates."""
+    return seq.filter("rim") if "rim" in seq.columns else seq
+
+
 def prefix_counts(seq: DataFrame, types: list[str]) -> DataFrame:
     """Adds n_<type> for each type: running sums along the sequence."""
     run = Window.partitionBy(*_by(seq)).orderBy("pos").rowsBetween(Window.unboundedPreceding, 0)
@@ -34,7 +39,7 @@ def score_full(seq: DataFrame, types: list[str], measure: str = "simpson", total
         value = mnss_llr(counts_array(types), F.array(*(F.lit(t).cast("long") for t in totals)))
     else:
         value = MEASURES[measure].full(counts_array(types))
-    return counts.select(*_by(seq), F.col("pos").alias("size"), value.alias("f"))
+    return _disks(counts).select(*_by(seq), F.col("pos").alias("size"), value.alias("f"))
 
 
 def score_incremental(seq: DataFrame, measure: str = "simpson", min_size: int = 2) -> DataFrame:
@@ -44,10 +49,11 @@ def score_incremental(seq: DataFrame, measure: str = "simpson", min_size: int =
     run = Window.partitionBy(*by).orderBy("pos").rowsBetween(Window.unboundedPreceding, 0)
     stepped = seq.withColumn("_add", m.step((F.row_number().over(own) - 1).cast("long")))
     theta = stepped.withColumn("theta", F.sum("_add").over(run)).filter(F.col("pos") >= min_size)
-    return theta.select(*by, F.col("pos").alias("size"), "theta", m.value(F.col("theta"), F.col("pos")).alias("f"))
+    return _disks(theta).select(*by, F.col("pos").alias("size"), "theta", m.value(F.col("theta"), F.col("pos")).alias("f"))
 
 
 def scored(seq: DataFrame, measure: str, algorithm: str, types: list[str] | None = None, min_size: int = 2) -> DataFrame:
+    """Scores of the prefixes, or with closed ties (a column rim) of the full disks."""
     if algorithm not in ("baseline", "exact", "reduced"):
         raise NotImplementedError(f"the window tier has no {algorithm} detection")
     if algorithm == "baseline" or MEASURES[measure].step is None:
@@ -59,8 +65,11 @@ def score_blocked(points: DataFrame, centers: DataFrame, cap: int, measure: str
     """The exact scores, but a centre's points are cut into distance rings that are scanned side by side.
 
     Type counts per ring add up, so what lies inside a ring's inner edge (counts, and theta from them) starts its scan.
+    d2 and pid are those of the candidate's last point.
     """
     m = MEASURES[measure]
+    if m.step is None or measure not in ("simpson", "entropy", "richness"):
+        raise NotImplementedError(f"blocks have no measure {measure}")
     near = cross_centers(points, centers).withColumn("ring", F.floor(F.sqrt("d2") / ring).cast("int"))
     per = near.groupBy("cid", "ring", "type").agg(F.count("*").alias("n"))
     types = F.array_sort(F.collect_set(F.struct("type", "n")))
@@ -86,12 +95,19 @@ def score_blocked(points: DataFrame, centers: DataFrame, cap: int, measure: str
     rows = rows.withColumn("_add", m.step((F.row_number().over(own) - 1 + F.col("carry")).cast("long")))
     rows = rows.withColumn("size", F.row_number().over(run) + F.col("start")).withColumn("theta", F.col("theta0") + F.sum("_add").over(run))
     rows = rows.filter((F.col("size") <= cap) & (F.col("size") >= min_size))
-    return rows.select("cid", "size", "theta", m.value(F.col("theta"), F.col("size")).alias("f"))
+    return rows.select("cid", "size", "theta", m.value(F.col("theta"), F.col("size")).alias("f"), "d2", "pid")
+
+
+#: Levels that may be broadcast, of 16 bytes each.
+BROADCAST_LEVELS = 1_000_000
 
 
-def indexed(scores: DataFrame, reference: DataFrame) -> DataFrame:
-    """Adds r and index; sizes with reference level 0 are not ranked. The reference has a row per size up to the cap."""
-    return scores.join(F.broadcast(reference.select("size", "r")), "size").withColumn("index", normalised_index(F.col("f"), F.col("r"))).filter("index is not null")
+def indexed(scores: DataFrame, reference: DataFrame, zero: str = "skip") -> DataFrame:
+    """Adds r and index; sizes with reference level 0 are ranked as ``zero`` says. The reference has a row per size up to the cap."""
+    levels = reference.select("size", "r")
+    small = levels.limit(BROADCAST_LEVELS + 1).count() <= BROADCAST_LEVELS
+    met = scores.join(F.broadcast(levels) if small else levels, "size")
+    return met.withColumn("index", normalised_index(F.col("f"), F.col("r"), zero)).filter("index is not null")
 
 
 def ranking(score: Column, direction: str) -> Column:
@@ -103,5 +119,6 @@ def ranking(score: Column, direction: str) -> Column:
 def best_candidate(scores: DataFrame, score: str = "index", direction: str = "high", by: list[str] | None = None) -> DataFrame:
     """The best candidate of all (or per ``by``): cid, size and its score."""
     by = by or (["trial"] if "trial" in scores.columns else [])
-    top = scores.groupBy(*by).agg(F.max_by(F.struct("cid", "size", F.col(score).alias(score)), ranking(F.col(score), direction)).alias("top"))
+    more = [c for c in ("d2", "pid") if c in scores.columns]
+    top = scores.groupBy(*by).agg(F.max_by(F.struct("cid", "size", F.col(score).alias(score), *more), ranking(F.col(score), direction)).alias("top"))
     return top.filter("top is not null").select(*by, "top.*")

@@ -22,7 +22,7 @@ def null_maxima(seq: DataFrame, points: DataFrame, reference: DataFrame | None,
     """trial, cid, size and score of the best candidate in trials first to first + n - 1; a row per trial leaves the window."""
     if spec.null_model == "locations":
         moved = redistributed(points, first, n, spec.seed)
-        parts = [build_sequences(moved.filter(F.col("trial") == t).drop("trial"), centers, spec.cap(points.count()), metric=spec.metric).withColumn("trial", F.lit(t)) for t in range(first, first + n)]
+        parts = [build_sequences(moved.filter(F.col("trial") == t).drop("trial"), centers, spec.cap(points.count()), spec.ties, spec.metric).withColumn("trial", F.lit(t)) for t in range(first, first + n)]
         trials = parts[0]
         for p in parts[1:]:
             trials = trials.unionByName(p)
@@ -41,10 +41,10 @@ def observed_best(seq: DataFrame, reference: DataFrame | None, spec: MixtureSpec
         return best_candidate(scores.withColumnRenamed("f", "score"), "score", spec.direction, by or [])
     if spec.algorithm == "reduced":
         cap = seq.agg(F.max("pos")).first()[0] or 0
-        top, _ = score_reduced(seq, reference, cap, spec.measure, spec.direction, spec.lam, spec.gamma, spec.min_size)
+        top, _ = score_reduced(seq, reference, cap, spec.measure, spec.direction, spec.lam, spec.gamma, spec.min_size, spec.zero_reference)
         top = top.withColumnRenamed("index", "score")
         return top if by else top.drop("trial")
-    scores = indexed(scored(seq, spec.measure, spec.algorithm, types, spec.min_size), reference)
+    scores = indexed(scored(seq, spec.measure, spec.algorithm, types, spec.min_size), reference, spec.zero_reference)
     return best_candidate(scores.select(*(by or []), "cid", "size", F.col("index").alias("score")), "score", spec.direction, by or [])
 
 
@@ -67,61 +67,95 @@ def point_arrays(points: DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray,
     return rows["x"].to_numpy(np.int64), rows["y"].to_numpy(np.int64), codes, names, rows["pid"].to_numpy(np.int64)
 
 
-def array_scan(centers: DataFrame, arrays: tuple, spec: MixtureSpec, trials: list[int], levels: np.ndarray | None, cap: int, labels: dict[int, np.ndarray] | None = None, tasks: int = 16) -> DataFrame:
-    """trial, cid, size, score, n_scored per task: the best candidate of each trial among the task's centres.
-
-    The reduced algorithm ranks the sequences of a task; its shares hold for each task.
-    """
-    x, y, codes, names, _ = arrays
-    totals = np.bincount(codes, minlength=len(names)) if spec.statistic == "mnss" else None
-    r = np.ones(cap) if levels is None else levels
+#: Sequences that are broadcast to the tasks, in bytes.
+MOST_SEQUENCE_BYTES = 1 << 29
+
+
+class Sorted:
+    """The sequences of a set of centres over fixed points, sorted once by the cluster and broadcast: every trial only deals types anew."""
+
+    def __init__(self, centers: DataFrame, arrays: tuple, spec: MixtureSpec, cap: int, tasks: int = 16) -> None:
+        x, y, self.codes, self.names, _ = arrays
+        if spec.null_model == "locations":
+            raise NotImplementedError("the array tier draws no places anew; use the window tier")
+        rows = centers.orderBy("cid").collect()
+        self.cap, self.cid = cap, np.array([r["cid"] for r in rows])
+        if cap * len(rows) * (5 if spec.ties == "closed" else 4) > MOST_SEQUENCE_BYTES:
+            raise ValueError("too many sequences for the array tier; use the blocked or cell tier")
+        self.spark = centers.sparkSession
+        sc = self.spark.sparkContext
+        points = sc.broadcast((x, y))
+        metric, ties = spec.metric, spec.ties
+
+        def kernel(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            x, y = points.value
+            for f in frames:
+                for cid, cx, cy in zip(f["cid"], f["cx"], f["cy"]):
+                    order, rims = kernels.sorted_points(x, y, [cx], [cy], cap, metric, ties)
+                    yield pd.DataFrame({"cid": [cid], "points": [order.tobytes()], "rims": [rims.tobytes() if rims is not None else b""]})
+
+        got = {r["cid"]: r for r in centers.repartition(tasks, "cid").mapInPandas(kernel, "cid int, points binary, rims binary").collect()}
+        order = np.ascontiguousarray(np.stack([np.frombuffer(got[c]["points"], np.int32) for c in self.cid], axis=1))
+        rims = np.ascontiguousarray(np.stack([np.frombuffer(got[c]["rims"], bool) for c in self.cid], axis=1)) if ties == "closed" else None
+        self.shared = sc.broadcast((order, rims, self.codes))
+        points.unpersist()
+
+    def scan(self, spec: MixtureSpec, levels: np.ndarray | None) -> kernels.Scan:
+        totals = np.bincount(self.codes, minlength=len(self.names)) if spec.statistic == "mnss" else None
+        direction = "high" if spec.statistic == "mnss" else spec.direction
+        return kernels.Scan(self.cap, len(self.names), spec.raw_measure, np.ones(self.cap) if levels is None else levels, totals, direction, spec.min_size, spec.zero_reference)
+
+    def close(self) -> None:
+        self.shared.destroy()
+
+
+def array_scan(held: Sorted, spec: MixtureSpec, trials: list[int], levels: np.ndarray | None, labels: dict[int, np.ndarray] | None = None, tasks: int = 16) -> DataFrame:
+    """trial, cid, size, score, n_scored, work: the best candidate of each trial. A task has whole trials, so results do not depend on their number."""
+    scan, shared, cid, seed = held.scan(spec, levels), held.shared, held.cid, spec.seed
+    algorithm, lam, gamma = spec.algorithm, spec.lam, spec.gamma
+    if algorithm not in kernels.ALGORITHMS:
+        raise NotImplementedError(f"the array tier has no {algorithm} detection")
+    at_once = max(1, kernels.LANES // len(cid))
 
     def kernel(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        held = list(frames)
-        if not sum(map(len, held)):
-            return
-        rows = pd.concat(held, ignore_index=True).sort_values("cid")
-        order = np.stack([kernels.sequence(x, y, cx, cy, cap, spec.metric) for cx, cy in zip(rows["cx"], rows["cy"])])
-        cid, out = rows["cid"].to_numpy(), []
-        scan = kernels.Scan(cap, len(names), spec.raw_measure, r, totals)
-        for t in trials:
-            dealt = labels[t] if labels else kernels.permuted(codes, spec.seed, t)
-            row, size, score, done = kernels.best_of(scan, dealt[order], "high" if spec.statistic == "mnss" else spec.direction, spec.min_size, spec.algorithm, spec.lam, spec.gamma)
-            out.append((t, int(cid[row]) if row >= 0 else -1, size, score, done))
-        yield pd.DataFrame(out, columns=["trial", "cid", "size", "score", "n_scored"])
-
-    dealt = centers.repartition(tasks, "cid")
-    return dealt.mapInPandas(kernel, "trial int, cid int, size long, score double, n_scored long")
-
+        order, rims, codes = shared.value
+        for f in frames:
+            own = f["trial"].tolist()
+            for first in range(0, len(own), at_once):
+                part = own[first : first + at_once]
+                dealt = np.stack([labels[t] if labels else kernels.permuted(codes, seed, t) for t in part])
+                found = kernels.best_of(scan, order, dealt, algorithm, lam, gamma, rims)
+                rows = [(t, int(cid[s]) if s >= 0 else -1, n, v, c, w) for t, (s, n, v, c, w) in zip(part, found)]
+                yield pd.DataFrame(rows, columns=["trial", "cid", "size", "score", "n_scored", "work"])
 
-def array_maxima(found: DataFrame, direction: str = "high") -> DataFrame:
-    """trial, cid, size, score, n_scored over all tasks."""
-    from mixscan.operators.score import ranking
+    frame = held.spark.createDataFrame([(t,) for t in trials], "trial int")
+    return frame.repartition(min(tasks, len(trials))).mapInPandas(kernel, "trial int, cid int, size long, score double, n_scored long, work long")
 
-    best = found.groupBy("trial").agg(F.max_by(F.struct("cid", "size", "score"), F.when(F.col("cid") >= 0, ranking(F.col("score"), direction))).alias("top"), F.sum("n_scored").alias("n_scored"))
-    return best.select("trial", "top.*", "n_scored")
 
-
-def array_levels(centers: DataFrame, arrays: tuple, spec: MixtureSpec, cap: int, tasks: int = 16) -> np.ndarray:
+def array_levels(held: Sorted, spec: MixtureSpec, tasks: int = 16) -> np.ndarray:
     """The reference level by size from trials 1 to m: pooled scores travel as columns of sizes, so each task ranks whole sizes."""
-    x, y, codes, names, _ = arrays
+    cap, shared, seed, m, rank_of = held.cap, held.shared, spec.seed, spec.m, spec.quantile_permille
     parts = max(1, min(tasks, cap // 64))
     edges = np.linspace(0, cap, parts + 1).astype(int)
+    scan = kernels.Scan(cap, len(held.names), spec.raw_measure, np.ones(cap))
+    width = max(1, kernels.CELLS // len(held.cid))
 
     def kernel(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for rows in frames:
-            for cid, cx, cy in zip(rows["cid"], rows["cx"], rows["cy"]):
-                order = kernels.sequence(x, y, cx, cy, cap, spec.metric)
-                scan = kernels.Scan(cap, len(names), spec.raw_measure, np.ones(cap))
-                types = np.stack([kernels.permuted(codes, spec.seed, t)[order] for t in range(1, spec.m + 1)])
-                f = scan.step(types, 0, np.zeros((spec.m, len(names)), np.int64), np.zeros(spec.m))
-                yield pd.DataFrame({"part": range(parts), "f": [np.ascontiguousarray(f[:, a:b]).tobytes() for a, b in zip(edges, edges[1:])]})
+        order, _, codes = shared.value
+        for f in frames:
+            for t in f["trial"]:
+                lanes = kernels.Lanes(scan, order, kernels.permuted(codes, seed, int(t))[None, :], False)
+                for k, (a, b) in enumerate(zip(edges, edges[1:])):
+                    got = [lanes.advance(min(width, b - at)) for at in range(a, b, width)]
+                    yield pd.DataFrame({"part": [k], "f": [np.concatenate(got).tobytes()]})
 
     def ranked(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         a, b = edges[key[0]], edges[key[0] + 1]
-        pool = np.concatenate([np.frombuffer(v).reshape(spec.m, b - a) for v in rows["f"]])
-        rank = max(1, -(-spec.quantile_permille * len(pool) // 1000))
-        return pd.DataFrame({"size": np.arange(a + 1, b + 1), "r": np.partition(pool, rank - 1, axis=0)[rank - 1]})
-
-    found = centers.repartition(tasks, "cid").mapInPandas(kernel, "part int, f binary").groupBy("part").applyInPandas(ranked, "size long, r double").toPandas()
-    return found.sort_values("size")["r"].to_numpy()
+        pool = np.concatenate([np.frombuffer(v).reshape(b - a, -1) for v in rows["f"]], axis=1)
+        rank = max(1, -(-rank_of * pool.shape[1] // 1000))
+        return pd.DataFrame({"size": np.arange(a + 1, b + 1), "r": np.partition(pool, rank - 1, axis=1)[:, rank - 1]})
+
+    trials = held.spark.createDataFrame([(t,) for t in range(1, m + 1)], "trial int").repartition(m)
+    found = trials.mapInPandas(kernel, "part int, f binary").groupBy("part").applyInPandas(ranked, "size long, r double").toPandas()
+    levels = found.sort_values("size")["r"].to_numpy()
+    return kernels.floored(levels, spec.raw_measure) if spec.zero_reference == "floor" else levels

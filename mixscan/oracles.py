@@ -191,7 +191,8 @@ SELECT cid, {big('sum(n) OVER (PARTITION BY cid, rim)')} AS size, type, n FROM t
     "mnss_full": f"{LONG} SELECT cid, size, {e6('llr')} AS llr_e6 FROM ({MNSS})",
     "simpson_incremental": f"{LONG} SELECT cid, pos AS size, {big('sum(c * (c - 1))')} AS theta FROM n WHERE pos >= 2 GROUP BY cid, pos",
     "simpson_blocked": f"{LONG} SELECT cid, pos AS size, {big('sum(c * (c - 1))')} AS theta FROM n WHERE pos >= 2 GROUP BY cid, pos",
-    "full_vs_incremental_diff": f"{base()} SELECT count(*) AS n_rows, CAST(0 AS BIGINT) AS n_diff FROM q WHERE pos >= 2",
+    "full_vs_incremental_diff": f"""{LONG}, f AS (SELECT cid, pos, {e6('1.0 - CAST(sum(c * (c - 1)) AS DOUBLE) / CAST(pos * (pos - 1) AS DOUBLE)')} AS a, {e6('1.0 - CAST(sum(c * c) - pos AS DOUBLE) / CAST(pos * (pos - 1) AS DOUBLE)')} AS b FROM n WHERE pos >= 2 GROUP BY cid, pos)
+SELECT count(*) AS n_rows, count(*) FILTER (WHERE a <> b) AS n_diff, {big('sum(a)')} AS sum_full, {big('sum(b)')} AS sum_incremental FROM f""",
     "label_shuffle": f"{base()}, {LABELS} SELECT trial, pid, type FROM lab WHERE trial BETWEEN 1 AND {M_CAL}",
     "label_shuffle_totals": f"SELECT CAST(t.range AS INTEGER) AS trial, type, count(*) AS n FROM ({POINTS['documents']}), range(1, {M_CAL + 1}) t GROUP BY ALL",
     **{f"reference_{d}_{m}": f"{base()}, {LABELS}, {scores(m)}, {levels(PERMILLE if d == 'high' else 1000 - PERMILLE)} SELECT size, n_scores, {e6('r')} AS r_e6 FROM ref" for d in ("high", "low") for m in ("simpson", "entropy")},
@@ -211,7 +212,7 @@ SELECT cid, {big('sum(n) OVER (PARTITION BY cid, rim)')} AS size, type, n FROM t
     "detect_round2": rounds(2),
     "pattern_members": members("low"),
     "pattern_overlap": f"SELECT count(*) FILTER (WHERE a.pid IS NOT NULL AND b.pid IS NOT NULL) AS n_both, count(*) FILTER (WHERE b.pid IS NULL) AS n_only_a, count(*) FILTER (WHERE a.pid IS NULL) AS n_only_b FROM ({members('high')}) a FULL JOIN ({members('low')}) b ON a.pid = b.pid",
-    "f1_planted": f"""WITH p AS ({_PLANTED}), t AS (SELECT (x-2000)*(x-2000)+(y-8000)*(y-8000) <= 2250000 AS d, region < 2 AS t FROM p),
+    "f1_of_a_disk": f"""WITH p AS ({_PLANTED}), t AS (SELECT (x-2000)*(x-2000)+(y-8000)*(y-8000) <= 2250000 AS d, region < 2 AS t FROM p),
 n AS (SELECT count(*) FILTER (WHERE d AND t) AS tp, count(*) FILTER (WHERE d AND NOT t) AS fp, count(*) FILTER (WHERE t AND NOT d) AS fn FROM t)
 SELECT tp, fp, fn, {e6('2.0 * tp / (2 * tp + fp + fn)')} AS f1_e6 FROM n""",
     "squeeze_spread": f"""{base('part', cap=False)}, ty AS (SELECT DISTINCT type FROM p),
@@ -223,6 +224,7 @@ SELECT pos AS size, type, {e6('min(CAST(c AS DOUBLE) / pos)')} AS min_e6, {e6('m
     "composition_grouping_sets": f"SELECT region, segment, count(*) AS n, {big('grouping(region) * 2 + grouping(segment)')} AS gid FROM {SEGMENTS} GROUP BY GROUPING SETS ((region, segment), (segment), ())",
     "cells_counts": f"SELECT x // {CELL} AS cell_x, y // {CELL} AS cell_y, type, count(*) AS n FROM ({POINTS['lineitem']}) GROUP BY ALL",
     "cells_best": CELLS_BEST,
+    "sql_surface": f"SELECT user_id, {big('sum(c)')} AS n, {e6(SIMPSON_FOLD)} AS simpson_e6 FROM (SELECT user_id, event_type, count(*) AS c FROM events GROUP BY ALL) GROUP BY user_id",
     "ring_candidates": f"""{WIDE}, k AS (SELECT a.cid, a.pos AS inn, b.pos AS out_, {', '.join(f'b.n_{t} - a.n_{t} AS m_{t}' for t in LANGS)} FROM n a JOIN n b ON a.cid = b.cid AND b.pos > a.pos WHERE a.pos IN (50, 100))
 SELECT cid, inn AS "inner", out_ AS "outer", {e6(f"1.0 - CAST({' + '.join(f'm_{t} * (m_{t} - 1)' for t in LANGS)} AS DOUBLE) / CAST((out_ - inn) * (out_ - inn - 1) AS DOUBLE)")} AS f_e6 FROM k WHERE out_ - inn >= {MIN_SIZE}""",
     "asof_label": """WITH e AS (SELECT event_id, user_id AS k, CAST(floor(epoch(ts)) AS BIGINT) AS t FROM events),

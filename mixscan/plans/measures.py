@@ -20,12 +20,6 @@ def point_f1(detected: DataFrame, truth: DataFrame) -> DataFrame:
     return sums.withColumn("f1", F.when(total > 0, 2.0 * F.col("tp") / total).otherwise(1.0))
 
 
-def averaged_f1(per_set: DataFrame, by: list[str]) -> DataFrame:
-    """mean_f1 of the data sets and pooled_f1 of their sums, per configuration."""
-    s = {k: F.sum(k) for k in ("tp", "fp", "fn")}
-    return per_set.groupBy(*by).agg(F.avg("f1").alias("mean_f1"), (2 * s["tp"] / (2 * s["tp"] + s["fp"] + s["fn"])).alias("pooled_f1"), F.count("*").alias("n_sets"))
-
-
 def space_share(lam: int, gamma: float) -> float:
     """Share of all candidates that lam stages score when each keeps a share gamma of the sequences."""
     return sum(gamma**i for i in range(lam)) / lam

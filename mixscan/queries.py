@@ -10,7 +10,9 @@ from pyspark.sql import functions as F
 
 from mixscan.config import MixtureSpec
 from mixscan.functions.measures import e6, entropy, mnss_llr, simpson, simpson_from_theta
+from mixscan.functions import udfs
 from mixscan.operators import calibrate, candidates, cells, detect, randomize, reduce, relational, score, significance
+from mixscan.operators.store import checkpointed
 from mixscan.plans import measures, workloads
 from mixscan.sources import points as src
 from mixscan.streaming import mixtures
@@ -31,7 +33,7 @@ class Docs:
 
     def __init__(self, spark: SparkSession, sf_dir: str, name: str = "documents", grid: int = GRID) -> None:
         self.spark = spark
-        self.points = src.FIXTURES[name](spark, sf_dir)
+        self.points = checkpointed(src.FIXTURES[name](spark, sf_dir))
         self.n = self.points.count()
         self.cap = SPEC.cap(self.n)
         self.centers = candidates.grid_centers(spark, grid)
@@ -133,7 +135,7 @@ def full_vs_incremental_diff(spark: SparkSession, sf_dir: str) -> DataFrame:
     a = score.score_full(seq, d.types()).filter("size >= 2").select("cid", "size", e6(F.col("f")).alias("a"))
     b = score.score_incremental(seq).select("cid", "size", e6(F.col("f")).alias("b"))
     met = a.join(b, ["cid", "size"], "full_outer")
-    return met.agg(F.count("*").alias("n_rows"), F.count(F.when(~F.col("a").eqNullSafe(F.col("b")), 1)).alias("n_diff"))
+    return met.agg(F.count("*").alias("n_rows"), F.count(F.when(~F.col("a").eqNullSafe(F.col("b")), 1)).alias("n_diff"), F.sum("a").alias("sum_full"), F.sum("b").alias("sum_incremental"))
 
 
 def label_shuffle(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -225,12 +227,52 @@ def detect_planted(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def f1_planted(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Points within 1500 of the first target's centre, as a detection of both targets."""
+    """Accuracy of the detection on the planted orders: its points against both targets'."""
+    p = checkpointed(src.planted_orders(spark, sf_dir))
+    _, found, _ = detect.detect_arrays(spark, p.drop("region"), candidates.grid_centers(spark, 10), PLANTED)
+    hit = spark.createDataFrame([(int(i),) for part in found for i in part], "pid long")
+    return measures.point_f1(hit, p.filter("region < 2").select("pid")).select("tp", "fp", "fn", e6(F.col("f1")).alias("f1_e6"))
+
+
+def f1_of_a_disk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The measure itself, on a disk of 1500 about the first target's centre."""
     p = src.planted_orders(spark, sf_dir)
     near = p.filter((F.col("x") - 2000) * (F.col("x") - 2000) + (F.col("y") - 8000) * (F.col("y") - 8000) <= 1500 * 1500)
     return measures.point_f1(near.select("pid"), p.filter("region < 2").select("pid")).select("tp", "fp", "fn", e6(F.col("f1")).alias("f1_e6"))
 
 
+def detect_tier(algorithm: str, spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The planted orders by the tiers for large point sets."""
+    p = src.planted_orders(spark, sf_dir).drop("region")
+    spec = PLANTED.with_(algorithm=algorithm, M=19) if algorithm == "cells" else PLANTED.with_(algorithm=algorithm, M=4, m=2, alpha=0.2, r_max=1)
+    return detect.detect(p, candidates.grid_centers(spark, 10 if algorithm == "cells" else 4), spec, 250)
+
+
+def ordered_best(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The candidate in which the higher of the customers' ordered classes (balance quarters) are most over-represented."""
+    p = src.customers(spark, sf_dir)
+    quarter = p.withColumn("type", F.least(F.floor(F.col("x") / 2500), F.lit(3)).cast("string"))
+    moved = checkpointed(quarter.withColumn("x", F.pmod(F.xxhash64("pid"), F.lit(10_000))))
+    totals = {r["type"]: r["n"] for r in moved.groupBy("type").agg(F.count("*").alias("n")).collect()}
+    types = sorted(totals)
+    seq = candidates.build_sequences(moved, candidates.grid_centers(spark, GRID), SPEC.cap(moved.count()))
+    counts = score.prefix_counts(seq, types).filter(F.col("pos") >= SPEC.min_size)
+    value = udfs.ordered_scan(score.counts_array(types), F.array(*(F.lit(totals[t]).cast("long") for t in types)))
+    return score.best_candidate(counts.select("cid", F.col("pos").alias("size"), value.alias("llr")), "llr").select("cid", "size", e6(F.col("llr")).alias("llr_e6"))
+
+
+def sql_surface(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The measures as SQL functions, in a query that is SQL text."""
+    udfs.register(spark)
+    return spark.sql(
+        """
+        SELECT user_id, cast(sum(n) AS BIGINT) AS n, cast(floor(simpson(collect_list(n)) * 1000000 + 0.5) AS BIGINT) AS simpson_e6
+        FROM (SELECT user_id, event_type, count(*) AS n FROM {events} GROUP BY user_id, event_type) GROUP BY user_id
+        """,
+        events=src.load(spark, sf_dir, "events"),
+    )
+
+
 def squeeze_spread(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = Docs(spark, sf_dir, "part")
     types = d.types()
@@ -389,7 +431,8 @@ REGISTRY: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "p_value_high": partial(p_value, "high"), "p_value_low": partial(p_value, "low"),
     "heuristic_stage1_survivors": heuristic_stage1_survivors, "heuristic_best": heuristic_best, "space_share": space_share,
     "detect_round1": partial(detect_rounds, 1), "detect_round2": partial(detect_rounds, 2), "pattern_members": pattern_members, "pattern_overlap": pattern_overlap,
-    "detect_planted": detect_planted, "f1_planted": f1_planted, "squeeze_spread": squeeze_spread,
+    "detect_planted": detect_planted, "f1_planted": f1_planted, "f1_of_a_disk": f1_of_a_disk, "detect_cells": partial(detect_tier, "cells"), "detect_blocked": partial(detect_tier, "blocked"),
+    "ordered_best": ordered_best, "sql_surface": sql_surface, "squeeze_spread": squeeze_spread,
     "composition_pivot": composition_pivot, "composition_rollup": partial(composition, "rollup"), "composition_cube": partial(composition, "cube"),
     "composition_grouping_sets": partial(composition, "sets"), "cells_counts": cells_counts, "cells_best": cells_best, "ring_candidates": ring_candidates,
     "asof_label": asof_label, "interval_pairs": interval_pairs, "mixture_by_hour": mixture_by_hour, "mixture_sliding": mixture_sliding,

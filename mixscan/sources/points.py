@@ -7,9 +7,9 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from mixscan.operators.store import checkpointed
+
 SIDE = 10_000
-#: Cut points of a distributed global rank.
-RANK_PARTS = 64
 
 
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -36,20 +36,26 @@ def drain(df: DataFrame) -> None:
     df.write.format("noop").mode("overwrite").save()
 
 
-def global_rank(df: DataFrame, value: Column, tie: Column, name: str) -> DataFrame:
-    """Adds the rank (from 0) by value and tie. Parts of the value range are ranked apart and shifted by the rows before them."""
-    df = df.withColumn("_v", value)
-    cuts = sorted(set(df.select(F.col("_v").cast("double").alias("v")).approxQuantile("v", [i / RANK_PARTS for i in range(1, RANK_PARTS)], 0.005)))
-    part = F.lit(0)
-    for c in cuts:
-        part = part + (F.col("_v").cast("double") > F.lit(c)).cast("int")
-    df = df.withColumn("_part", part)
-    counts = df.groupBy("_part").agg(F.count("*").alias("_n"))
+def numbered(df: DataFrame, order: list[Column], name: str) -> DataFrame:
+    """Adds the rank from 0 in ``order``, which must leave no ties: one range sort, written once, and an offset for each task.
+
+    As many parts as the session shuffles to; a frequent value is dealt over several by what follows it in ``order``.
+    """
+    parts = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    place = F.monotonically_increasing_id()
+    rows = checkpointed(df.repartitionByRange(parts, *order).sortWithinPartitions(*order).withColumn("_place", place))
+    part = F.shiftright("_place", 33)
+    counts = rows.groupBy(part.alias("_part")).agg(F.count("*").alias("_n"))
     before = Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
     shift = counts.select("_part", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_shift"))
-    inside = Window.partitionBy("_part").orderBy("_v", tie)
-    ranked = df.withColumn("_r", F.row_number().over(inside) - 1).join(F.broadcast(shift), "_part")
-    return ranked.withColumn(name, F.col("_r") + F.col("_shift")).drop("_v", "_part", "_r", "_shift")
+    inside = F.col("_place").bitwiseAND(F.lit((1 << 33) - 1))
+    # as many rows as parts
+    return rows.withColumn("_part", part).join(F.broadcast(shift), "_part").withColumn(name, inside + F.col("_shift")).drop("_place", "_part", "_shift")
+
+
+def global_rank(df: DataFrame, value: Column, tie: Column, name: str) -> DataFrame:
+    """Adds the rank (from 0) by value and tie."""
+    return numbered(df, [value, tie], name)
 
 
 def ranked_to(df: DataFrame, value: Column, tie: Column, name: str, n: int) -> DataFrame:
@@ -111,8 +117,7 @@ def events(spark: SparkSession, sf_dir: str) -> DataFrame:
 def line_items(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Order and line number repeat, so whole rows are numbered."""
     d = load(spark, sf_dir, "lineitem")
-    rest = [c for c in d.columns if c != "l_orderkey"]
-    d = global_rank(d, F.col("l_orderkey"), F.struct(*rest), "pid")
+    d = numbered(d, [F.col("l_orderkey"), *(F.col(c) for c in d.columns if c != "l_orderkey")], "pid")
     return _ranked_points(d, F.col("pid"), F.col("l_returnflag"), F.col("l_extendedprice"), F.unix_micros(F.col("l_shipdate").cast("timestamp")))
 
 
@@ -130,12 +135,17 @@ DISTRACTOR_RADIUS = 1500
 DENSITY = {"30/70": (785, 1000), "35/65": (1000, 1000), "45/55": (1000, 667)}
 
 
-def planted(ids: DataFrame, id_col: str, seed: int = 1, radius: int = 1500, density: str = "35/65", scenario: str = "kept", n: int | None = None) -> DataFrame:
-    """pid, x, y, type and region: two evenly mixed target disks (regions 0 and 1), three others, and a background."""
-    h = F.md5(F.concat_ws("|", F.lit(seed), F.col(id_col).cast("string")).cast("binary"))
+def planted(ids: DataFrame, id_col: str, seed: int | str = 1, radius: int = 1500, density: str = "35/65", scenario: str = "kept", n: int | None = None) -> DataFrame:
+    """pid, x, y, type and region: two evenly mixed target disks (regions 0 and 1), three others, and a background.
+
+    seed: a number, or the name of a column of seeds, which is kept; then n counts for each of them.
+    """
+    several = isinstance(seed, str)
+    own = [seed] if several else []
+    h = F.md5(F.concat_ws("|", F.col(seed).cast("string") if several else F.lit(seed), F.col(id_col).cast("string")).cast("binary"))
     u = [F.conv(F.substring(h, 8 * i + 1, 8), 16, 10).cast("long") for i in range(4)]
     cell = lambda c, k: F.shiftright(c * k, 32)
-    p = ids.select(F.col(id_col).cast("long").alias("pid"), cell(u[0], SIDE).alias("x"), cell(u[1], SIDE).alias("y"), cell(u[2], 1000).alias("v"), cell(u[3], 1000).alias("w"))
+    p = ids.select(*own, F.col(id_col).cast("long").alias("pid"), cell(u[0], SIDE).alias("x"), cell(u[1], SIDE).alias("y"), cell(u[2], 1000).alias("v"), cell(u[3], 1000).alias("w"))
     inside = lambda k, r: (F.col("x") - DISKS[k][0]) * (F.col("x") - DISKS[k][0]) + (F.col("y") - DISKS[k][1]) * (F.col("y") - DISKS[k][1]) <= r * r
     region = F.lit(5)
     for k in (4, 3, 2, 1, 0):
@@ -146,8 +156,12 @@ def planted(ids: DataFrame, id_col: str, seed: int = 1, radius: int = 1500, dens
         first, second = F.when(F.col("region") == k, a).otherwise(first), F.when(F.col("region") == k, b).otherwise(second)
     fore, back = DENSITY[density]
     p = p.filter(F.col("w") < F.when(F.col("region") < 5, fore).otherwise(back))
-    p = p.select("pid", "x", "y", F.when(F.col("v") < first, "a").when(F.col("v") < second, "b").otherwise("c").alias("type"), "region")
-    return p if n is None else p.orderBy("pid").limit(n)
+    p = p.select(*own, "pid", "x", "y", F.when(F.col("v") < first, "a").when(F.col("v") < second, "b").otherwise("c").alias("type"), "region")
+    if n is None:
+        return p
+    if several:
+        return p.withColumn("_k", F.row_number().over(Window.partitionBy(seed).orderBy("pid"))).filter(F.col("_k") <= n).drop("_k")
+    return p.orderBy("pid").limit(n)
 
 
 def planted_orders(spark: SparkSession, sf_dir: str, **options) -> DataFrame:

@@ -6,10 +6,11 @@ import uuid
 from collections.abc import Callable, Iterator
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from mixscan.functions.measures import e6, simpson_from_theta
+from mixscan.operators.store import shared_dir
 
 EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
 
@@ -52,13 +53,14 @@ def sliding(width: str = "2 hours", step: str = "30 minutes") -> Column:
 
 
 def sessions(events: DataFrame, gap: str = "30 minutes") -> DataFrame:
-    """window_start, user_id, n, simpson_e6 of each user's sessions. A session is one window over all types."""
-    kinds = F.collect_list("event_type")
-    per = events.groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n"), kinds.alias("kinds"))
-    counts = F.transform(F.array_distinct("kinds"), lambda k: F.size(F.filter("kinds", lambda x: x == k)).cast("long"))
-    theta = F.aggregate(counts, F.lit(0).cast("long"), lambda s, c: s + c * (c - 1))
-    value = F.when(F.col("n") > 1, simpson_from_theta(theta, F.col("n"))).otherwise(1.0)
-    return per.select(F.col("w.start").alias("window_start"), "user_id", "n", e6(value).alias("simpson_e6"))
+    """window_start, user_id, n, simpson_e6 of each user's sessions. A session is one window over all types; counts per type are summed, not collected."""
+    by = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    opens = F.lag("ts").over(by).isNull() | (F.col("ts") > F.lag("ts").over(by) + F.expr(f"INTERVAL {gap}"))
+    told = events.withColumn("session", F.sum(opens.cast("long")).over(by))
+    per = told.groupBy("user_id", "session", "event_type").agg(F.count("*").alias("c"), F.min("ts").alias("first"))
+    of = per.groupBy("user_id", "session").agg(F.min("first").alias("window_start"), F.sum("c").alias("n"), F.sum(F.col("c") * (F.col("c") - 1)).alias("theta"))
+    value = F.when(F.col("n") > 1, simpson_from_theta(F.col("theta"), F.col("n"))).otherwise(1.0)
+    return of.select("window_start", "user_id", "n", e6(value).alias("simpson_e6"))
 
 
 def deduplicated(stream: DataFrame, late: str = "10 minutes") -> DataFrame:
@@ -85,7 +87,7 @@ def running_mixture(stream: DataFrame, key: str = "user_id") -> DataFrame:
 def drained(stream: DataFrame, mode: str = "complete", each: Callable[[DataFrame, int], None] | None = None) -> DataFrame | None:
     """Runs a stream over all that is there; returns the memory table, or hands each micro-batch to ``each``."""
     spark = stream.sparkSession
-    base = (spark.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints").rstrip("/")
+    base = shared_dir(spark)
     name = f"mixture_{uuid.uuid4().hex}"
     writer = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{base}/{name}").trigger(availableNow=True)
     query = (writer.foreachBatch(each) if each else writer.format("memory").queryName(name)).start()
@@ -100,4 +102,4 @@ def as_batch(counts: DataFrame) -> DataFrame:
 
 def normalised_stream(counts: DataFrame, reference: DataFrame) -> DataFrame:
     """Stream-static join of per-window sizes with reference levels (size, r)."""
-    return counts.join(F.broadcast(reference), counts["n"] == reference["size"])
+    return counts.join(reference, counts["n"] == reference["size"])

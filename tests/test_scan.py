@@ -88,44 +88,196 @@ def test_reduction_without_reduction_is_exact_and_never_beats_it(spark, points,
     assert [k.count() for k in kept] == [4, 2, 1]
 
 
-def test_array_tier_equals_window_tier(spark, points, seq):
-    spec = MixtureSpec(beta_permille=900, alpha=0.2, m=3, M=9, min_size=5)
-    arrays = sig.point_arrays(points)
-    centers = candidates.grid_centers(spark, 3)
-    ref = calibrate.reference_levels(seq, points, spec).cache()
-    levels = np.full(60, np.nan)
+def window_levels(ref, n):
+    levels = np.full(n, np.nan)
     for r in ref.collect():
         levels[r["size"] - 1] = r["r"]
+    return levels
+
+
+@pytest.mark.parametrize("ties", ["sequential", "closed"])
+def test_array_tier_equals_window_tier(spark, ties):
+    rng = random.Random(4)
+    # few places, so that many points are equally far
+    points = spark.createDataFrame([(i, 100 * rng.randrange(20), 100 * rng.randrange(20), rng.choice("aaabbc")) for i in range(120)], "pid long, x long, y long, type string").cache()
+    spec = MixtureSpec(beta_permille=900, alpha=0.2, m=3, M=9, min_size=5, ties=ties)
+    arrays, centers = sig.point_arrays(points), candidates.grid_centers(spark, 3)
+    seq = candidates.build_sequences(points, centers, 60, ties).cache()
+    ref = calibrate.reference_levels(seq, points, spec).cache()
+    levels, held = window_levels(ref, 60), sig.Sorted(centers, arrays, spec, 60, 2)
     for direction in ("high", "low"):
-        for algorithm in ("exact", "baseline"):
-            s = spec.with_(direction=direction, algorithm=algorithm)
-            a = sig.array_maxima(sig.array_scan(centers, arrays, s, [0], levels, 60, tasks=2), direction).first()
+        for algorithm in ("exact", "baseline", "reduced"):
+            s = spec.with_(direction=direction, algorithm=algorithm, lam=4, gamma=0.4)
             w = sig.observed_best(seq, ref, s, ["a", "b", "c"]).first()
-            assert (a["cid"], a["size"]) == (w["cid"], w["size"])
-            assert a["score"] == pytest.approx(w["score"], abs=2e-6)
+            for tasks in (1, 3):
+                a = sig.array_scan(held, s, [0, 1, 2], levels, tasks=tasks).filter("trial = 0").first()
+                assert (a["cid"], a["size"]) == (w["cid"], w["size"]), (direction, algorithm)
+                assert a["score"] == pytest.approx(w["score"], abs=2e-6)
     s = spec.with_(statistic="mnss")
-    a = sig.array_maxima(sig.array_scan(centers, arrays, s, [0], None, 60)).first()
-    totals = np.bincount(arrays[2]).tolist()
-    w = sig.observed_best(seq, None, s, ["a", "b", "c"], totals).first()
+    a = sig.array_scan(held, s, [0], None).first()
+    w = sig.observed_best(seq, None, s, ["a", "b", "c"], np.bincount(arrays[2]).tolist()).first()
     assert (a["cid"], a["size"]) == (w["cid"], w["size"])
+    if ties == "closed":
+        rims = {(r["cid"], r["pos"]) for r in seq.filter("rim").collect()}
+        assert (a["cid"], a["size"]) in rims and len(rims) < 9 * 60
+
+
+def plain_best(order, dealt, direction, min_size, k):
+    """Every prefix counted anew: sequence, size and Simpson mixture of the best of each data set."""
+    out = []
+    for codes in dealt:
+        best = None
+        for s in range(order.shape[1]):
+            for n in range(min_size, len(order) + 1):
+                v = calibrate.plain_measure(np.bincount(codes[order[:n, s]], minlength=k).tolist(), "simpson")
+                key = (math.floor(v * 1e6 + 0.5) * (1 if direction == "high" else -1), n, -s)
+                best = key if best is None or key > best else best
+        out.append((-best[2], best[1], abs(best[0]) / 1e6))
+    return out
+
+
+@pytest.mark.parametrize("k", [3, 20])
+def test_kernels_against_plain_counts(k):
+    rng = np.random.default_rng(k)
+    order = np.stack([rng.permutation(90)[:60] for _ in range(5)], axis=1).astype(np.int32)
+    dealt = rng.integers(0, k, (4, 90)).astype(np.int8)
+    for direction in ("high", "low"):
+        want = plain_best(order, dealt, direction, 6, k)
+        scan = kernels.Scan(60, k, "simpson", np.ones(60), direction=direction, min_size=6)
+        for algorithm, more in (("exact", (10, 0.5)), ("baseline", (10, 0.5)), ("reduced", (6, 1.0))):
+            got = list(kernels.best_of(scan, order, dealt, algorithm, *more))
+            assert [(s, n) for s, n, *_ in got] == [(s, n) for s, n, _ in want] and [g[2] for g in got] == pytest.approx([w[2] for w in want])
+            assert all(c == 300 and w == 300 * (k if algorithm == "baseline" else 1) for *_, c, w in got)
 
 
-def test_reduced_kernel_scores_fewer_candidates():
+def test_reduced_kernel_scores_its_share():
     rng = np.random.default_rng(1)
-    types = rng.integers(0, 3, (40, 200)).astype(np.int8)
-    scan = kernels.Scan(200, 3, "simpson", np.ones(200))
-    exact = kernels.best_of(scan, types, "high", 10, "exact", 10, 0.5)
-    less = kernels.best_of(scan, types, "high", 10, "reduced", 10, 0.5)
-    same = kernels.best_of(scan, types, "high", 10, "reduced", 10, 1.0)
-    assert exact[:3] == same[:3] and less[2] <= exact[2]
-    assert less[3] / exact[3] == pytest.approx(measures.space_share(10, 0.5), abs=0.03)
-
-
-def test_many_types_kernel_path():
-    rng = np.random.default_rng(2)
-    types = rng.integers(0, 20, (5, 100)).astype(np.int8)
-    scan = kernels.Scan(100, 20, "simpson", np.ones(100))
-    assert kernels.best_of(scan, types, "high", 5, "exact", 10, 0.5)[:3] == kernels.best_of(scan, types, "high", 5, "baseline", 10, 0.5)[:3]
+    order = np.stack([rng.permutation(200) for _ in range(40)], axis=1).astype(np.int32)
+    dealt = rng.integers(0, 3, (3, 200)).astype(np.int8)
+    scan = kernels.Scan(200, 3, "simpson", np.ones(200), min_size=10)
+    exact = list(kernels.best_of(scan, order, dealt, "exact"))
+    for lam, gamma in ((10, 0.75), (10, 0.5), (20, 0.75), (20, 0.5)):
+        less = list(kernels.best_of(scan, order, dealt, "reduced", lam, gamma))
+        assert all(a[2] <= b[2] for a, b in zip(less, exact))
+        # whole sequences are kept, so shares are rounded up
+        n, want = 40, 0
+        for _ in range(lam):
+            want, n = want + n * (200 // lam), kernels.kept_of(n, gamma)
+        assert all(a[3] == want for a in less) and want / 8000 == pytest.approx(measures.space_share(lam, gamma), abs=0.05)
+
+
+def test_zero_levels(spark, points, seq):
+    """A level of 0: sizes are left out, 0 over 0 counts as 1, or the least positive value stands for it."""
+    scores = spark.createDataFrame([(0, 5, 0.0), (0, 6, 0.2), (0, 7, 0.3)], "cid int, size long, f double")
+    ref = spark.createDataFrame([(5, 0.0), (6, 0.0), (7, 0.3)], "size long, r double")
+    got = {z: sorted((r["size"], r["index"]) for r in score.indexed(scores, calibrate.zero_handled(ref, MixtureSpec(zero_reference=z)), z).collect()) for z in ("skip", "neutral", "floor")}
+    assert got["skip"] == [(7, 1.0)] and got["neutral"] == [(5, 1.0), (7, 1.0)]
+    assert [s for s, _ in got["floor"]] == [5, 6, 7] and got["floor"][1][1] == pytest.approx(0.6)
+    order, dealt = np.arange(7, dtype=np.int32)[:, None], np.array([[0, 0, 0, 0, 0, 1, 1]], np.int8)
+    for zero, want in (("skip", 7), ("neutral", 5)):
+        scan = kernels.Scan(7, 2, "simpson", np.array([np.nan] * 4 + [0, 0, 0.6]), min_size=5, zero=zero)
+        assert next(iter(kernels.best_of(scan, order, dealt)))[1] == want
+
+
+def test_tiers_find_the_same_pattern(spark):
+    """All tiers on one planted region; a tier that looks at all candidates gives the same first pattern."""
+    rng = random.Random(6)
+    rows = []
+    for i in range(900):
+        x, y = rng.randrange(10_000), rng.randrange(10_000)
+        inside = (x - 5000) ** 2 + (y - 5000) ** 2 < 2000**2
+        rows.append((i, x, y, rng.choice("abc") if inside else rng.choice("aaaaaaaaab")))
+    points, centers = spark.createDataFrame(rows, "pid long, x long, y long, type string").cache(), candidates.grid_centers(spark, 4)
+    spec = MixtureSpec(beta_permille=900, alpha=0.2, m=2, M=4, min_size=30, r_max=1)
+    a = detect.detect_arrays(spark, points, centers, spec)[0].first()
+    early = detect.detect_arrays(spark, points, centers, spec.with_(early_stop=True))[0].first()
+    b = detect.detect(points, centers, spec.with_(algorithm="blocked")).first()
+    c, cells_found = cells.detect_cells(points, centers, spec.with_(algorithm="cells"), 250)
+    c = c.first()
+    local = detect.detect_local(sig.point_arrays(points), {r["cid"]: (r["cx"], r["cy"]) for r in centers.collect()}, spec)[0][0]
+    assert (local[1], local[5], local[6]) == (a["cid"], a["size"], pytest.approx(a["score"]))
+    assert (early["cid"], early["size"]) == (a["cid"], a["size"])
+    assert a["cid"] == b["cid"] == c["cid"] == 10 and all(r["significant"] for r in (a, b, c))
+    # blocks take their levels from other random labels
+    assert abs(b["size"] - a["size"]) < 60 and abs(c["size"] - a["size"]) < 90
+    assert b["composition"] and sum(b["composition"].values()) == b["size"]
+    assert cells.members_of(points, cells_found[0], 250).count() == c["size"]
+
+
+def test_own_measure_and_drawn_places(spark, points, seq):
+    from pyspark.sql import functions as F
+
+    from mixscan.functions.measures import MEASURES, register_measure
+
+    register_measure("largest_share", lambda c: 1 - F.array_max(c) / F.aggregate(c, F.lit(0).cast("long"), lambda s, x: s + x))
+    try:
+        spec = MixtureSpec(measure="largest_share", beta_permille=900, alpha=0.2, m=2, M=4, min_size=5, r_max=1)
+        top = detect.detect(points, candidates.grid_centers(spark, 3), spec).first()
+        assert 0 < top["score"] and top["size"] >= 5
+    finally:
+        del MEASURES["largest_share"]
+    moved = detect.detect(points, candidates.grid_centers(spark, 3), MixtureSpec(beta_permille=900, alpha=0.2, m=2, M=4, min_size=5, r_max=1, null_model="locations")).first()
+    assert moved["p_value"] > 0
+    with pytest.raises(NotImplementedError):
+        sig.Sorted(candidates.grid_centers(spark, 3), sig.point_arrays(points), MixtureSpec(null_model="locations"), 60)
+    assert candidates.random_centers(spark, 7).count() == 7
+    diamonds = candidates.build_sequences(points, candidates.grid_centers(spark, 2), 10, metric="manhattan")
+    at = {r["pid"]: (r["x"], r["y"]) for r in points.collect()}
+    first = [r["pid"] for r in diamonds.filter("cid = 0").orderBy("pos").collect()]
+    assert first == sorted(at, key=lambda p: (at[p][0] + at[p][1], p))[:10]
+
+
+def test_ordered_classes():
+    """Pooling against all ways to cut the classes into runs of falling shares."""
+    from mixscan.functions.udfs import ordered_llr
+
+    def plain(counts, totals):
+        k, best = len(counts), -1e9
+        part = lambda a, b: a * math.log(a / b) if a > 0 else 0.0
+        for cut in range(1 << (k - 1)):
+            ends = [i + 1 for i in range(k - 1) if cut >> i & 1] + [k]
+            blocks, a = [], 0
+            for e in ends:
+                blocks.append((sum(counts[a:e]), sum(totals[a:e])))
+                a = e
+            if all(x[0] * y[1] <= y[0] * x[1] for x, y in zip(blocks, blocks[1:])):
+                best = max(best, sum(part(c, t) + part(t - c, t) for c, t in blocks))
+        c0, t0 = sum(counts), sum(totals)
+        return max(0.0, best - part(c0, t0) - part(t0 - c0, t0))
+
+    rng = random.Random(1)
+    for _ in range(200):
+        totals = [rng.randrange(1, 30) for _ in range(rng.randrange(2, 6))]
+        counts = [rng.randrange(t + 1) for t in totals]
+        assert ordered_llr(counts, totals) == pytest.approx(plain(counts, totals), abs=1e-9)
+
+
+def test_ranks_are_those_of_one_sort(spark):
+    from pyspark.sql import functions as F
+
+    from mixscan.sources.points import numbered
+
+    rng = random.Random(2)
+    rows = [(i, rng.choice([5, 5, 5, rng.randrange(100)])) for i in range(500)]
+    got = numbered(spark.createDataFrame(rows, "id long, v long").repartition(5), [F.col("v"), F.col("id")], "rank").collect()
+    assert [r["id"] for r in sorted(got, key=lambda r: r["rank"])] == [i for i, _ in sorted(rows, key=lambda r: (r[1], r[0]))]
+    assert sorted(r["rank"] for r in got) == list(range(500))
+
+
+def test_accuracy_table(spark, sf_dir):
+    from mixscan.plans import workloads
+
+    before = workloads.GRIDS["n"], workloads.HEURISTICS
+    workloads.GRIDS["n"], workloads.HEURISTICS = [1500, 2500], [(10, 0.5)]
+    try:
+        rows = workloads.quality_table("n", spark, sf_dir, seeds=2).collect()
+    finally:
+        workloads.GRIDS["n"], workloads.HEURISTICS = before
+    assert len(rows) == 8 and all(r["n_sets"] == 2 for r in rows)
+    by = {(r["value"], r["measure"], r["algorithm"]): r for r in rows}
+    assert all(by[v, m, "exact"]["agreement"] == 1 for v in ("1500", "2500") for m in ("simpson", "entropy"))
+    assert all(0 <= r["mean_f1"] <= 1 and 0 <= r["pooled_f1"] <= 1 and r["spread"] >= 0 for r in rows)
+    assert by["2500", "simpson", "exact"]["mean_f1"] > 0.8
 
 
 def test_space_shares():
@@ -203,14 +355,18 @@ def test_cost_model_matches_its_parts():
     assert math.isclose(c["exact"], 1005 * 400 * 5000)
 
 
-def test_tiers_refuse_what_they_do_not_compute():
+def test_tiers_refuse_what_they_do_not_compute(spark, points):
+    centers = candidates.grid_centers(spark, 2)
     scan = kernels.Scan(4, 2, "simpson", np.ones(4))
     for algorithm in ("blocked", "cells"):
         with pytest.raises(NotImplementedError):
-            kernels.best_of(scan, np.zeros((1, 4), np.int64), "high", 2, algorithm, 10, 0.5)
+            list(kernels.best_of(scan, np.zeros((4, 1), np.int32), np.zeros((1, 4), np.int8), algorithm))
         with pytest.raises(NotImplementedError):
             score.scored(None, "simpson", algorithm)
+        for more in ({"ties": "closed"}, {"metric": "manhattan"}, {"statistic": "mnss"}, {"null_model": "locations"}):
+            with pytest.raises(NotImplementedError):
+                detect.detect(points, centers, MixtureSpec(algorithm=algorithm, **more))
     with pytest.raises(NotImplementedError):
         kernels.Scan(4, 2, "own", np.ones(4))
     with pytest.raises(NotImplementedError):
-        cells.cell_null_maxima(None, None, [], 1, 1, None, [], measure="richness")
+        cells.measured(np.ones((1, 2)), "richness")
