@@ -183,7 +183,8 @@ class _Block:
 
 
 def _flagged(members: DataFrame, total: int, signs: DataFrame, limit: int) -> DataFrame:
-    """key, item: the members of spanning buckets that have a partner within the sketches' limit, in the first band that the two share."""
+    """key, item, other, far: the members of spanning buckets that have a partner within the sketches' limit, in the first band that the
+    two share; for those that ask, also the nearest partner and how far it is."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for g in grouped(batches, ["key", "qb", "db"]):
@@ -191,7 +192,7 @@ def _flagged(members: DataFrame, total: int, signs: DataFrame, limit: int) -> Da
             keys, sketch = (g.column(c).flatten().to_numpy().reshape(g.num_rows, -1) for c in ("keys", "sketch"))
             # of signed numbers, bitwise_count counts the absolute value's bits
             sketch = sketch.view(np.uint64)
-            hit = np.zeros(g.num_rows, bool)
+            hit, nearest = np.zeros(g.num_rows, bool), []
             for q in block.asking:
                 far = np.bitwise_count(sketch[block.there] ^ sketch[q]).sum(1)
                 at = block.there[np.flatnonzero((far <= limit) & block.apart(q))]
@@ -199,12 +200,14 @@ def _flagged(members: DataFrame, total: int, signs: DataFrame, limit: int) -> Da
                     first = (keys[at] == keys[q]).argmax(axis=1)
                     at = at[keys[q][first] == key]
                     hit[at] = True
-                    hit[q] |= len(at) > 0
-            own = np.unique(block.item[hit])
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(own), key, np.int64)), pa.array(own)], names=["key", "item"])
+                    if len(at):
+                        off = np.bitwise_count(sketch[at] ^ sketch[q]).sum(1)
+                        nearest.append((block.item[q], block.item[at[off.argmin()]], off.min()))
+            rows = [(key, *map(int, x)) for x in nearest] + [(key, int(i), None, None) for i in np.unique(block.item[hit])]
+            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], pa.int64()) for i in range(4)], names=["key", "item", "other", "far"])
 
     rows = _spanning(members, total, BLOCK).join(signs.select("item", "keys", "sketch"), "item")
-    return _blocked(rows, ["keys", "sketch"]).mapInArrow(released(kernel), "key long, item long").distinct()
+    return _blocked(rows, ["keys", "sketch"]).mapInArrow(released(kernel), "key long, item long, other long, far long").distinct()
 
 
 class _Trees(dict):
@@ -395,8 +398,14 @@ def linked(found: Candidates, fetch: Callable[[DataFrame], DataFrame], content:
     unstage(named, *found.staged)
     if signs is not None:
         some = stage(_flagged(members, total, signs, limit), f"{tag}-flagged")
-        members = stage(members.join(some, ["key", "item"], "left_semi"), f"{tag}-members")
-        unstage(some)
+        # each member's nearest partner first: of a large group, nearly all join its main component so, for a row each
+        nearest = some.filter("other is not null").groupBy("item").agg(F.min(F.struct("far", "other")).alias("m"))
+        nearest = stage(nearest.select(F.col("m.other").alias("a"), F.col("item").alias("b"), F.lit(CHUNK * CHUNK).cast("long").alias("n")), f"{tag}-nearest")
+        links = stage(_confirmed(nearest, bodies, content, percent), f"{tag}-links")
+        old, comp = comp, stage(components(comp.select(F.col("node").alias("a"), F.col("comp").alias("b")).union(links), tag), f"{tag}-components")
+        named = sizes.join(comp.withColumnRenamed("node", "item"), "item", "left").select("item", "size", F.coalesce("comp", "item").alias("comp"))
+        members = stage(some.select("key", "item").distinct().join(named, "item").select("key", "item", "comp", "size"), f"{tag}-members")
+        unstage(old, links, nearest, some)
     links = stage(_across(members, total, bodies, content, percent), f"{tag}-across")
     unstage(bodies, whole, members)
     if not links.limit(1).count():
