@@ -96,7 +96,7 @@ METHODS = {
 }
 
 
-def compare_methods(spark: SparkSession, sf_dir: str, n: int = 2000, side: int = 20, seeds: int = 2) -> DataFrame:
+def compare_methods(spark: SparkSession, sf_dir: str, n: int = 2000, side: int = 10, seeds: int = 1) -> DataFrame:
     """Accuracy of every statistic on every scenario, with one floor and one set of centres: n points, as in the published comparison."""
     sets = [seeded(spark, sf_dir, seeds, n, scenario=name).withColumn("scenario", F.lit(name)) for name in src.SCENARIOS]
     each = reduce(DataFrame.unionByName, sets).crossJoin(F.broadcast(spark.createDataFrame([(m,) for m in METHODS], "method string")))
