@@ -55,7 +55,7 @@ def seeded(spark: SparkSession, sf_dir: str, seeds: int, n: int, **options) -> D
 PER_SET = "vary string, value string, measure string, algorithm string, seed int, tp long, fp long, fn long, f1 double, patterns long, agreement double"
 
 
-def quality_sets(spark: SparkSession, sf_dir: str, vary: str, seeds: int = 5, spec: MixtureSpec = SPEC.with_(M=19), scenario: str = "kept") -> DataFrame:
+def quality_sets(spark: SparkSession, sf_dir: str, vary: str, seeds: int = 2, spec: MixtureSpec = SPEC.with_(M=19), scenario: str = "kept") -> DataFrame:
     """F1 of every data set over one parameter, for both indices, the exact and the reduced searches; agreement: Jaccard with the exact search's points.
 
     Data sets are small and many: each is searched in one task.
@@ -206,6 +206,6 @@ QUERIES = {
     "compare_methods": compare_methods, "algorithm_work": algorithm_work, "heuristic_shares": heuristic_shares, "type1_rate": type1_rate,
     "case_documents": case_study, "case_orders_nation": partial(case_study, fixture="orders_nation"),
     "quality_over_n": partial(quality_table, "n"), "quality_over_area": partial(quality_table, "radius"),
-    "quality_over_density": partial(quality_table, "density"), "quality_over_t": partial(quality_table, "side", seeds=2),
+    "quality_over_density": partial(quality_table, "density"), "quality_over_t": partial(quality_table, "side", seeds=1),
     "times_over_n": times_over_n, "times_over_t": times_over_t, "times_over_lambda": times_over_lambda, "times_over_gamma": times_over_gamma,
 }
