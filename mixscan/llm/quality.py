@@ -4,7 +4,8 @@ One weight vector scores a document; ordered thresholds turn the score s into P(
 Features are the hashes of a document's distinct words (ASCII letters lower-cased, ASCII punctuation as space) and of a
 few bucketed shape measures (upper-case share, symbol share, share of different words, length). The fit reads at
 most SAMPLE rated documents (of the smallest hashes of their ids) and SAMPLE_BYTES of features, and is a proximal
-gradient method with an L1 penalty on the driver; scoring covers every document in its partition, without a shuffle.
+gradient method with an L1 penalty in one task, from which only the model comes to the driver; scoring covers every
+document in its partition, without a shuffle.
 
 Defined results: null and empty texts have shape features only; ratings with a null id or grade are ignored; equal
 ratings of equal documents count once, and a rated id whose rows differ counts once for each; without any rating every
@@ -17,6 +18,7 @@ from __future__ import annotations
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import pairwise
 
 import numpy as np
 import pyarrow as pa
@@ -34,6 +36,8 @@ ROUNDS = 400
 PENALTY = 2e-4
 #: Features of a smaller share of the rated documents, or of fewer than three, have no weight.
 SUPPORT = 1 / 400
+#: Features that a step of the fit looks at together, so that what it holds besides them is small.
+BLOCK = 1 << 16
 
 _UPPER = bytes(range(65, 91))
 _SYMBOL = bytes(b for b in range(33, 127) if not chr(b).isalnum())
@@ -72,11 +76,14 @@ def fit_ordinal(rows: list[np.ndarray], grades: np.ndarray, n_grades: int, bits:
     width = 1 << bits
     if not rows:
         return OrdinalModel(np.zeros(width, np.float32), -np.log(np.arange(n_grades - 1, 0, -1) / np.arange(1, n_grades)))
-    seen = np.bincount(np.concatenate(rows), minlength=width)
+    seen = np.zeros(width, np.int64)
+    for r in rows:
+        np.add.at(seen, r, 1)
     use = seen >= max(3, SUPPORT * len(rows))
     number = (np.cumsum(use) - 1).astype(np.int32)
     kept = [number[r[use[r]]] for r in rows]
     problem = _Problem(kept, grades, n_grades)
+    del kept
     share = np.bincount(grades, minlength=n_grades) / len(grades)
     w = np.zeros(int(use.sum()))
     below = np.clip(np.cumsum(share)[:-1], 1e-3, 1 - 1e-3)
@@ -101,7 +108,9 @@ class _Problem:
     def __init__(self, kept: list[np.ndarray], grades: np.ndarray, n_grades: int) -> None:
         self.grades, self.n_grades = grades, n_grades
         self.flat = np.concatenate(kept)
-        self.owner = np.repeat(np.arange(len(kept), dtype=np.int32), [len(k) for k in kept])
+        self.sizes = np.array([len(k) for k in kept])
+        self.at = np.concatenate([[0], np.cumsum(self.sizes)])
+        self.edges = np.unique([0, *np.searchsorted(self.at, np.arange(BLOCK, len(self.flat), BLOCK)), len(kept)]).tolist()
         share = np.bincount(grades, minlength=n_grades) / len(grades)
         weight = 1 / np.sqrt(np.maximum(share, 1e-9))[grades]
         self.weight = weight / weight.sum()
@@ -110,17 +119,20 @@ class _Problem:
         """The weighted negative log-likelihood, and its gradients by the weights and by the thresholds."""
         sig = lambda x: 1 / (1 + np.exp(-np.clip(x, -60, 60)))
         edges = np.concatenate([[-1e3], t, [1e3]])
-        score = np.bincount(self.owner, w[self.flat], len(self.grades))
+        score, gw = np.zeros(len(self.grades)), np.zeros(len(w))
+        for a, b in pairwise(self.edges):
+            score[a:b] = np.bincount(np.repeat(np.arange(b - a), self.sizes[a:b]), w[self.flat[self.at[a] : self.at[b]]], b - a)
         high, low = sig(edges[self.grades + 1] - score), sig(edges[self.grades] - score)
         p = np.maximum(high - low, 1e-12)
         dh, dl = high * (1 - high) / p * self.weight, low * (1 - low) / p * self.weight
-        gw = np.bincount(self.flat, (dh - dl)[self.owner], len(w))
+        for a, b in pairwise(self.edges):
+            np.add.at(gw, self.flat[self.at[a] : self.at[b]], np.repeat((dh - dl)[a:b], self.sizes[a:b]))
         gt = np.array([dl[self.grades == j + 1].sum() - dh[self.grades == j].sum() for j in range(self.n_grades - 1)])
         return float(-(self.weight * np.log(p)).sum()), gw, gt
 
 
-def rated_features(docs: DataFrame, ratings: DataFrame, most: int = SAMPLE, most_bytes: int = SAMPLE_BYTES, id_col: str = "doc_id", text_col: str = "text") -> tuple[list[np.ndarray], np.ndarray]:
-    """Features and grades of rated documents, at most ``most`` and of at most ``most_bytes``. ratings: doc id and grade."""
+def _sample(docs: DataFrame, ratings: DataFrame, most: int, most_bytes: int, id_col: str, text_col: str) -> DataFrame:
+    """id, grade and found (features) of rated documents, at most ``most`` and of at most ``most_bytes``; unstage it."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -132,16 +144,49 @@ def rated_features(docs: DataFrame, ratings: DataFrame, most: int = SAMPLE, most
     texts = docs.select(F.col(id_col).cast("long").alias("id"), text_of(text_col).alias("text"))
     met = texts.join(F.broadcast(rated), "id").select("id", "grade", "text").mapInArrow(kernel, "id long, grade int, found binary")
     met = stage(met.withColumn("place", F.xxhash64("id", "grade", "found")), "quality-features")
-    # sizes first, so that what comes to the driver is bounded in bytes; equal rows have one place
-    sizes = met.groupBy("place").agg(F.max(F.octet_length("found")).alias("size")).orderBy("place").limit(most).collect()
-    fit = int(np.searchsorted(np.cumsum([r["size"] for r in sizes]), most_bytes, side="right"))
-    last = sizes[min(fit, len(sizes)) - 1]["place"] if sizes and fit else None
-    rows = met.filter(F.col("place") <= F.lit(last)).dropDuplicates(["place"]).collect() if last is not None else []
-    unstage(met)
-    rows = sorted((r["id"], r["grade"], bytes(r["found"])) for r in rows)
+    # sizes first, so that the sample is bounded in bytes; equal rows have one place
+    sizes = met.groupBy("place").agg(F.max(F.octet_length("found")).alias("size")).orderBy("place").limit(most).toArrow()
+    fit = int(np.searchsorted(np.cumsum(sizes["size"].to_numpy()), most_bytes, side="right"))
+    last = sizes["place"][fit - 1].as_py() if fit else None
+    sample = met.filter(F.col("place") <= F.lit(last)).dropDuplicates(["place"]).drop("place") if fit else met.drop("place").limit(0)
+    sample.staged_path = met.staged_path
+    return sample
+
+
+def rated_features(docs: DataFrame, ratings: DataFrame, most: int = SAMPLE, most_bytes: int = SAMPLE_BYTES, id_col: str = "doc_id", text_col: str = "text") -> tuple[list[np.ndarray], np.ndarray]:
+    """The features and grades that a fit reads, on the driver. ratings: doc id and grade."""
+    sample = _sample(docs, ratings, most, most_bytes, id_col, text_col)
+    rows = sorted((r["id"], r["grade"], bytes(r["found"])) for r in sample.collect())
+    unstage(sample)
     return [np.frombuffer(f, "<i4") for _, _, f in rows], np.array([g for _, g, _ in rows], np.int64)
 
 
+def fit_rated(docs: DataFrame, ratings: DataFrame, n_grades: int, most: int = SAMPLE, most_bytes: int = SAMPLE_BYTES, id_col: str = "doc_id", text_col: str = "text") -> OrdinalModel:
+    """``fit_ordinal`` over ``rated_features``, in one task: the driver gets thresholds and weights other than 0."""
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows, grades = [], []
+        for b in batches:
+            rows += [np.frombuffer(f.as_buffer(), "<i4") for f in b.column(2)]
+            grades.append(b.column(1).to_numpy())
+        if rows:
+            model = fit_ordinal(rows, np.concatenate(grades).astype(np.int64), n_grades)
+            used = np.flatnonzero(model.weights)
+            parts = used.astype("<i4").tobytes(), model.weights[used].astype("<f4").tobytes(), model.thresholds.astype("<f8").tobytes()
+            yield pa.RecordBatch.from_arrays([pa.array([x], pa.binary()) for x in parts], names=["used", "weights", "thresholds"])
+
+    sample = _sample(docs, ratings, most, most_bytes, id_col, text_col)
+    whole = sample.repartition(1).sortWithinPartitions("id", "grade", "found")
+    made = stage(whole.mapInArrow(released(kernel), "used binary, weights binary, thresholds binary"), "quality-model")
+    found = made.first()
+    unstage(sample, made)
+    model = fit_ordinal([], np.zeros(0, np.int64), n_grades)
+    if found:
+        model.weights[np.frombuffer(found["used"], "<i4")] = np.frombuffer(found["weights"], "<f4")
+        model.thresholds = np.frombuffer(found["thresholds"], "<f8")
+    return model
+
+
 def _scored(docs: DataFrame, model: OrdinalModel, kept: list[str], text_col: str) -> DataFrame:
     """own (a struct of the columns ``kept``, the text among them), grade (expected) and tails."""
     rows = docs.select(*(F.col("`" + c.replace("`", "``") + "`") for c in kept))
@@ -176,8 +221,7 @@ def graded(labels: DataFrame) -> DataFrame:
 
 
 def fit(docs: DataFrame, labels: DataFrame, most: int = SAMPLE) -> OrdinalModel:
-    rows, grades = rated_features(docs, graded(labels), most)
-    return fit_ordinal(rows, grades, GRADES)
+    return fit_rated(docs, graded(labels), GRADES, most)
 
 
 def rate(docs: DataFrame, labels: DataFrame) -> DataFrame:
